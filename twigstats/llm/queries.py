@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import mixing, quality, sharding, urls
+from . import bpe, mixing, quality, sharding, urls
 
 QUERIES = {
+    "op1_bpe_round_trip": bpe.query,
     "op4_quality_ledger": quality.query,
     "op5_url_filter": urls.query,
     "op9_interleaved_shards": sharding.query,
