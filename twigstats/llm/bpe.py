@@ -98,7 +98,7 @@ class Bpe:
             ends, flat = got.offsets.to_numpy(), got.values.to_numpy().astype("<u4")
             return [flat[ends[i] : ends[i + 1]].tobytes() for i in range(len(pieces))]
         while True:
-            rows = self.con.execute("SELECT count(*) FROM toks").fetchone()[0]
+            rows = self.con.sql("SELECT count(*) FROM toks").fetchall()[0][0]
             steps = max(2, ROWS // rows)
             got = self.con.sql(_LONG.format(steps=steps)).to_arrow_table()
             if int(np.max(got["step"].to_numpy())) < steps:
