@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, quality, sharding, simhash, urls
+from . import bpe, langid, mixing, quality, sharding, simhash, urls
 
 QUERIES = {
     "op1_bpe_round_trip": bpe.query,
     "op4_quality_ledger": quality.query,
     "op5_url_filter": urls.query,
+    "op6_language_id": langid.query,
     "op7_simhash_balls": simhash.query,
     "op9_interleaved_shards": sharding.query,
     "op10_source_mix": mixing.query,
