@@ -8,6 +8,8 @@ once; long words are read in pieces of WIDTH bytes.
 
 from __future__ import annotations
 
+import hashlib
+
 import numpy as np
 import pyarrow as pa
 import regex
@@ -15,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import chunks
-from .common import hash60, table
+from .common import hash60, table, worker_state
 
 UND = "und"
 WIDTH = 24  # bytes read from one state
@@ -24,7 +26,7 @@ SAMPLE = 150  # labelled documents a language, about
 SAMPLE_CHARS = 20_000  # longer documents are not used for training
 MOST_LANGS = 64
 STEPS, BATCH, RATE = 350, 384, 0.02
-CACHE = 600_000
+CACHE = 1_000_000
 CHUNK_CHARS = 3_000_000
 _LETTER = regex.compile(r"\p{L}")
 _FOLD = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -148,6 +150,9 @@ class Model:
         self.rows: dict[bytes, int] = {}
         self.sums = np.zeros((0, len(langs)), np.float32)
 
+    def digest(self) -> str:
+        return hashlib.sha256(repr(self.langs).encode() + b"".join(v.tobytes() for v in (self.params or {}).values())).hexdigest()
+
     def _learn(self, new: list[bytes]) -> None:
         new.sort(key=len)
         got = [self.sums[: len(self.rows)]]
@@ -206,11 +211,11 @@ def predict(docs: DataFrame, model: Model, *, id_col="doc_id", text_col="text")
     Null texts and texts without a letter: und, 0. Extra columns are ignored, repeated rows stay repeated.
     """
     shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.params))  # a few thousand weights
+    key = model.digest()
 
     def part(batches):
-        own = None
         for b in batches:
-            own = own or Model(*shared.value)
+            own = worker_state(("langid", key), lambda: Model(*shared.value))
             texts = b.column(2).to_pylist()
             for i, j in chunks([len(t or "") for t in texts], CHUNK_CHARS):
                 langs, scores = own.predict(texts[i:j])
@@ -224,11 +229,11 @@ def keep_known(docs: DataFrame, model: Model, *, text_col="text", least=0.0) ->
     """The rows of docs, all their columns, whose text has a known language with a score of `least` or more."""
     shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.params))
     at = docs.columns.index(text_col)
+    key = model.digest()
 
     def part(batches):
-        own = None
         for b in batches:
-            own = own or Model(*shared.value)
+            own = worker_state(("langid", key), lambda: Model(*shared.value))
             texts = b.column(at).to_pylist()
             for i, j in chunks([len(t or "") for t in texts], CHUNK_CHARS):
                 langs, scores = own.predict(texts[i:j])
