@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, langid, mixing, quality, sharding, simhash, urls
+from . import bpe, langid, mixing, mtree, quality, sharding, simhash, urls
 
 QUERIES = {
     "op1_bpe_round_trip": bpe.query,
@@ -10,8 +10,9 @@ QUERIES = {
     "op5_url_filter": urls.query,
     "op6_language_id": langid.query,
     "op7_simhash_balls": simhash.query,
+    "op8_mtree_top_k": mtree.query,
     "op9_interleaved_shards": sharding.query,
     "op10_source_mix": mixing.query,
 }
 
-SQL = {"op4_quality_ledger": quality.SQL}
+SQL = {"op4_quality_ledger": quality.SQL, "op8_mtree_top_k": mtree.SQL}
