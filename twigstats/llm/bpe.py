@@ -1,6 +1,6 @@
 """Operator 1: byte-level BPE encoding and decoding by recursive DuckDB queries inside each partition.
 
-A text is cut by the tokenizer's pattern; every distinct piece is encoded once per partition. Pieces that are no single
+A text is cut by the tokenizer's pattern; every distinct piece is encoded once per Python worker. Pieces that are no single
 token start as one row per byte; a recursive query joins neighbouring rows to the merge table and contracts the leftmost pair of
 least rank of every piece per step, until no pair merges. Decoding joins ids to the vocabulary and aggregates the
 bytes in order of position.
@@ -19,27 +19,26 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import table, worker_state
 
 CHUNK_CHARS = 3_000_000  # texts handled at once
 PIECES = 40_000  # distinct pieces in one recursive query
 LONG = 200  # bytes above which a piece takes the query that contracts all equal pairs of a step
 ROWS = 3_000_000  # rows that one recursive query may build
-CACHE = 600_000  # pieces remembered by a partition
+CACHE = 1_000_000  # pieces remembered by a Python worker
 
-# One contraction a piece and step; rows are (piece, position, position of the next token, id).
+# One contraction a piece and step. Rows are (key, key of the next token, id); a key is the piece's number and the position in it.
 _SHORT = """
-WITH RECURSIVE s(step, w, pos, nxt, id) AS (
-    SELECT 0, w, pos, pos + 1, id FROM toks
+WITH RECURSIVE s(step, k, n, id) AS (
+    SELECT 0, k, k + 1, id FROM toks
     UNION ALL
-    (WITH cand AS (
-        SELECT a.w, a.pos, a.nxt AS gone, b.nxt AS nxt, m.id, m.id * 1048576::BIGINT + a.pos AS place
-        FROM s a JOIN s b ON a.w = b.w AND a.nxt = b.pos JOIN merges m ON m.pair = a.id * 65536::BIGINT + b.id),
-     best AS (SELECT w, min(place) AS place, arg_min(pos, place) AS pos, arg_min(gone, place) AS gone, arg_min(nxt, place) AS nxt, arg_min(id, place) AS id FROM cand GROUP BY w)
-     SELECT s.step + 1, s.w, s.pos, CASE WHEN s.pos = best.pos THEN best.nxt ELSE s.nxt END, CASE WHEN s.pos = best.pos THEN best.id ELSE s.id END
-     FROM s JOIN best ON s.w = best.w WHERE s.pos <> best.gone)
+    (WITH best AS (
+        SELECT a.k >> 16 AS w, min(m.id * 65536::BIGINT + (a.k & 65535)) AS place, arg_min(a.n, m.id * 65536::BIGINT + (a.k & 65535)) AS gone, arg_min(b.n, m.id * 65536::BIGINT + (a.k & 65535)) AS n
+        FROM s a JOIN s b ON a.n = b.k JOIN merges m ON m.pair = a.id * 65536::BIGINT + b.id GROUP BY a.k >> 16)
+     SELECT s.step + 1, s.k, CASE WHEN s.k & 65535 = place & 65535 THEN best.n ELSE s.n END, CASE WHEN s.k & 65535 = place & 65535 THEN (place >> 16)::INT ELSE s.id END
+     FROM s JOIN best ON s.k >> 16 = best.w WHERE s.k <> best.gone)
 )
-SELECT w, list(id ORDER BY pos) AS ids FROM (SELECT s.* FROM s JOIN (SELECT w, max(step) AS step FROM s GROUP BY w) USING (w, step)) GROUP BY w ORDER BY w
+SELECT k >> 16 AS w, id FROM (SELECT s.* FROM s JOIN (SELECT k >> 16 AS w, max(step) AS step FROM s GROUP BY 1) l ON s.k >> 16 = l.w AND s.step = l.step) ORDER BY k
 """
 
 # For long pieces: the leftmost pair of least rank and the equal pairs to its right, as far as one contraction after the
@@ -63,7 +62,8 @@ WITH RECURSIVE s(step, w, pos, id) AS (
 SELECT w, pos, id, step FROM (SELECT s.* FROM s JOIN (SELECT w, max(step) AS step FROM s GROUP BY w) USING (w, step)) ORDER BY w, pos
 """
 
-_DECODE = "SELECT doc, unhex(string_agg(hex, '' ORDER BY pos)) AS bytes FROM ids JOIN vocab USING (id) GROUP BY doc"
+# A token's bytes are held as the text of the code points 0 to 255.
+_DECODE = "SELECT doc, string_agg(bytes, '' ORDER BY pos) AS bytes FROM ids JOIN vocab USING (id) GROUP BY doc"
 
 
 class Bpe:
@@ -77,7 +77,7 @@ class Bpe:
         self.con = duckdb.connect(config={"threads": 1, "memory_limit": "600MB", "temp_directory": ""})
         pairs = [(l * 65536 + r, q) for w, q in self.ranks.items() for i in range(1, len(w)) if (l := self.ranks.get(w[:i])) is not None and (r := self.ranks.get(w[i:])) is not None]
         self._put("merges", pa.table({"pair": pa.array([p for p, _ in pairs], pa.int64()), "id": pa.array([q for _, q in pairs], pa.int32())}))
-        self._put("vocab", pa.table({"id": pa.array(list(self.ranks.values()), pa.int32()), "hex": [w.hex() for w in self.ranks]}))
+        self._put("vocab", pa.table({"id": pa.array(list(self.ranks.values()), pa.int32()), "bytes": [w.decode("latin-1") for w in self.ranks]}))
 
     def _put(self, name: str, rows: pa.Table) -> None:
         self.con.register("incoming", rows)
@@ -87,23 +87,22 @@ class Bpe:
     def _byte_rows(self, pieces: list[bytes]) -> pa.Table:
         lens = np.array([len(p) for p in pieces])
         flat = np.frombuffer(b"".join(pieces), np.uint8)
-        starts = np.repeat(np.cumsum(lens) - lens, lens)
-        return pa.table({"w": np.repeat(np.arange(len(pieces), dtype=np.int32), lens), "pos": (np.arange(len(flat)) - starts).astype(np.int32), "id": self.byte_id[flat]})
+        pos = np.arange(len(flat)) - np.repeat(np.cumsum(lens) - lens, lens)
+        w = np.repeat(np.arange(len(pieces)), lens)
+        return pa.table(({"k": w << 16 | pos} if lens.max() <= LONG else {"w": w, "pos": pos}) | {"id": self.byte_id[flat]})
 
     def _merge(self, pieces: list[bytes]) -> list[bytes]:
         """Ids of each piece as little-endian 32-bit integers."""
         self._put("toks", self._byte_rows(pieces))
-        if max(map(len, pieces)) <= LONG:
-            got = self.con.sql(_SHORT).to_arrow_table()["ids"].combine_chunks()
-            ends, flat = got.offsets.to_numpy(), got.values.to_numpy().astype("<u4")
-            return [flat[ends[i] : ends[i + 1]].tobytes() for i in range(len(pieces))]
-        while True:
-            rows = self.con.sql("SELECT count(*) FROM toks").fetchall()[0][0]
-            steps = max(2, ROWS // rows)
+        steps = None if max(map(len, pieces)) <= LONG else 2
+        while steps:
+            steps = max(2, ROWS // self.con.sql("SELECT count(*) FROM toks").fetchall()[0][0])
             got = self.con.sql(_LONG.format(steps=steps)).to_arrow_table()
             if int(np.max(got["step"].to_numpy())) < steps:
                 break
             self._put("toks", got.select(["w", "pos", "id"]))
+        if steps is None:
+            got = self.con.sql(_SHORT).to_arrow_table()
         w, ids = got["w"].to_numpy(), got["id"].to_numpy().astype("<u4")
         ends = np.searchsorted(w, np.arange(len(pieces) + 1))
         return [ids[ends[i] : ends[i + 1]].tobytes() for i in range(len(pieces))]
@@ -140,11 +139,11 @@ class Bpe:
         flat = np.frombuffer(b"".join(ids), "<u4").astype(np.int32)
         out = [b""] * len(ids)
         if len(flat):
-            self.con.register("ids", pa.table({"doc": np.repeat(np.arange(len(ids), dtype=np.int32), lens), "pos": np.arange(len(flat)), "id": flat}))
+            self.con.register("ids", pa.table({"doc": np.repeat(np.arange(len(ids), dtype=np.int32), lens), "pos": np.arange(len(flat), dtype=np.int64), "id": flat}))
             got = self.con.sql(_DECODE).to_arrow_table()
             self.con.unregister("ids")
             for d, b in zip(got["doc"].to_pylist(), got["bytes"].to_pylist(), strict=True):
-                out[d] = b
+                out[d] = b.encode("latin-1")
         return out
 
 
@@ -165,9 +164,8 @@ def _run(docs: DataFrame, schema: str, rank_file: bytes, pattern: str, work) ->
     names = [f.split()[0] for f in schema.split(", ")]
 
     def part(batches):
-        bpe = None
         for batch in batches:
-            bpe = bpe or Bpe(*shared.value)
+            bpe = worker_state(("bpe", *shared.value), lambda: Bpe(*shared.value))
             keys, values = batch.column(0), batch.column(1).to_pylist()
             for a, b in chunks([len(v or "") for v in values], CHUNK_CHARS):
                 cols = work(bpe, values[a:b])

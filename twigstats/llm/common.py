@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import sys
 import tempfile
+from collections.abc import Callable, Hashable
+from typing import Any
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -53,3 +56,12 @@ def n_words(text: Column) -> Column:
     """Number of words as BIGINT; null has none."""
     trimmed = F.btrim(text, F.lit(SPACES))
     return F.when(F.coalesce(F.length(trimmed), F.lit(0)) == 0, 0).otherwise(F.size(F.split(trimmed, SPACE_CLASS + "+"))).cast("bigint")
+
+
+def worker_state(key: Hashable, make: Callable[[], Any]) -> Any:
+    """A value that a Python worker keeps across its tasks, as long as they ask for the same key; one at a time."""
+    kept = sys.__dict__.setdefault("_twigstats_state", {})
+    if key not in kept:
+        kept.clear()
+        kept[key] = make()
+    return kept[key]
