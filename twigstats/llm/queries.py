@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import bpe, langid, mixing, mtree, quality, sharding, simhash, urls
+from . import bpe, langid, lm_score, mixing, mtree, quality, sharding, simhash, urls
 
 QUERIES = {
     "op1_bpe_round_trip": bpe.query,
+    "op2_backoff_scores": lm_score.query,
     "op4_quality_ledger": quality.query,
     "op5_url_filter": urls.query,
     "op6_language_id": langid.query,
