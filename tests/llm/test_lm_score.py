@@ -38,6 +38,7 @@ def brute(texts, order):
 @pytest.mark.parametrize("order", [1, 2, 3])
 def test_against_brute_force(spark, order, monkeypatch):
     monkeypatch.setattr(lm, "BLOCK_BYTES", 900)
+    monkeypatch.setattr(lm, "HASH_BYTES", 7)
     rng = random.Random(order)
     vocab = [f"w{i}" for i in range(25)] + ["é", "The", "THE"]
     texts = [" ".join(rng.choice(vocab) for _ in range(rng.randint(0, 60))) for _ in range(40)] + [None, "", "  \n ", "one", "a b", "w1 w2 " * 400]
@@ -59,6 +60,14 @@ def test_packing():
     assert (lm.unpack_small(lm.pack_small(y)) == y).all()
 
 
+def test_hash_pieces(monkeypatch):
+    texts = [b"a bb ccc", b"", b"dddddddddddd e", b" ", b"f"]
+    want = lm.word_hashes(texts)
+    for n in range(1, 30):
+        monkeypatch.setattr(lm, "HASH_BYTES", n)
+        assert all((a == b).all() for a, b in zip(lm.word_hashes(texts), want, strict=True))
+
+
 def test_word_hashes_do_not_collide():
     words = [f"{a}{b}" for a in "abcdefghijklmnop" for b in range(4000)]
     h, doc = lm.word_hashes([" ".join(words).encode(), b"A0 a0"])

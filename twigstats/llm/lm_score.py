@@ -22,7 +22,8 @@ from .common import table
 
 ORDER = 3
 BACKOFF = 0.4
-BLOCK_BYTES = 32_000_000  # text of a block; a longer document is a block of its own
+HASH_BYTES = 1_000_000  # text hashed at once, if it has a space
+BLOCK_BYTES = 16_000_000  # text of a block; a longer document is a block of its own
 SHIFT = np.uint64(8)  # n-gram keys have 56 bits
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -45,19 +46,31 @@ def _powers(base: int, n: int) -> np.ndarray:
 
 
 def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hash of every word (A-Z lower-cased) and the number of its text."""
-    data = _LOWER[np.frombuffer(b"\n".join(texts) + b"\n", np.uint8)]
-    space = _SPACE[data]
-    edge = np.flatnonzero(np.diff(np.concatenate([[True], space]).astype(np.int8)))
+    """64-bit hash of every word (A-Z lower-cased) and the number of its text. Works through HASH_BYTES at a time."""
+    data = np.frombuffer(b"\n".join(texts) + b"\n", np.uint8)
+    hashes, places, at = [], [], 0
+    while at < len(data):
+        end = at + HASH_BYTES
+        while end < len(data):  # back to a space, or on to one
+            spaces = np.flatnonzero(_SPACE[data[end - HASH_BYTES : end]])
+            if len(spaces):
+                end = end - HASH_BYTES + int(spaces[-1]) + 1
+                break
+            end += HASH_BYTES
+        h, starts = _hash_piece(_LOWER[data[at:end]])
+        hashes.append(h)
+        places.append(starts + at)
+        at = end
+    doc_ends = np.cumsum([len(t) + 1 for t in texts])
+    return np.concatenate(hashes), np.searchsorted(doc_ends, np.concatenate(places), side="right")
+
+
+def _hash_piece(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    edge = np.flatnonzero(np.diff(np.concatenate([[True], _SPACE[data], [True]]).astype(np.int8)))
     starts, ends = edge[::2], edge[1::2]
-    if not len(starts):
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    powers = _powers(_BASE, len(data))
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((data.astype(np.uint64) + np.uint64(1)) * powers)])
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((data.astype(np.uint64) + np.uint64(1)) * _powers(_BASE, len(data)))])
     h = (sums[ends] - sums[starts]) * _powers(pow(_BASE, -1, 1 << 64), len(data))[starts]  # shifted back to power 0
-    h = mix(h ^ ((ends - starts).astype(np.uint64) << np.uint64(56)))
-    doc_ends = np.cumsum([len(t) + 1 for t in texts])
-    return h, np.searchsorted(doc_ends, starts, side="right")
+    return mix(h ^ ((ends - starts).astype(np.uint64) << np.uint64(56))), starts
 
 
 def ngram_keys(h: np.ndarray, doc: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -135,7 +148,7 @@ def _ask(block: int, ids: pa.Array, texts: list[bytes], order: int, bits: int):
     batch = pa.RecordBatch.from_arrays([ids, pa.array(np.bincount(doc, minlength=len(texts)), pa.int64())], names=["doc_id", "n"])
     with pa.ipc.new_stream(sink, batch.schema) as w:
         w.write_batch(batch)
-    yield _rows([((1 << bits) + block, block, 0, 0, join_parts([sink.getvalue().to_pybytes(), words[by_count].tobytes(), pack_small(rank[at])]))])
+    yield _rows([((1 << bits) + block, block, 0, 0, join_parts([sink.getvalue().to_pybytes(), words[by_count].tobytes(), pa.compress(pack_small(rank[at]), codec="zstd", asbytes=True)]))])
     for n, (_, keys) in enumerate(ngram_keys(h, doc, order), 1):
         keys, counts = np.unique(keys, return_counts=True)
         cuts = np.searchsorted(keys, np.arange(1, 1 << bits, dtype=np.uint64) << np.uint64(56 - bits))
@@ -207,7 +220,7 @@ def _score(rows: pa.Table, order: int) -> pa.Table:
     kinds, buckets, payloads = rows["kind"].to_numpy(), rows["bucket"].to_numpy(), rows["payload"].to_pylist()
     ids, words, seq = split_parts(payloads[int(np.flatnonzero(kinds == 0)[0])])
     docs = pa.ipc.open_stream(ids).read_all()
-    h = np.frombuffer(words, np.uint64)[unpack_small(seq)]
+    h = np.frombuffer(words, np.uint64)[unpack_small(pa.CompressedInputStream(pa.BufferReader(seq), "zstd").read())]
     totals, mass = [], 0
     for n in range(1, order + 1):
         mine = np.flatnonzero(kinds == n)
