@@ -183,13 +183,17 @@ def _key(docs: DataFrame, id_col: str) -> str:
     return f"doc_id {docs.schema[id_col].dataType.simpleString()}"
 
 
+def _lists(ids: list[bytes]) -> pa.Array:
+    offs = np.cumsum([0, *[len(x) // 4 for x in ids]]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(offs), pa.array(np.frombuffer(b"".join(ids), "<u4").astype(np.int32)))
+
+
 def encode(docs: DataFrame, rank_file: bytes, pattern: str, *, id_col="doc_id", text_col="text") -> DataFrame:
     """One row per row of docs: doc_id, n_tokens, ids (array of int). Null and empty texts have no ids; others columns are left out."""
 
     def work(bpe, texts):
-        got = [np.frombuffer(x, "<u4").astype(np.int32) for x in bpe.encode([t or "" for t in texts])]
-        offs = np.concatenate([[0], np.cumsum([len(x) for x in got])]).astype(np.int32)
-        return [pa.array([len(x) for x in got], pa.int64()), pa.ListArray.from_arrays(pa.array(offs), pa.array(np.concatenate(got)))]
+        ids = bpe.encode([t or "" for t in texts])
+        return [pa.array([len(x) // 4 for x in ids], pa.int64()), _lists(ids)]
 
     d = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     return _run(d, f"{_key(docs, id_col)}, n_tokens bigint, ids array<int>", rank_file, pattern, work)
@@ -207,16 +211,17 @@ def decode(encoded: DataFrame, rank_file: bytes, pattern: str = "", *, id_col="d
     return out.withColumn("text", F.expr("try_validate_utf8(cast(bytes as string))"))
 
 
-def round_trip(docs: DataFrame, rank_file: bytes, pattern: str, *, id_col="doc_id", text_col="text") -> DataFrame:
-    """One row per row of docs: doc_id, n_tokens, ids_sha256, decoded_sha256: the digests of the ids and of what they decode to."""
+def round_trip(docs: DataFrame, rank_file: bytes, pattern: str, *, id_col="doc_id", text_col="text", with_ids=False) -> DataFrame:
+    """One row per row of docs: doc_id, n_tokens, ids_sha256, decoded_sha256 (digests of the ids and of what they decode to), and ids if asked for."""
 
     def work(bpe, texts):
         ids = bpe.encode([t or "" for t in texts])
         sha = lambda xs: pa.array([hashlib.sha256(x).hexdigest() for x in xs])
-        return [pa.array([len(x) // 4 for x in ids], pa.int64()), sha(ids), sha(bpe.decode(ids))]
+        cols = [pa.array([len(x) // 4 for x in ids], pa.int64()), sha(ids), sha(bpe.decode(ids))]
+        return [*cols, _lists(ids)] if with_ids else cols
 
     d = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    return _run(d, f"{_key(docs, id_col)}, n_tokens bigint, ids_sha256 string, decoded_sha256 string", rank_file, pattern, work)
+    return _run(d, f"{_key(docs, id_col)}, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids, rank_file, pattern, work)
 
 
 def default_tokenizer() -> tuple[bytes, str]:

@@ -37,46 +37,70 @@ def source_targets(sizes: DataFrame, weights=(5, 2, 1), cap: float = 3.0, share:
     return t.select("source", "source_size", F.when(F.col("level").isNull(), F.col("limit")).otherwise(F.least(F.col("limit"), F.col("level") * F.col("w"))).alias("target"))
 
 
-def mix_sources(docs: DataFrame, *, id_col="doc_id", text_col="text", source_col="source", weights=(5, 2, 1), cap=3.0, share=1.0, seed=17) -> DataFrame:
-    """One row per row of docs: doc_id, source, size, source_size, target, repeats, taken.
+def _sized(docs: DataFrame, id_col: str, text_col: str, source_col: str, seed: int, rest=()) -> DataFrame:
+    size = n_words(F.col(text_col))
+    return docs.select(*rest, F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), size.alias("size"), hash60(seed, F.col(id_col), size).alias("h"))
 
-    size is the number of words (null text: 0). A source whose target is r times its size takes every document
-    floor(r) times and those below its hash threshold once more, so never more than `cap` times. The last histogram
-    cell is taken if that brings the source nearer to its target. Null sources form one source; documents with equal id and
-    size share a hash and are taken together; an empty table gives no rows; extra columns of docs are ignored.
-    """
-    d = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), n_words(F.col(text_col)).alias("size"))
-    d = saved(d.withColumn("h", hash60(seed, F.col("doc_id"), F.col("size"))))
-    same = lambda a, b: a["source"].eqNullSafe(b["s_"])
 
-    cell = lambda level: F.shiftright("h", 60 - BITS * level)
-    first = saved(d.groupBy("source", cell(1).alias("cell")).agg(F.sum("size").alias("n")))
+def _same(a: DataFrame, b: DataFrame):
+    return a["source"].eqNullSafe(b["s_"])
+
+
+def _cell(level: int):
+    return F.shiftright("h", 60 - BITS * level)
+
+
+def thresholds(d: DataFrame, weights, cap: float, share: float) -> DataFrame:
+    """From (source, size, h), saved: s_, source_size, target, whole (repeats of all) and end (cells below it once more)."""
+    first = saved(d.groupBy("source", _cell(1).alias("cell")).agg(F.sum("size").alias("n")))
     targets = source_targets(first.groupBy("source").agg(F.sum("n").alias("source_size")), weights, cap, share)
     ratio = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(0.0)
     targets = targets.withColumn("whole", F.floor(ratio).cast("bigint"))
     targets = saved(targets.withColumn("need", F.col("target") - F.col("whole") * F.col("source_size")).withColumnRenamed("source", "s_"))
 
-    # bound: (source, cell holding the end of the budget, tokens before it)
-    def boundary(hist: DataFrame, bound: DataFrame, base) -> DataFrame:
-        h = sized_join(hist, bound, same(hist, bound), "inner")
-        run = F.sum("n").over(W.partitionBy("s_").orderBy("cell"))
-        h = h.withColumn("upto", F.col(base) + run).where((F.col("upto") - F.col("n") < F.col("need")) & (F.col("upto") >= F.col("need")))
-        # empty documents make cells of no tokens: the first cell that reaches the need has n > 0, so it is unique
+    def boundary(hist: DataFrame, bound: DataFrame) -> DataFrame:
+        """bound: (s_, need, before); the cell of hist in which the need is met. It is the first to reach it, so it is one."""
+        h = sized_join(hist, bound, _same(hist, bound), "inner")
+        h = h.withColumn("upto", F.col("before") + F.sum("n").over(W.partitionBy("s_").orderBy("cell")))
+        h = h.where((F.col("upto") - F.col("n") < F.col("need")) & (F.col("upto") >= F.col("need")))
         return h.select("s_", "need", "cell", (F.col("upto") - F.col("n")).alias("before"), "n")
 
-    bound = saved(boundary(first, targets.select("s_", "need", F.lit(0).cast("bigint").alias("zero")), "zero"))
+    bound = saved(boundary(first, targets.select("s_", "need", F.lit(0).cast("bigint").alias("before"))))
     for level in range(2, LEVELS + 1):
-        b = bound.select("s_", "need", F.col("cell").alias("up"), "before")
-        inside = sized_join(d, b, same(d, b) & (cell(level - 1) == b["up"]), "inner")
-        hist = inside.groupBy("source", cell(level).alias("cell")).agg(F.sum("size").alias("n"))
-        bound = saved(boundary(hist, bound.select("s_", "need", "before"), "before"))
+        b = bound.select("s_", F.col("cell").alias("up"))
+        inside = sized_join(d, b, _same(d, b) & (_cell(level - 1) == b["up"]), "inner")
+        hist = inside.groupBy("source", _cell(level).alias("cell")).agg(F.sum("size").alias("n"))
+        bound = saved(boundary(hist, bound.select("s_", "need", "before")))
     ends = bound.select(F.col("s_").alias("e_"), (F.col("cell") + (F.col("need") - F.col("before") > F.col("n") / 2).cast("bigint")).alias("end"))
-    limits = saved(targets.join(ends, targets["s_"].eqNullSafe(ends["e_"]), "left").select("s_", "source_size", "target", "whole", F.coalesce("end", F.lit(0)).alias("end")))
-    out = sized_join(d, limits, same(d, limits))
-    repeats = F.col("whole") + (cell(LEVELS) < F.col("end")).cast("bigint")
-    out = out.withColumn("repeats", F.when(F.col("size") == 0, 0).otherwise(F.least(repeats, F.lit(int(cap)).cast("bigint"))))
+    return saved(targets.join(ends, targets["s_"].eqNullSafe(ends["e_"]), "left").select("s_", "source_size", "target", "whole", F.coalesce("end", F.lit(0)).alias("end")))
+
+
+def _repeats(cap: float):
+    n = F.least(F.col("whole") + (_cell(LEVELS) < F.col("end")).cast("bigint"), F.lit(int(cap)).cast("bigint"))
+    return F.when(F.col("size") == 0, 0).otherwise(n)
+
+
+def mix_sources(docs: DataFrame, *, id_col="doc_id", text_col="text", source_col="source", weights=(5, 2, 1), cap=3.0, share=1.0, seed=17) -> DataFrame:
+    """One row per row of docs: doc_id, source, size, source_size, target, repeats, taken.
+
+    size is the number of words (null text: 0). A source whose target is r times its size takes every document
+    floor(r) times and those below its hash threshold once more, so never more than `cap` times. The last histogram
+    cell is taken if that brings the source nearer to its target. Null sources form one source; documents with equal id and
+    size share a hash and are taken together; an empty table gives no rows; extra columns of docs are ignored.
+    """
+    d = saved(_sized(docs, id_col, text_col, source_col, seed))
+    limits = thresholds(d, weights, cap, share)
+    out = sized_join(d, limits, _same(d, limits)).withColumn("repeats", _repeats(cap))
     return out.select("doc_id", "source", "size", "source_size", "target", "repeats", (F.col("repeats") * F.col("size")).alias("taken"))
 
 
+def take_mix(docs: DataFrame, *, id_col="doc_id", text_col="text", source_col="source", weights=(5, 2, 1), cap=3.0, share=1.0, seed=17) -> DataFrame:
+    """The rows of docs, all their columns, each as often as the mix takes it. Documents without words are left out."""
+    limits = thresholds(saved(_sized(docs, id_col, text_col, source_col, seed)), weights, cap, share)
+    d = _sized(docs, id_col, text_col, source_col, seed, [F.struct(*[F.col(c) for c in docs.columns]).alias("_row")])
+    out = sized_join(d, limits, _same(d, limits)).withColumn("_n", _repeats(cap)).where("_n > 0")
+    return out.select("_row", F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("_n")))).select("_row.*")
+
+
 def query(spark, sf_dir: str) -> DataFrame:
     return mix_sources(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")

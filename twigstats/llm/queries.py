@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import bpe, langid, lm_score, mixing, mtree, quality, sharding, simhash, urls
+from . import bpe, chat, langid, lm_score, mixing, mtree, quality, sharding, simhash, urls
 
 QUERIES = {
     "op1_bpe_round_trip": bpe.query,
     "op2_backoff_scores": lm_score.query,
+    "op3_tool_call_links": chat.query,
     "op4_quality_ledger": quality.query,
     "op5_url_filter": urls.query,
     "op6_language_id": langid.query,
@@ -16,4 +17,4 @@ QUERIES = {
     "op10_source_mix": mixing.query,
 }
 
-SQL = {"op4_quality_ledger": quality.SQL, "op8_mtree_top_k": mtree.SQL}
+SQL = {"op3_tool_call_links": chat.SQL, "op4_quality_ledger": quality.SQL, "op8_mtree_top_k": mtree.SQL}
