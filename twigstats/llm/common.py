@@ -40,6 +40,12 @@ def sized_join(big: DataFrame, small: DataFrame, on: Column, how: str = "left",
     return big.join(F.broadcast(small) if small.limit(most + 1).count() <= most else small, on, how)
 
 
+def pinned(n: Column) -> Column:
+    """The number n, computed where it stands: a later filter is not pushed below it, which would evaluate nested
+    definitions again for each place that names them."""
+    return n + F.lit(0) * F.spark_partition_id()
+
+
 def hash60(seed: int, *cols: Column) -> Column:
     """60 bits of md5 over seed and the values (null as '~'), the same in any engine; BIGINT >= 0."""
     parts = [F.lit(str(seed)), *[F.coalesce(c.cast("string"), F.lit("~")) for c in cols]]

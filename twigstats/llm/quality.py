@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, n_words, table, words
+from .common import SPACES, pinned, table, words
 
 SYMBOLS = "#*$%&|<>"  # fixed value of the data contract
 POSITION_BITS = 24
@@ -91,7 +91,7 @@ def measure(docs: DataFrame, text: Column) -> DataFrame:
     t = t.withColumn("_joined", F.array_join("_w", ""))
     t = _repeat_words(t)
     m = F.struct(
-        F.size("_w").cast("bigint").alias("n_words"),
+        pinned(F.size("_w")).cast("bigint").alias("n_words"),
         F.length("_joined").cast("bigint").alias("word_chars"),
         (F.length("_joined") - F.length(F.regexp_replace("_joined", "[#*$%&|<>]", ""))).cast("bigint").alias("n_symbols"),
         F.size("_lines").cast("bigint").alias("n_lines"),
