@@ -39,11 +39,12 @@ def brute(texts, order):
 def test_against_brute_force(spark, order, monkeypatch):
     monkeypatch.setattr(lm, "BLOCK_BYTES", 900)
     monkeypatch.setattr(lm, "HASH_BYTES", 7)
+    monkeypatch.setattr(lm, "AT_ONCE", 50)
     rng = random.Random(order)
     vocab = [f"w{i}" for i in range(25)] + ["é", "The", "THE"]
     texts = [" ".join(rng.choice(vocab) for _ in range(rng.randint(0, 60))) for _ in range(40)] + [None, "", "  \n ", "one", "a b", "w1 w2 " * 400]
     texts += texts[:3]
-    d = spark.createDataFrame([(i, t, 1) for i, t in enumerate(texts)], "doc_id bigint, text string, n_words int").repartition(3)
+    d = spark.createDataFrame([(i, t, 1) for i, t in enumerate(texts)], "doc_id bigint, text string, n_words int").repartition(3).checkpoint()
     got = {r.doc_id: r for r in lm.score(d, order=order).collect()}
     for i, (n, total, *levels) in enumerate(brute(texts, order)):
         r = got[i]

@@ -14,7 +14,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,8 +22,9 @@ from .common import table
 
 ORDER = 3
 BACKOFF = 0.4
+AT_ONCE = 300_000  # words compared with their own document at once
 HASH_BYTES = 1_000_000  # text hashed at once, if it has a space
-BLOCK_BYTES = 16_000_000  # text of a block; a longer document is a block of its own
+BLOCK_BYTES = 12_000_000  # text of a block; a longer document is a block of its own
 SHIFT = np.uint64(8)  # n-gram keys have 56 bits
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -73,33 +74,34 @@ def _hash_piece(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return mix(h ^ ((ends - starts).astype(np.uint64) << np.uint64(56))), starts
 
 
-def ngram_keys(h: np.ndarray, doc: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
+def ngram_keys(h: np.ndarray, doc: np.ndarray, order: int):
     """For n = 1 to order: positions of the last words of n-grams, and the 56-bit keys of these."""
-    out, at, x = [], np.arange(len(h)), h
-    for n in range(1, order + 1):
-        if n > 1:
-            ok = (at >= n - 1) & (doc[at - n + 1] == doc[at]) if len(at) else np.zeros(0, bool)
-            prev = np.zeros(len(h), np.uint64)
-            prev[out[-1][0]] = x
-            at = at[ok]
-            x = mix(prev[at - 1] * np.uint64(0xD6E8FEB86659FD93) + h[at] + np.uint64(n))
-        out.append((at, x))
-    return [(at, x >> SHIFT) for at, x in out]
+    at, x = np.arange(len(h), dtype=np.int32), h
+    yield at, x >> SHIFT
+    for n in range(2, order + 1):
+        prev = np.zeros(len(h), np.uint64)
+        prev[at] = x
+        at = at[at >= n - 1]
+        at = at[doc[at - n + 1] == doc[at]]
+        x = mix(prev[at - 1] * np.uint64(0xD6E8FEB86659FD93) + h[at] + np.uint64(n))
+        del prev
+        yield at, x >> SHIFT
 
 
 def pack(sorted_keys: np.ndarray) -> bytes:
-    """Differences of sorted keys in as few bytes each as the widest needs."""
-    d = np.diff(sorted_keys, prepend=np.uint64(0))
+    """The first key, and differences in as few bytes each as the widest needs."""
+    d = np.diff(sorted_keys)
     width = max(1, -(-int(d.max()).bit_length() // 8)) if len(d) else 1
-    return bytes([width]) + np.ascontiguousarray(d.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width]).tobytes()
+    return bytes([width]) + sorted_keys[:1].astype("<u8").tobytes() + np.ascontiguousarray(d.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width]).tobytes()
 
 
 def unpack(b: bytes) -> np.ndarray:
-    width = b[0]
-    raw = np.frombuffer(b, np.uint8, offset=1).reshape(-1, width)
+    if len(b) == 1:
+        return np.zeros(0, np.uint64)
+    raw = np.frombuffer(b, np.uint8, offset=9).reshape(-1, b[0])
     full = np.zeros((len(raw), 8), np.uint8)
-    full[:, :width] = raw
-    return np.cumsum(full.reshape(-1).view("<u8"), dtype=np.uint64)
+    full[:, : b[0]] = raw
+    return np.cumsum(np.concatenate([np.frombuffer(b, "<u8", 1, 1), full.reshape(-1).view("<u8")]), dtype=np.uint64)
 
 
 def pack_small(x: np.ndarray) -> bytes:
@@ -137,8 +139,8 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(types)], names=["slot", "block", "kind", "bucket", "payload"])
 
 
-def _ask(block: int, ids: pa.Array, texts: list[bytes], order: int, bits: int):
-    """A block's word sequences (kind 0) and, per order and bucket, its distinct n-grams with counts."""
+def _sequence(ids: pa.Array, texts: list[bytes]) -> pa.RecordBatch:
+    """A block's documents as sequences of word numbers (kind 0)."""
     h, doc = word_hashes(texts)
     words, at, counts = np.unique(h, return_inverse=True, return_counts=True)
     rank = np.empty(len(words), np.int64)
@@ -148,33 +150,49 @@ def _ask(block: int, ids: pa.Array, texts: list[bytes], order: int, bits: int):
     batch = pa.RecordBatch.from_arrays([ids, pa.array(np.bincount(doc, minlength=len(texts)), pa.int64())], names=["doc_id", "n"])
     with pa.ipc.new_stream(sink, batch.schema) as w:
         w.write_batch(batch)
-    yield _rows([((1 << bits) + block, block, 0, 0, join_parts([sink.getvalue().to_pybytes(), words[by_count].tobytes(), pa.compress(pack_small(rank[at]), codec="zstd", asbytes=True)]))])
+    parts = [sink.getvalue().to_pybytes(), words[by_count].tobytes(), pa.compress(pack_small(rank[at]), codec="zstd", asbytes=True)]
+    block = _number(ids, texts)
+    return _rows([(block, block, 0, 0, join_parts(parts))])
+
+
+def _number(ids: pa.Array, texts: list[bytes]) -> int:
+    """Names a block by its content, so that both readings of the documents agree."""
+    x = xxhash.xxh3_64(repr(ids.to_pylist()))
+    for t in texts:
+        x.update(len(t).to_bytes(8, "little") + t)
+    return x.intdigest() - (1 << 63)
+
+
+def _requests(ids: pa.Array, texts: list[bytes], order: int, bits: int):
+    """Per order and bucket, a block's distinct n-grams with their counts."""
+    h, doc = word_hashes(texts)
+    block = _number(ids, texts)
     for n, (_, keys) in enumerate(ngram_keys(h, doc, order), 1):
         keys, counts = np.unique(keys, return_counts=True)
         cuts = np.searchsorted(keys, np.arange(1, 1 << bits, dtype=np.uint64) << np.uint64(56 - bits))
-        parts = zip(np.split(keys, cuts), np.split(counts, cuts), strict=True)
-        yield _rows([(b, block, n, b, join_parts([pack(k), pack_small(c)])) for b, (k, c) in enumerate(parts) if len(k) or n == 1])  # every bucket tells its share of the corpus size
+        parts = enumerate(zip(np.split(keys, cuts), np.split(counts, cuts), strict=True))
+        # every bucket of single words is asked: it tells its share of the corpus size
+        yield _rows([(b, block, n, b, join_parts([pack(k), pack_small(c)])) for b, (k, c) in parts if len(k) or n == 1])
 
 
-def _explode(batches, order: int, bits: int):
-    ids, texts, size, made = [], [], 0, TaskContext.get().partitionId() << 24
+def _blocks(batches):
+    """(ids, texts) of consecutive documents of a partition, the same at every reading of the same partition."""
+    ids, texts, size = [], [], 0
     for batch in batches:
         for i, t in enumerate(batch.column(1).to_pylist()):
             b = (t or "").encode()
             if texts and size + len(b) > BLOCK_BYTES:
-                yield from _ask(made, pa.concat_arrays(ids), texts, order, bits)
-                ids, texts, size, made = [], [], 0, made + 1
+                yield pa.concat_arrays(ids), texts
+                ids, texts, size = [], [], 0
             ids.append(batch.column(0).slice(i, 1))
             texts.append(b)
             size += len(b)
     if texts:
-        yield from _ask(made, pa.concat_arrays(ids), texts, order, bits)
+        yield pa.concat_arrays(ids), texts
 
 
 def _answer(rows: pa.Table) -> pa.Table:
-    """One bucket: totals of its n-grams, to each block in the order it asked. Sequences pass."""
-    if rows["kind"][0].as_py() == 0:
-        return rows.set_column(0, "slot", rows["block"])
+    """One bucket: totals of its n-grams, to each block in the order it asked."""
     out = []
     blocks, kinds, payloads = rows["block"].to_pylist(), rows["kind"].to_numpy(), rows["payload"].to_pylist()
     bucket = rows["bucket"][0].as_py()
@@ -194,13 +212,17 @@ def _answer(rows: pa.Table) -> pa.Table:
 
 def score_block(h: np.ndarray, lengths: np.ndarray, totals: list[np.ndarray], mass: int, order: int) -> dict[str, np.ndarray]:
     """Sums per document. totals: corpus counts of the block's distinct n-grams, by ascending key, for each order."""
-    doc = np.repeat(np.arange(len(lengths)), lengths)
+    doc = np.repeat(np.arange(len(lengths), dtype=np.int32), lengths)
     others = []  # counts outside the document, at the n-gram's last word
     for n, (at, keys) in enumerate(ngram_keys(h, doc, order)):
-        distinct, inv = np.unique(keys, return_inverse=True)
-        _, pair, own = np.unique(doc[at] * max(1, len(distinct)) + inv, return_inverse=True, return_counts=True)
-        c = np.zeros(len(h), np.int64)
-        c[at] = totals[n][inv] - own[pair]
+        distinct, c, mine = np.unique(keys), np.zeros(len(h), np.int64), doc[at]
+        i = 0
+        while i < len(at):  # whole documents, about AT_ONCE words
+            j = np.searchsorted(mine, mine[min(i + AT_ONCE, len(at)) - 1], side="right")
+            inv = np.searchsorted(distinct, keys[i:j])
+            _, pair, own = np.unique(mine[i:j].astype(np.int64) * len(distinct) + inv, return_inverse=True, return_counts=True)
+            c[at[i:j]] = totals[n][inv] - own[pair]
+            i = int(j)
         others.append(c)
     rest = np.maximum(mass - lengths[doc], 1)
     log, level = np.log(np.maximum(others[0], 1) / (rest + 1.0)), np.where(others[0] > 0, 1, 0)
@@ -213,24 +235,29 @@ def score_block(h: np.ndarray, lengths: np.ndarray, totals: list[np.ndarray], ma
         log = np.where(seen, own, log + np.where(place >= n - 1, np.log(BACKOFF), 0.0))
         level = np.where(seen, n, level)
     add = lambda w: np.bincount(doc, weights=w, minlength=len(lengths))
-    return {"log_score": add(log)} | {f"n_order_{n}": add(level == n).astype(np.int64) for n in range(order + 1)}
+    return {"log_score": add(log).astype(np.float64)} | {f"n_order_{n}": add(level == n).astype(np.int64) for n in range(order + 1)}
 
 
 def _score(rows: pa.Table, order: int) -> pa.Table:
+    """A block's sequences meet its answers. Blocks of equal content share a name, and their answers are equal."""
     kinds, buckets, payloads = rows["kind"].to_numpy(), rows["bucket"].to_numpy(), rows["payload"].to_pylist()
-    ids, words, seq = split_parts(payloads[int(np.flatnonzero(kinds == 0)[0])])
-    docs = pa.ipc.open_stream(ids).read_all()
-    h = np.frombuffer(words, np.uint64)[unpack_small(pa.CompressedInputStream(pa.BufferReader(seq), "zstd").read())]
+    blocks = [split_parts(payloads[i]) for i in np.flatnonzero(kinds == 0)]
+    if not blocks:
+        raise RuntimeError("the documents' partitions changed between two readings; score a stored table")
     totals, mass = [], 0
     for n in range(1, order + 1):
         mine = np.flatnonzero(kinds == n)
-        got = [split_parts(payloads[i]) for i in mine[np.argsort(buckets[mine])]]
+        got = [split_parts(payloads[mine[i]]) for i in np.unique(buckets[mine], return_index=True)[1]]
         totals.append(np.concatenate([unpack_small(t) for t, _ in got]) if got else np.zeros(0, np.int64))
         if n == 1:
             mass = sum(int(np.frombuffer(m, "<i8")[0]) for _, m in got)
-    lengths = docs["n"].to_numpy()
-    out = score_block(h, lengths, totals, mass, order)
-    return pa.table({"doc_id": docs["doc_id"], "n_words": lengths} | out)
+    out = []
+    for ids, words, seq in blocks:
+        docs = pa.ipc.open_stream(ids).read_all()
+        h = np.frombuffer(words, np.uint64)[unpack_small(pa.CompressedInputStream(pa.BufferReader(seq), "zstd").read())]
+        lengths = docs["n"].to_numpy()
+        out.append(pa.table({"doc_id": docs["doc_id"], "n_words": lengths} | score_block(h, lengths, totals, mass, order)))
+    return pa.concat_tables(out)
 
 
 def score(docs: DataFrame, *, order: int = ORDER, id_col="doc_id", text_col="text") -> DataFrame:
@@ -239,13 +266,15 @@ def score(docs: DataFrame, *, order: int = ORDER, id_col="doc_id", text_col="tex
     log_score is the sum over words of the natural log of the stupid-backoff score under the counts of all other rows;
     n_order_n counts the words whose longest n-gram known elsewhere has n words (0: the word itself is unknown; it scores as if seen
     once). Null and empty texts have no words and score 0. Repeated rows count as other documents. An empty table
-    gives no rows; extra columns are ignored. Counts are exact up to collisions of 56-bit hashes.
+    gives no rows; extra columns are ignored. Counts are exact up to collisions of 56-bit hashes. docs is read twice and must be a
+    stored table or a saved frame, whose partitions stay the same; if they do not, an error is raised.
     """
     bits = max(3, (4 * docs.rdd.getNumPartitions() - 1).bit_length())
     key = docs.schema[id_col].dataType.simpleString()
     d = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    asked = d.mapInArrow(lambda b: _explode(b, order, bits), _SCHEMA)
-    answered = asked.groupBy("slot").applyInArrow(_answer, _SCHEMA)
+    asked = d.mapInArrow(lambda bs: (r for ids, texts in _blocks(bs) for r in _requests(ids, texts, order, bits)), _SCHEMA)
+    words = d.mapInArrow(lambda bs: (_sequence(*b) for b in _blocks(bs)), _SCHEMA)
+    answered = asked.groupBy("slot").applyInArrow(_answer, _SCHEMA).unionAll(words)
     orders = ", ".join(f"n_order_{n} bigint" for n in range(order + 1))
     return answered.groupBy("slot").applyInArrow(lambda t: _score(t, order), f"doc_id {key}, n_words bigint, log_score double, {orders}")
 
