@@ -2,5 +2,494 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
+from pyspark.sql import functions as F
+
+from .functions import histograms as H
+from .functions import textual as X
+from .functions.digests import Histogram, SubstringTree
+from .functions.terms import boolean_vectors, dictionary, postings
+from .operators import baselines, measure, reference, synopsis
+from .operators import build as building
+from .operators import workload as workloads
+from .operators.graph import SynopsisGraph, reference_graph
+from .operators.loss import merge_loss
+from .plans.estimate import estimate, fragments
+from .plans.exact import bindings, exact_count
+from .plans.twig import Pred, parse
+from .sources.forest import FORESTS, Forest, infer_vtypes
+from .sources.markup import parse_pages
+from .streaming import clicks as streaming
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
+
+TERMS = r"list_filter(regexp_split_to_array(lower({}), '[^\p{{L}}\p{{N}}]+'), lambda x: x <> '')"
+
+
+def query(name: str, sql: str | None = None):
+    def add(f):
+        QUERIES[name] = f
+        if sql:
+            ORACLES[name] = sql
+        return f
+
+    return add
+
+
+def read(spark: SparkSession, sf: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf}/{name}.parquet")
+
+
+# ---------------------------------------------------------------- forests and tag synopses
+
+def _count_sql(forest: str) -> str:
+    """(src, lpath, dst, vtype, n) of a forest in DuckDB."""
+    spec, out = FORESTS[forest], ["SELECT '' AS src, 'db' AS lpath, 'db' AS dst, 'NIL' AS vtype, 1::BIGINT AS n"]
+    raw = {"date": "o_orderdate", "ship": "l_shipdate", "when": "ts", "k": "json_extract(props, '$.k')"}
+    for t in spec.tags:
+        path = "/".join(["db", *spec.path(t.name)])
+        source = f"(SELECT DISTINCT {t.key} FROM {t.table})" if t.distinct else t.table
+        where = f" WHERE {t.where}" if t.where else ""
+        out.append(f"SELECT '{t.parent}', '{path}', '{t.name}', 'NIL', count(*) FROM {source}{where}")
+        out += [f"SELECT '{t.name}', '{path}/{x.tag}', '{x.tag}', '{x.vtype}', count({raw.get(x.tag, x.expr)}) FROM {t.table}{where}" for x in t.leaves]
+    return "SELECT * FROM (" + " UNION ALL ".join(out) + ") WHERE n > 0"
+
+
+for _f in ("trade", "catalog", "corpus", "chat", "clicks", "quiz"):
+    query(f"tag_synopsis_clusters_{_f}", f"SELECT dst AS label, vtype, sum(n)::BIGINT AS cnt FROM ({_count_sql(_f)}) GROUP BY 1, 2")(lambda s, d, f=_f: synopsis.tag_synopsis(Forest(f, s, d))[0])
+    query(
+        f"tag_synopsis_edges_{_f}",
+        f"WITH c AS ({_count_sql(_f)}), k AS (SELECT dst, sum(n) AS cnt FROM c WHERE vtype = 'NIL' GROUP BY 1) SELECT src, c.dst, sum(n)::BIGINT AS total, round(sum(n) / any_value(cnt), 6)::DOUBLE AS avg FROM c JOIN k ON c.src = k.dst GROUP BY 1, 2",
+    )(lambda s, d, f=_f: synopsis.tag_synopsis(Forest(f, s, d))[1].withColumn("avg", F.round("avg", 6)))
+
+query("path_synopsis_clusters", f"SELECT lpath, n AS cnt FROM ({_count_sql('trade')})")(lambda s, d: synopsis.path_synopsis(Forest("trade", s, d)))
+query("elements_by_tag_type", f"SELECT dst AS label, vtype, sum(n)::BIGINT AS n FROM ({_count_sql('trade')}) GROUP BY 1, 2")(lambda s, d: Forest("trade", s, d).tall().groupBy("label", "vtype").agg(F.count(F.lit(1)).alias("n")))
+
+
+@query("synopsis_from_partition_catalog", f"SELECT lpath AS cid, dst AS label, vtype, n AS cnt FROM ({_count_sql('catalog')})")
+def _(s, d):
+    return synopsis.from_partition(Forest("catalog", s, d).tall(), "lpath")[0]
+
+
+@query("element_fanout", "SELECT fanout, count(*)::BIGINT AS n FROM (SELECT o_orderkey, count(l_orderkey)::BIGINT AS fanout FROM orders LEFT JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1) GROUP BY 1")
+def _(s, d):
+    f = Forest("trade", s, d)
+    n = f.wide("line", ()).groupBy("pid").agg(F.count(F.lit(1)).alias("k"))
+    o = f.wide("order", ()).select("eid")
+    return o.join(n, o["eid"] == n["pid"], "left").groupBy(F.coalesce("k", F.lit(0)).alias("fanout")).agg(F.count(F.lit(1)).alias("n"))
+
+
+_NUMS = [("order/total", "orders", "o_totalprice * 100"), ("customer/balance", "customer", "c_acctbal * 100 + 100000"), ("line/qty", "lineitem", "l_quantity"), ("line/price", "lineitem", "l_extendedprice * 100")]
+
+
+@query("numeric_domain_stats", " UNION ALL ".join(f"SELECT '{p}' AS path, min(x)::BIGINT AS lo, max(x)::BIGINT AS hi, count(DISTINCT x)::BIGINT AS m FROM (SELECT round({e})::BIGINT AS x FROM {t})" for p, t, e in _NUMS))
+def _(s, d):
+    f, out = Forest("trade", s, d), None
+    for p, *_ in _NUMS:
+        tag, leaf = p.split("/")
+        one = f.wide(tag, (leaf,)).agg(F.lit(p).alias("path"), F.min(leaf).alias("lo"), F.max(leaf).alias("hi"), F.count_distinct(leaf).alias("m"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_TYPED = {"documents": ["doc_id", "text", "lang", "source", "n_chars"], "part": ["p_name", "p_size", "p_retailprice"]}
+
+
+def _typed_sql() -> str:
+    one = r"SELECT '{c}' AS path, CASE WHEN count({c}) = 0 THEN 'NIL' WHEN count({c}) = count(TRY_CAST({c}::VARCHAR AS DOUBLE)) THEN 'NUM' WHEN avg(len(regexp_split_to_array({c}::VARCHAR, '[^\p{{L}}\p{{N}}]+'))) > 8 THEN 'TXT' ELSE 'STR' END AS vtype FROM {t}"
+    return " UNION ALL ".join(one.format(c=c, t=t) for t, cs in _TYPED.items() for c in cs)
+
+
+@query("infer_value_types", _typed_sql())
+def _(s, d):
+    a, b = (infer_vtypes(read(s, d, t), cs) for t, cs in _TYPED.items())
+    return a.unionByName(b)
+
+
+query("json_leaf_types", "SELECT k, count(*)::BIGINT AS n FROM (SELECT json_extract(props, '$.k')::BIGINT AS k FROM events) GROUP BY 1")(lambda s, d: Forest("clicks", s, d).table("events").select(F.get_json_object("props", "$.k").cast("bigint").alias("k")).groupBy("k").agg(F.count(F.lit(1)).alias("n")))
+query("web_elements")(lambda s, d: parse_pages(read(s, d, "pages")).groupBy("lpath", "vtype").agg(F.count(F.lit(1)).alias("n")))
+
+# ---------------------------------------------------------------- twigs
+
+_URG = "contains(o_orderpriority, 'URG')"
+TWIGS: dict[str, tuple[str, str, str]] = {
+    "T1": ("trade", "//order[priority contains 'URG']/line[qty in 10..20]", f"SELECT count(*) FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE {_URG} AND l_quantity BETWEEN 10 AND 20"),
+    "T2": ("trade", "//order{/line, /line}", "SELECT sum(k * k) FROM (SELECT count(*) AS k FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY o_orderkey)"),
+    "T3": ("trade", "//region[name contains 'ASIA']//line", "SELECT count(*) FROM region JOIN nation ON n_regionkey = r_regionkey JOIN customer ON c_nationkey = n_nationkey JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey WHERE contains(r_name, 'ASIA')"),
+    "T4": ("trade", "//order[line[discount >= 9]]", "SELECT count(*) FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND round(l_discount * 100) >= 9)"),
+    "T5": ("trade", "//nation{/customer[balance > 600000], /supplier}", "SELECT count(*) FROM nation JOIN customer ON c_nationkey = n_nationkey JOIN supplier ON s_nationkey = n_nationkey WHERE round(c_acctbal * 100 + 100000) > 600000"),
+    "T6": ("corpus", "//doc[mark[quality in 1..1]]/body[has_terms('the')]", f"SELECT count(*) FROM documents WHERE EXISTS (SELECT 1 FROM labels WHERE labels.doc_id = documents.doc_id AND quality = 1) AND list_contains({TERMS.format('text')}, 'the')"),
+    "T7": ("chat", "//conv{/user, /assistant}", "SELECT sum(u * a) FROM (SELECT count(*) FILTER (role = 'user') AS u, count(*) FILTER (role = 'assistant') AS a FROM conversations GROUP BY conv_id)"),
+    "T8": ("clicks", "//user/purchase[value > 10000]", "SELECT count(*) FROM events WHERE event_type = 'purchase' AND round(value * 100) > 10000"),
+    "T9": ("catalog", "//part[name contains 'ring'][size in 1..10]/sale", "SELECT count(*) FROM part JOIN lineitem ON l_partkey = p_partkey WHERE contains(p_name, 'ring') AND p_size BETWEEN 1 AND 10"),
+    "T10": ("trade", "//order[priority contains '~']", "SELECT count(*) FROM orders WHERE contains(o_orderpriority, '~')"),
+    "T11": ("trade", "//region/*/customer", "SELECT count(*) FROM customer JOIN nation ON c_nationkey = n_nationkey"),
+    "T12": ("trade", "//order[total > 25000000][priority contains 'URG']/line[qty in 10..20]", f"SELECT count(*) FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE {_URG} AND round(o_totalprice * 100) > 25000000 AND l_quantity BETWEEN 10 AND 20"),
+}
+for _k, (_f, _t, _sql) in TWIGS.items():
+    query(f"twig_{_k}", f"SELECT coalesce(({_sql}), 0)::BIGINT AS tuples")(lambda s, d, f=_f, t=_t: exact_count(Forest(f, s, d), t))
+
+
+@query("twig_bindings_T1", f"SELECT o_orderkey, l_partkey, l_suppkey, l_quantity::BIGINT AS l_quantity FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE {_URG} AND l_quantity BETWEEN 10 AND 20")
+def _(s, d):
+    o, x = read(s, d, "orders").where("contains(o_orderpriority, 'URG')"), read(s, d, "lineitem").where("l_quantity BETWEEN 10 AND 20")
+    return o.join(x, F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "l_partkey", "l_suppkey", F.col("l_quantity").cast("bigint").alias("l_quantity"))
+
+
+@query("twig_bindings_count_T1", f"SELECT count(*)::BIGINT AS n FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE {_URG} AND l_quantity BETWEEN 10 AND 20")
+def _(s, d):
+    return bindings(Forest("trade", s, d), "order", "line", "contains(priority, 'URG') AND child_qty BETWEEN 10 AND 20").agg(F.count(F.lit(1)).alias("n"))
+
+
+for _name, _how, _not in (("twig_semi_branch", "left_semi", ""), ("twig_anti_branch", "left_anti", "NOT ")):
+
+    @query(_name, f"SELECT o_orderpriority, count(*)::BIGINT AS n FROM orders WHERE {_not}EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_discount >= 0.09) GROUP BY 1")
+    def _(s, d, how=_how):
+        x = read(s, d, "lineitem").where("l_discount >= 0.09")
+        o = read(s, d, "orders")
+        return o.join(x, o["o_orderkey"] == x["l_orderkey"], how).groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("text_any_terms", f"SELECT lang, count(*)::BIGINT AS n FROM documents WHERE list_has_any({TERMS.format('text')}, ['the', 'und']) GROUP BY 1")
+def _(s, d):
+    return read(s, d, "documents").where(Pred("any_terms", ["the", "und"]).column(F.col("text"))).groupBy("lang").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(
+    "text_jaccard",
+    f"WITH b AS (SELECT list_distinct({TERMS.format('text')}) AS q FROM benchmark WHERE item_id = 0), t AS (SELECT item_id, list_distinct({TERMS.format('text')}) AS ts FROM benchmark) SELECT item_id, len(list_intersect(ts, q))::BIGINT AS both, len(list_distinct(list_concat(ts, q)))::BIGINT AS either FROM t, b WHERE len(list_intersect(ts, q)) >= 0.05 * len(list_distinct(list_concat(ts, q)))",
+)
+def _(s, d):
+    b = read(s, d, "benchmark")
+    q = [r.term for r in postings(b.where("item_id = 0"), [], "text").collect()]  # the terms of one item
+    own, words = X.terms(F.col("text")), F.array(*map(F.lit, q))
+    t = b.where(Pred("jaccard", [*q, 0.05]).column(F.col("text")))
+    return t.select("item_id", F.size(F.array_intersect(own, words)).cast("bigint").alias("both"), F.size(F.array_union(own, words)).cast("bigint").alias("either"))
+
+
+# ---------------------------------------------------------------- texts
+
+_POST = f"SELECT DISTINCT doc_id, lang, term FROM (SELECT doc_id, lang, unnest({TERMS.format('text')}) AS term FROM documents)"
+_DIC = f"WITH p AS ({_POST}), dic AS (SELECT term, count(*)::BIGINT AS df, row_number() OVER (ORDER BY count(*) DESC, term) AS tid FROM p GROUP BY term), sz AS (SELECT lang, count(*) AS k FROM documents GROUP BY 1), cen AS (SELECT lang, term, tid, count(*) AS n, count(*) / any_value(k) AS f, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, term) AS r FROM p JOIN dic USING (term) JOIN sz USING (lang) GROUP BY 1, 2, 3)"
+
+query("term_dictionary_top", f"{_DIC} SELECT term, df, tid FROM dic WHERE tid <= 100")(lambda s, d: dictionary(read(s, d, "documents"), "text", 100))
+query("term_dictionary", f"{_DIC} SELECT term, df, tid FROM dic")(lambda s, d: dictionary(read(s, d, "documents"), "text"))
+
+
+@query("boolean_vector_sizes", f"SELECT item_id, len(list_distinct({TERMS.format('text')}))::BIGINT AS n FROM benchmark")
+def _(s, d):
+    b = read(s, d, "benchmark")
+    return boolean_vectors(b, "item_id", "text", dictionary(b, "text")).select("item_id", F.size("terms").cast("bigint").alias("n"))
+
+
+def _cen(s, d) -> DataFrame:
+    return X.centroid(read(s, d, "documents"), "lang", "text")
+
+
+query("term_centroid_lang", f"{_DIC} SELECT lang, term, round(f, 6) AS f FROM cen WHERE n >= 5")(lambda s, d: _cen(s, d).where("n >= 5").select("lang", "term", F.round("f", 6).alias("f")))
+query("head_tail_head", f"{_DIC} SELECT lang, term, round(f, 6) AS f FROM cen WHERE r <= 50")(lambda s, d: X.head(_cen(s, d), "lang", 50).select("lang", "term", F.round("f", 6).alias("f")))
+query("head_tail_tail_avg", f"{_DIC} SELECT lang, count(*)::BIGINT AS tail_n, round(sum(n) / any_value(k) / count(*), 9) AS tail_avg FROM cen JOIN sz USING (lang) WHERE r > 50 GROUP BY 1")(lambda s, d: X.tail(_cen(s, d), "lang", 50))
+query("head_tail_runs", f"{_DIC} SELECT lang, min(tid)::BIGINT AS start, count(*)::BIGINT AS len FROM (SELECT lang, tid, tid - row_number() OVER (PARTITION BY lang ORDER BY tid) AS g FROM cen) GROUP BY lang, g")(lambda s, d: X.runs(_cen(s, d), dictionary(read(s, d, "documents"), "text"), "lang"))
+query(
+    "term_lookup_three_cases",
+    f"{_DIC}, w AS (SELECT unnest(['the', 'of', 'benchmark', 'zzzz']) AS term), t AS (SELECT sum(n) / any_value(k) / count(*) AS a FROM cen JOIN sz USING (lang) WHERE lang = 'en' AND r > 50) SELECT w.term, CASE WHEN c.term IS NULL THEN 'none' WHEN c.r <= 50 THEN 'head' ELSE 'tail' END AS place, round(CASE WHEN c.term IS NULL THEN 0 WHEN c.r <= 50 THEN c.f ELSE a END, 9)::DOUBLE AS est FROM w LEFT JOIN (SELECT * FROM cen WHERE lang = 'en') c ON c.term = w.term, t",
+)(lambda s, d: X.lookup(_cen(s, d).where("lang = 'en'"), "lang", 50, ["the", "of", "benchmark", "zzzz"]))
+
+
+@query("keyword_conjunction_estimate", f"WITH t AS (SELECT {TERMS.format('text')} AS ts FROM documents), n AS (SELECT count(*) AS k, count(*) FILTER (list_contains(ts, 'the')) AS a, count(*) FILTER (list_contains(ts, 'of')) AS b, count(*) FILTER (list_contains(ts, 'the') AND list_contains(ts, 'of')) AS ab FROM t) SELECT 'the' AS t1, 'of' AS t2, round(a * b / k, 6)::DOUBLE AS est, ab::BIGINT AS truth FROM n")
+def _(s, d):
+    has = lambda *ts: F.count(F.when(Pred("has_terms", list(ts)).column(F.col("text")), 1))
+    n = read(s, d, "documents").agg(F.count(F.lit(1)).alias("k"), has("the").alias("a"), has("of").alias("b"), has("the", "of").alias("truth"))
+    return n.select(F.lit("the").alias("t1"), F.lit("of").alias("t2"), F.round(F.col("a") * F.col("b") / F.col("k"), 6).alias("est"), "truth")
+
+
+query("term_range_histogram", f"{_DIC}, c AS (SELECT tid, f FROM cen WHERE lang = 'en'), m AS (SELECT max(tid) AS top, (max(tid) + 15) // 16 AS w FROM c) SELECT ((tid - 1) // w)::BIGINT AS b, (((tid - 1) // w) * w + 1)::BIGINT AS lo, least((((tid - 1) // w) + 1) * w, any_value(top))::BIGINT AS hi, round(sum(f) / (least((((tid - 1) // w) + 1) * w, any_value(top)) - ((tid - 1) // w) * w), 6) AS avg FROM c, m GROUP BY (tid - 1) // w, w")(
+    lambda s, d: baselines.term_histogram(_cen(s, d).where("lang = 'en'").join(dictionary(read(s, d, "documents"), "text").select("term", "tid"), "term"), 16).withColumn("avg", F.round("avg", 6))
+)
+query("fuse_centroids_langs", f"{_DIC}, t AS (SELECT sum(k) AS k FROM sz WHERE lang IN ('en', 'fr')) SELECT term, round(sum(n) / any_value(t.k), 6) AS f FROM cen, t WHERE lang IN ('en', 'fr') GROUP BY term")(lambda s, d: X.fused(_cen(s, d), "lang", "en", "fr"))
+query("demote_terms_loss", f"{_DIC}, t AS (SELECT lang, count(*) AS k, sum(f) AS mass FROM cen WHERE r > 50 GROUP BY 1), dm AS (SELECT lang, f FROM cen WHERE r = 50), m AS (SELECT t.lang, k, mass / k AS mu, dm.f, (mass + dm.f) / (k + 1) AS mu2 FROM t JOIN dm USING (lang)) SELECT m.lang, round(mu2, 9) AS mu_new, round(sz.k * (m.k * (mu - mu2) * (mu - mu2) + (f - mu2) * (f - mu2)), 6) AS loss FROM m JOIN sz USING (lang)")(lambda s, d: X.demotion_loss(_cen(s, d), "lang", 50))
+query("top_terms_per_source", f"WITH p AS (SELECT DISTINCT doc_id, source, term FROM (SELECT doc_id, source, unnest({TERMS.format('text')}) AS term FROM documents)) SELECT source, term, df FROM (SELECT source, term, count(*)::BIGINT AS df, row_number() OVER (PARTITION BY source ORDER BY count(*) DESC, term) AS r FROM p GROUP BY 1, 2) WHERE r <= 3")(
+    lambda s, d: postings(read(s, d, "documents"), ["source"], "text").groupBy("source", "term").agg(F.count(F.lit(1)).alias("df")).withColumn("r", F.row_number().over(W.partitionBy("source").orderBy(F.desc("df"), "term"))).where("r <= 3").drop("r")
+)
+
+# ---------------------------------------------------------------- strings
+
+_SUB = "SELECT s, count(*)::BIGINT AS n FROM (SELECT DISTINCT p_partkey, substring(p_name, i, l) AS s FROM part, range(1, 9) AS x(l), range(1, 200) AS y(i) WHERE i + l - 1 <= length(p_name){}) GROUP BY s"
+
+
+def _part_names(s, d, where="true") -> DataFrame:
+    return read(s, d, "part").where(where).select(F.lit("part/name").alias("cid"), F.col("p_name").alias("value"))
+
+
+query("substrings_part_name", _SUB.format(""))(lambda s, d: baselines.substrings(_part_names(s, d)).select("s", "n"))
+query("substrings_threshold_part_name", f"SELECT * FROM ({_SUB.format('')}) WHERE n >= 50")(lambda s, d: baselines.substrings(_part_names(s, d), min_count=50).select("s", "n"))
+query("substring_symbols", f"SELECT * FROM ({_SUB.format('')}) WHERE length(s) = 1")(lambda s, d: baselines.substrings(_part_names(s, d), 1).select("s", "n"))
+query("string_as_structure", f"SELECT 'db/part/name' AS lpath, s, n FROM ({_SUB.format('')}) WHERE length(s) <= 4")(lambda s, d: baselines.string_as_structure(Forest("catalog", s, d), "part", "name"))
+query("linear_path_substring", "SELECT 'db/part/name' AS lpath, count(*)::BIGINT AS est FROM part WHERE contains(p_name, 'ring')")(lambda s, d: baselines.linear_path_substring(Forest("catalog", s, d), "part", "name", "ring"))
+query("contains_selectivity_exact", "SELECT q AS qs, round(count(*) FILTER (contains(p_name, q)) / count(*), 9)::DOUBLE AS est, (count(*) FILTER (contains(p_name, q)))::BIGINT AS truth FROM part, (SELECT unnest(['ring', 'a', 'o', 'ee']) AS q) GROUP BY q")(
+    lambda s, d: X.contains_exact(_part_names(s, d), ["ring", "a", "o", "ee"])
+)
+query(
+    "markov_substring_estimate",
+    f"WITH t AS ({_SUB.format('')}), c AS (SELECT * FROM t WHERE length(s) <= 2), q AS (SELECT unnest(['rin', 'ing']) AS qs) SELECT qs, round(coalesce(a.n * b.n / m.n, 0), 6)::DOUBLE AS est FROM q LEFT JOIN c a ON a.s = substring(qs, 1, 2) LEFT JOIN c b ON b.s = substring(qs, 2, 2) LEFT JOIN c m ON m.s = substring(qs, 2, 1)",
+)(lambda s, d: s.createDataFrame([(q, round(SubstringTree({r.s: float(r.n) for r in baselines.substrings(_part_names(s, d), 2).collect()}, float(read(s, d, "part").count())).count(q), 6)) for q in ("rin", "ing")], "qs string, est double"))
+query("fuse_substrings_kinds", _SUB.format(" AND p_type IN (SELECT DISTINCT p_type FROM part ORDER BY 1 LIMIT 2)"))(lambda s, d: X.fuse_counts(s, d))
+_AB = "WITH k AS (SELECT p_type, row_number() OVER (ORDER BY p_type) AS r FROM (SELECT DISTINCT p_type FROM part)), b AS (SELECT DISTINCT r, substring(p_name, i, l) AS s FROM part JOIN k USING (p_type), range(1, 9) AS x(l), range(1, 200) AS y(i) WHERE i + l - 1 <= length(p_name) AND r <= 2)"
+query("synopsis_diff_except", f"{_AB} SELECT s FROM b WHERE r = 1 EXCEPT SELECT s FROM b WHERE r = 2")(lambda s, d: X.kind_substrings(s, d, 0).exceptAll(X.kind_substrings(s, d, 1)))
+query("synopsis_common_intersect", f"{_AB} SELECT s FROM b WHERE r = 1 INTERSECT SELECT s FROM b WHERE r = 2")(lambda s, d: X.kind_substrings(s, d, 0).intersect(X.kind_substrings(s, d, 1)))
+
+# ---------------------------------------------------------------- numbers
+
+query("hist_exact_size", "SELECT p_size::BIGINT AS v, count(*)::BIGINT AS n FROM part GROUP BY 1")(lambda s, d: H.exact(Forest("catalog", s, d).wide("part", ("size",)), "size"))
+query("hist_equiwidth_total", "WITH v AS (SELECT round(o_totalprice * 100)::BIGINT AS x FROM orders), m AS (SELECT min(x) AS lo, (max(x) - min(x)) // 32 + 1 AS w FROM v) SELECT ((x - lo) // w)::BIGINT AS b, (lo + ((x - lo) // w) * w)::BIGINT AS lo, (lo + ((x - lo) // w + 1) * w - 1)::BIGINT AS hi, count(*)::BIGINT AS n FROM v, m GROUP BY m.lo, w, (x - lo) // w")(lambda s, d: H.equi_width(Forest("trade", s, d).wide("order", ("total",)), "total", 32))
+query("hist_equidepth_qty", "WITH v AS (SELECT round(l_quantity)::BIGINT AS x, count(*) AS n FROM lineitem GROUP BY 1), c AS (SELECT x, n, sum(n) OVER (ORDER BY x) - n AS before, sum(n) OVER () AS t FROM v) SELECT (before * 10 // t)::BIGINT AS b, min(x) AS lo, max(x) AS hi, sum(n)::BIGINT AS n FROM c GROUP BY before * 10 // t")(lambda s, d: H.equi_depth(Forest("trade", s, d).wide("line", ("qty",)), "qty", 10))
+query("hist_maxdiff_price", "WITH v AS (SELECT round(p_retailprice * 100)::BIGINT AS x, count(*) AS n FROM part GROUP BY 1), g AS (SELECT x, n, abs(n - lag(n) OVER (ORDER BY x)) AS gap FROM v), c AS (SELECT x FROM g WHERE gap IS NOT NULL ORDER BY gap DESC, x LIMIT 15), k AS (SELECT g.x, g.n, count(c.x) OVER (ORDER BY g.x) AS b FROM g LEFT JOIN c ON c.x = g.x) SELECT b::BIGINT AS b, min(x) AS lo, max(x) AS hi, sum(n)::BIGINT AS n FROM k GROUP BY b")(lambda s, d: H.max_difference(Forest("catalog", s, d).wide("part", ("price",)), "price", 16))
+query("hist_range_selectivity", "WITH v AS (SELECT round(o_totalprice * 100)::BIGINT AS x FROM orders), m AS (SELECT min(x) AS lo, (max(x) - min(x)) // 32 + 1 AS w FROM v), h AS (SELECT (m.lo + ((x - m.lo) // w) * w) AS a, (m.lo + ((x - m.lo) // w + 1) * w - 1) AS z, count(*) AS n FROM v, m GROUP BY 1, 2), q AS (SELECT unnest([1000000, 5000000, 20000000]) AS l, unnest([2000000, 30000000, 25000000]) AS u) SELECT l::BIGINT AS l, u::BIGINT AS h, round(sum(greatest(0, least(z, u) - greatest(a, l) + 1) * n / (z - a + 1)) / sum(n), 6)::DOUBLE AS est, any_value((SELECT count(*) FROM v WHERE x BETWEEN l AND u))::BIGINT AS truth FROM h, q GROUP BY l, u")(
+    lambda s, d: H.range_selectivity(Forest("trade", s, d).wide("order", ("total",)), "total", 32, [(1000000, 2000000), (5000000, 30000000), (20000000, 25000000)])
+)
+query("sample_digest_balance", "SELECT x AS value, h AS hash FROM (SELECT round(c_acctbal * 100 + 100000)::BIGINT AS x, md5(c_custkey::VARCHAR || '|7') AS h FROM customer) ORDER BY h LIMIT 64")(lambda s, d: H.sample(Forest("trade", s, d).wide("customer", ("balance",)), "balance", 64, 7))
+query("haar_digest_size")(lambda s, d: H.haar(Forest("catalog", s, d).wide("part", ("size",)), "size", 16))
+query(
+    "fuse_hist_flags",
+    "WITH v AS (SELECT l_returnflag AS f, round(l_extendedprice * 100)::BIGINT AS x FROM lineitem WHERE l_returnflag IN ('A', 'N')), m AS (SELECT f, min(x) AS lo, (max(x) - min(x)) // 8 + 1 AS w FROM v GROUP BY 1), h AS (SELECT f, m.lo + ((x - m.lo) // w) * w AS a, m.lo + ((x - m.lo) // w + 1) * w - 1 AS z, count(*) AS n FROM v JOIN m USING (f) GROUP BY 1, 2, 3), c AS (SELECT a AS x FROM h UNION SELECT z + 1 FROM h), s AS (SELECT x AS lo, lead(x) OVER (ORDER BY x) - 1 AS hi FROM c) SELECT s.lo::BIGINT AS lo, s.hi::BIGINT AS hi, round(sum(n * (s.hi - s.lo + 1) / (z - a + 1)), 6)::DOUBLE AS mass FROM s JOIN h ON a <= s.lo AND s.hi <= z GROUP BY 1, 2",
+)(lambda s, d: H.fuse(*[H.equi_width(Forest("trade", s, d).wide("line", ("price", "flag")).where(F.col("flag") == f), "price", 8) for f in ("A", "N")]))
+query("range_join_buckets", "SELECT b::BIGINT AS b, count(*)::BIGINT AS n FROM (SELECT unnest(range(0, 10)) AS b) JOIN orders ON o_totalprice >= b * 50000 AND o_totalprice < (b + 1) * 50000 GROUP BY 1")(lambda s, d: H.range_join(read(s, d, "orders"), "o_totalprice", 50000, 10))
+query("coarsen_hist_best_pair")(lambda s, d: H.best_pair(Forest("catalog", s, d).wide("part", ("size",)), "size"))
+query("digest_curve_hist")(lambda s, d: H.curve(Forest("catalog", s, d).wide("part", ("size",)), "size"))
+
+# ---------------------------------------------------------------- reference, merges, losses
+
+_ORD = "WITH o AS (SELECT o_orderkey, any_value(o_custkey) AS o_custkey, count(l_orderkey)::BIGINT AS n_lines FROM orders LEFT JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1), c AS (SELECT n_lines, count(*)::BIGINT AS cnt FROM o GROUP BY 1)"
+
+
+def _order_classes(s, d) -> DataFrame:
+    """(o_custkey, n_lines) of orders, found through their count-stable class."""
+    f = Forest("trade", s, d)
+    lines = f.wide("line", ()).groupBy("pid").agg(F.count(F.lit(1)).alias("k"))
+    o = reference.count_stable(f)["order"]
+    return o.join(lines, o["eid"] == lines["pid"], "left").select(o["eid"], o["pid"].alias("o_custkey"), "cls", F.coalesce("k", F.lit(0)).alias("n_lines"))
+
+
+query("count_stable_orders", f"{_ORD} SELECT n_lines, cnt FROM c")(lambda s, d: _order_classes(s, d).groupBy("cls").agg(F.min("n_lines").alias("n_lines"), F.count(F.lit(1)).alias("cnt")).select("n_lines", "cnt"))
+query("count_stable_customers", f"{_ORD}, g AS (SELECT o_custkey, string_agg(n_lines || ':' || k, ',' ORDER BY n_lines) AS sig FROM (SELECT o_custkey, n_lines, count(*) AS k FROM o GROUP BY 1, 2) GROUP BY 1) SELECT cnt, count(*)::BIGINT AS classes FROM (SELECT coalesce(sig, '') AS sig, count(*)::BIGINT AS cnt FROM customer LEFT JOIN g ON o_custkey = c_custkey GROUP BY 1) GROUP BY 1")(
+    lambda s, d: reference.count_stable(Forest("trade", s, d))["customer"].groupBy("cls").agg(F.count(F.lit(1)).alias("cnt")).groupBy("cnt").agg(F.count(F.lit(1)).alias("classes"))
+)
+for _n, _forest, _tag, _sql in (
+    ("count_stable_parts", "catalog", "part", "SELECT count(l_partkey) AS sig FROM part LEFT JOIN lineitem ON l_partkey = p_partkey GROUP BY p_partkey"),
+    ("count_stable_convs", "chat", "conv", "SELECT concat_ws(',', count(*) FILTER (role = 'system'), count(*) FILTER (role = 'user'), count(*) FILTER (role = 'assistant')) AS sig FROM conversations GROUP BY conv_id"),
+):
+    query(_n, f"SELECT count(*)::BIGINT AS cnt FROM ({_sql}) GROUP BY sig")(lambda s, d, f=_forest, t=_tag: reference.count_stable(Forest(f, s, d))[t].groupBy("cls").agg(F.count(F.lit(1)).alias("cnt")).select("cnt"))
+query("count_stable_users_quantised", "SELECT count(*)::BIGINT AS cnt FROM (SELECT string_agg(event_type || floor(log2(k)), ',' ORDER BY event_type) AS sig FROM (SELECT user_id, event_type, count(*) AS k FROM events GROUP BY 1, 2) GROUP BY user_id) GROUP BY sig")(
+    lambda s, d: reference.count_stable(Forest("clicks", s, d), quantise="log2")["user"].groupBy("cls").agg(F.count(F.lit(1)).alias("cnt")).select("cnt")
+)
+query("single_path_orders", f"{_ORD}, g AS (SELECT o_custkey, string_agg(n_lines || ':' || k, ',' ORDER BY n_lines) AS sig FROM (SELECT o_custkey, n_lines, count(*) AS k FROM o GROUP BY 1, 2) GROUP BY 1), nat AS (SELECT c_nationkey, string_agg(coalesce(sig, '') || '#' || k, ';' ORDER BY sig) AS ns, any_value(r_regionkey) AS r FROM (SELECT c_nationkey, sig, count(*) AS k FROM customer LEFT JOIN g ON o_custkey = c_custkey GROUP BY 1, 2) JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey GROUP BY 1) SELECT count(*)::BIGINT AS clusters FROM (SELECT DISTINCT sig, n_lines, c_nationkey FROM o JOIN customer ON c_custkey = o.o_custkey JOIN g ON g.o_custkey = o.o_custkey)")(
+    lambda s, d: reference.single_path(Forest("trade", s, d), reference.count_stable(Forest("trade", s, d)))["order"].agg(F.count_distinct("path_cls").alias("clusters"))
+)
+
+
+@query("reference_profile", "WITH k AS (SELECT p_partkey, count(l_partkey) AS n FROM part LEFT JOIN lineitem ON l_partkey = p_partkey GROUP BY 1) SELECT (1 + count(DISTINCT n) * 6 + count(DISTINCT n) FILTER (n > 0) * 4)::BIGINT AS clusters, (count(DISTINCT n) * 5 + count(DISTINCT n) FILTER (n > 0) * 3)::BIGINT AS valued, (1 + count(*) * 6 + sum(n) * 4)::BIGINT AS elements FROM k")
+def _(s, d):
+    f = Forest("catalog", s, d)
+    c, _, m = reference.reference(f)
+    inner = c.groupBy("label").agg(F.count(F.lit(1)).alias("k"), F.sum("cnt").alias("n"))
+    leaves = s.createDataFrame([(t.name, len(t.leaves)) for t in f.spec.tags] + [("db", 0)], "label string, leaves int")
+    x = inner.join(F.broadcast(leaves), "label")  # a row per tag of the spec
+    return x.agg(F.sum(F.col("k") * (1 + F.col("leaves"))).alias("clusters"), F.sum(F.col("k") * F.col("leaves")).alias("valued"), F.sum(F.col("n") * (1 + F.col("leaves"))).alias("elements"))
+
+
+@query("synopsis_levels", f"WITH RECURSIVE e AS (SELECT DISTINCT src, dst FROM ({_count_sql('trade')}) WHERE src <> ''), n AS (SELECT DISTINCT dst AS label FROM ({_count_sql('trade')})), l AS (SELECT label, 0 AS level FROM n WHERE label NOT IN (SELECT src FROM e) UNION SELECT e.src, l.level + 1 FROM e JOIN l ON e.dst = l.label) SELECT label, min(level)::INTEGER AS level FROM l GROUP BY 1")
+def _(s, d):
+    _ckpt(s)
+    c, e = synopsis.tag_synopsis(Forest("trade", s, d))
+    return synopsis.levels(e.select("src", "dst"), c.select(F.col("label").alias("cid")).distinct()).select(F.col("cid").alias("label"), "level")
+
+
+def _ckpt(s) -> None:
+    import tempfile
+
+    if s.sparkContext.getCheckpointDir() is None:
+        s.sparkContext.setCheckpointDir(s.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="twigstats-"))
+
+
+query("synopsis_size_bytes", f"WITH c AS ({_count_sql('trade')}) SELECT 'nodes' AS part, (8 * count(DISTINCT dst || vtype))::BIGINT AS bytes FROM c UNION ALL SELECT 'edges', (8 * count(DISTINCT src || '>' || dst))::BIGINT FROM c WHERE src <> ''")(lambda s, d: synopsis.structure_bytes(*synopsis.tag_synopsis(Forest("trade", s, d))))
+
+
+def _segments(s, d) -> tuple[DataFrame, DataFrame]:
+    """Synopsis of customers by segment and orders by priority."""
+    c = read(s, d, "customer").select(F.concat(F.lit("c:"), F.col("c_custkey")).alias("eid"), F.lit("db").alias("pid"), F.lit("customer").alias("label"), F.col("c_mktsegment").alias("cid"))
+    o = read(s, d, "orders").select(F.concat(F.lit("o:"), F.col("o_orderkey")).alias("eid"), F.concat(F.lit("c:"), F.col("o_custkey")).alias("pid"), F.lit("order").alias("label"), F.col("o_orderpriority").alias("cid"))
+    root = s.createDataFrame([("db", None, "db", "db")], "eid string, pid string, label string, cid string")
+    return synopsis.from_partition(root.unionByName(c).unionByName(o).withColumn("vtype", F.lit("NIL")))
+
+
+_M = "WITH m AS (SELECT CASE WHEN c_mktsegment = 'BUILDING' THEN 'AUTOMOBILE' ELSE c_mktsegment END AS seg, c_custkey FROM customer)"
+query("merge_counts", f"{_M} SELECT seg AS cid, count(*)::BIGINT AS cnt FROM m GROUP BY 1")(lambda s, d: synopsis.merge(*_segments(s, d), "AUTOMOBILE", "BUILDING")[0].where("label = 'customer'").select("cid", "cnt"))
+query("merge_out_edges", f"{_M}, k AS (SELECT seg, count(*) AS c FROM m GROUP BY 1) SELECT seg AS src, o_orderpriority AS dst, count(*)::BIGINT AS total, round(count(*) / any_value(c), 6)::DOUBLE AS avg FROM m JOIN orders ON o_custkey = c_custkey JOIN k USING (seg) GROUP BY 1, 2")(lambda s, d: synopsis.merge(*_segments(s, d), "AUTOMOBILE", "BUILDING")[1].where("src <> 'db'").withColumn("avg", F.round("avg", 6)))
+query("merge_in_edges", f"{_M} SELECT 'db' AS src, seg AS dst, count(*)::BIGINT AS total, count(*)::DOUBLE AS avg FROM m GROUP BY 2")(lambda s, d: synopsis.merge(*_segments(s, d), "AUTOMOBILE", "BUILDING")[1].where("src = 'db'"))
+
+_PAIRS = f"{_ORD}, p AS (SELECT a.n_lines AS a, b.n_lines AS b, a.cnt * b.cnt / (a.cnt + b.cnt)::DOUBLE * (a.n_lines - b.n_lines) * (a.n_lines - b.n_lines) AS loss FROM c a JOIN c b ON a.n_lines < b.n_lines)"
+
+
+def _order_graph(s, d) -> SynopsisGraph:
+    """Orders by number of lines over one cluster of lines without values."""
+    g = SynopsisGraph()
+    rows = _order_classes(s, d).groupBy("n_lines").agg(F.count(F.lit(1)).alias("cnt")).collect()  # one row per number of lines
+    g.add("db", "db", "NIL", 1)
+    g.add("line", "line", "NIL", sum(r.n_lines * r.cnt for r in rows))
+    for r in rows:
+        g.add(r.n_lines, "order", "NIL", r.cnt)
+        g.link("db", r.n_lines, r.cnt)
+        if r.n_lines:
+            g.link(r.n_lines, "line", r.n_lines * r.cnt)
+    g.depth = 2
+    return g
+
+
+def _order_losses(s, d) -> DataFrame:
+    c = _order_classes(s, d).groupBy("n_lines").agg(F.count(F.lit(1)).alias("cnt"))
+    a, b = c.select(F.col("n_lines").alias("a"), F.col("cnt").alias("na")), c.select(F.col("n_lines").alias("b"), F.col("cnt").alias("nb"))
+    # classes of one tag, pairwise: a candidate block
+    p = a.join(b, F.col("a") < F.col("b"))
+    return p.select("a", "b", (F.col("na") * F.col("nb") / (F.col("na") + F.col("nb")) * F.pow(F.col("a") - F.col("b"), 2)).alias("loss"))
+
+
+query("merge_loss_structural", f"{_PAIRS} SELECT a, b, round(loss, 4) AS loss FROM p")(lambda s, d: _order_losses(s, d).withColumn("loss", F.round("loss", 4)))
+query("candidate_pool_top", f"{_PAIRS} SELECT a, b, round(loss, 4) AS loss FROM p WHERE a > 0 ORDER BY loss, a, b LIMIT 5")(lambda s, d: _order_losses(s, d).where("a > 0").orderBy("loss", "a", "b").limit(5).withColumn("loss", F.round("loss", 4)))
+
+
+@query("first_merge", f"{_PAIRS} SELECT a, b FROM p WHERE a > 0 ORDER BY loss, a, b LIMIT 1")
+def _(s, d):
+    g = _order_graph(s, d)
+    pairs = [(u, v) for u in g.label for v in g.label if g.label[u] == g.label[v] == "order" and 0 < u < v]
+    return s.createDataFrame([min(pairs, key=lambda p: (merge_loss(g, *p), p))], "a bigint, b bigint")
+
+
+_QTY = "WITH k AS (SELECT l_returnflag AS f, round(l_quantity)::BIGINT AS x FROM lineitem), n AS (SELECT f, count(*) AS n FROM k GROUP BY 1), h AS (SELECT unnest(range(1, 51)) AS h), s AS (SELECT f, h, count(*) FILTER (x <= h) / any_value(n.n) AS s FROM k JOIN n USING (f), h GROUP BY 1, 2)"
+
+
+@query("merge_loss_numeric", f"{_QTY}, w AS (SELECT a.f AS a, b.f AS b, a.h, a.s AS sa, b.s AS sb, na.n AS na, nb.n AS nb, (na.n * a.s + nb.n * b.s) / (na.n + nb.n) AS sw FROM s a JOIN s b ON a.h = b.h AND a.f < b.f JOIN n na ON na.f = a.f JOIN n nb ON nb.f = b.f) SELECT a, b, round(sum(na * (sa - sw) * (sa - sw) + nb * (sb - sw) * (sb - sw)), 6) AS loss FROM w GROUP BY 1, 2")
+def _(s, d):
+    rows = Forest("trade", s, d).wide("line", ("qty", "flag")).groupBy("flag", "qty").agg(F.count(F.lit(1)).alias("n")).collect()  # small domain
+    g = SynopsisGraph()
+    for flag in {r.flag for r in rows}:
+        own = sorted((r.qty, r.n) for r in rows if r.flag == flag)
+        g.add(flag, "qty", "NUM", sum(n for _, n in own), Histogram(tuple((v, v, float(n)) for v, n in own)))
+    fs = sorted(g.label)
+    return s.createDataFrame([(a, b, round(merge_loss(g, a, b), 6)) for i, a in enumerate(fs) for b in fs[i + 1 :]], "a string, b string, loss double")
+
+
+# ---------------------------------------------------------------- estimates, errors
+
+def _tag_graph(s, d, forest: str, **options) -> SynopsisGraph:
+    return reference_graph(Forest(forest, s, d), kinds="tag", **options)
+
+
+query("estimate_tag_T2", "WITH a AS (SELECT (SELECT count(*) FROM lineitem) / (SELECT count(*) FROM orders) AS x) SELECT round((SELECT count(*) FROM orders) * x * x, 6)::DOUBLE AS est FROM a")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "trade", value_types=()), TWIGS["T2"][1]), 6),)], "est double"))
+query("estimate_tag_T7", "SELECT round(sum(u) * sum(a) / count(*), 6)::DOUBLE AS est FROM (SELECT count(*) FILTER (role = 'user') AS u, count(*) FILTER (role = 'assistant') AS a FROM conversations GROUP BY conv_id)")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "chat", value_types=()), TWIGS["T7"][1]), 6),)], "est double"))
+query("estimate_tag_T9", "SELECT round((SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER (contains(p_name, 'ring')) / count(*) FROM part) * (SELECT count(*) FILTER (p_size BETWEEN 1 AND 10) / count(*) FROM part), 4)::DOUBLE AS est")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "catalog", q=4, most_substrings=2000), "//part[name contains 'ring'][size in 1..10]/sale"), 4),)], "est double"))
+query("estimate_reference_struct", "SELECT sum(k * k)::DOUBLE AS est FROM (SELECT count(*) AS k FROM lineitem GROUP BY l_partkey)")(lambda s, d: s.createDataFrame([(round(estimate(reference_graph(Forest("catalog", s, d), value_types=()), "//part{/sale, /sale}"), 3),)], "est double"))
+
+
+@query("independence_worked_example", "SELECT 500::DOUBLE AS est")
+def _(s, d):
+    g = SynopsisGraph()
+    for c, n in (("db", 1), ("a", 10), ("b", 100), ("c", 500), ("d", 100), ("e", 100)):
+        g.add(c, c, "NUM" if c == "c" else "NIL", n, Histogram(((0, 9, float(n)),)) if c == "c" else None)
+    for u, v, t in (("db", "a", 10), ("a", "b", 100), ("b", "c", 500), ("a", "d", 100), ("d", "e", 100)):
+        g.link(u, v, t)
+    g.depth = 3
+    return s.createDataFrame([(round(estimate(g, "/a{/b/c[in 0..0], /d/e}"), 6),)], "est double")
+
+
+@query("branch_probability_modes")
+def _(s, d):
+    f = Forest("trade", s, d)
+    g, truth = _tag_graph(s, d, "trade"), exact_count(f, TWIGS["T4"][1]).first()[0]
+    return s.createDataFrame([(m, float(estimate(g, TWIGS["T4"][1], m)), truth) for m in ("complement", "capped")], "mode string, est double, truth bigint")
+
+
+@query("optimizer_fragments")
+def _(s, d):
+    f = Forest("trade", s, d)
+    g = _tag_graph(s, d, "trade")
+    fs = fragments(parse(TWIGS["T5"][1]))
+    return s.createDataFrame([(x.to_json(), float(estimate(g, x)), exact_count(f, x).first()[0]) for x in fs], "fragment string, est double, truth bigint")
+
+
+#: A fixed workload of structural twigs with tag-synopsis estimates, whose errors SQL can follow.
+_W = ("WITH w AS (SELECT 1 AS qid, 'Struct' AS qclass, (SELECT count(*) FROM lineitem)::BIGINT AS truth, (SELECT count(*) FROM lineitem)::DOUBLE AS est "
+      "UNION ALL SELECT 2, 'Struct', (SELECT sum(k * k) FROM (SELECT count(*) AS k FROM lineitem GROUP BY l_partkey))::BIGINT, ((SELECT count(*) FROM lineitem)::DOUBLE * (SELECT count(*) FROM lineitem) / (SELECT count(*) FROM part)) "
+      "UNION ALL SELECT 3, 'Numeric', (SELECT count(*) FROM part WHERE p_size BETWEEN 1 AND 10)::BIGINT, (SELECT count(*) FROM part WHERE p_size BETWEEN 1 AND 10)::DOUBLE "
+      "UNION ALL SELECT 4, 'Numeric', (SELECT count(*) FROM part JOIN lineitem ON l_partkey = p_partkey WHERE p_size BETWEEN 3 AND 4)::BIGINT, (SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER (p_size BETWEEN 3 AND 4) / count(*) FROM part)), "
+      "sb AS (SELECT min(truth) AS s FROM (SELECT truth, row_number() OVER (ORDER BY truth) AS r, count(*) OVER () AS n FROM w) WHERE r >= ceil(0.1 * n)), e AS (SELECT *, abs(truth - est) / greatest(truth, s, 1) AS err FROM w, sb)")
+
+
+def _workload(s, d) -> DataFrame:
+    f, g = Forest("catalog", s, d), _tag_graph(s, d, "catalog", value_types=("NUM",))
+    twigs = [("Struct", "//part/sale"), ("Struct", "//part{/sale, /sale}"), ("Numeric", "//part[size in 1..10]"), ("Numeric", "//part[size in 3..4]/sale")]
+    rows = [(i, c, exact_count(f, t).first()[0], float(estimate(g, t))) for i, (c, t) in enumerate(twigs, 1)]
+    return s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double")
+
+
+query("sanity_bound", f"{_W} SELECT s FROM sb")(lambda s, d: measure.sanity_bound(_workload(s, d)))
+query("relative_error_by_class", f"{_W} SELECT coalesce(qclass, 'Overall') AS qclass, count(*)::BIGINT AS n, round(avg(err), 6) AS err FROM e GROUP BY ROLLUP (qclass)")(lambda s, d: measure.error_report(_workload(s, d)).withColumn("err", F.round("err", 6)))
+query("workload_profile", f"{_W} SELECT CASE WHEN qclass = 'Struct' THEN 'structural' ELSE 'predicates' END AS kind, count(*)::BIGINT AS n, avg(truth)::DOUBLE AS mean_truth FROM w GROUP BY 1")(lambda s, d: measure.workload_profile(_workload(s, d)))
+query("low_count_error", f"{_W} SELECT qclass, count(*)::BIGINT AS n, avg(abs(truth - est)) AS err FROM e WHERE truth < s GROUP BY 1")(lambda s, d: measure.low_count_error(_workload(s, d)))
+
+
+def _curve(s, d, forest: str, n: int, shares, loss="local", **options) -> DataFrame:
+    """(share, structure_bytes, value_bytes, qclass, n, err) of builds at shares of the reference's structure bytes."""
+    f = Forest(forest, s, d)
+    ref = reference_graph(f, **options)
+    twigs = workloads.positive(ref, n)
+    truth = [exact_count(f, t).first()[0] for _, t in twigs]
+    out = None
+    for share in shares:
+        g, report = building.build(ref, int(ref.structure_bytes() * share), ref.value_bytes() // 2, pool_max=2000, pool_min=1000, step=16, loss=loss)
+        rows = [(i, c, truth[i], float(estimate(g, t))) for i, (c, t) in enumerate(twigs)]
+        one = measure.error_report(s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double"))
+        one = one.select(F.lit(float(share)).alias("share"), F.lit(report["structure_bytes"]).cast("bigint").alias("structure_bytes"), F.lit(report["value_bytes"]).cast("bigint").alias("value_bytes"), "qclass", "n", F.round("err", 6).alias("err"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+query("error_curve_catalog")(lambda s, d: _curve(s, d, "catalog", 16, (0.0, 0.5, 1.0)))
+query("error_curve_catalog_global")(lambda s, d: _curve(s, d, "catalog", 16, (0.0, 0.5), loss="global"))
+query("error_curve_chat")(lambda s, d: _curve(s, d, "chat", 16, (0.0, 0.5, 1.0), head=50))
+
+
+@query("negative_estimates")
+def _(s, d):
+    ref = reference_graph(Forest("catalog", s, d))
+    rows = [(i, c, 0, float(estimate(ref, t))) for i, (c, t) in enumerate(workloads.negative(ref, 20))]
+    return measure.negative_report(s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double"))
+
+
+@query("build_auto_catalog")
+def _(s, d):
+    f = Forest("catalog", s, d)
+    ref = reference_graph(f)
+    twigs = [(t, exact_count(f, t).first()[0]) for _, t in workloads.positive(ref, 8)]
+    error = lambda g: sum(abs(estimate(g, t) - n) / max(n, 1) for t, n in twigs) / len(twigs)
+    g, share = building.build_auto(ref, (ref.structure_bytes() + ref.value_bytes()) // 2, error, rounds=2, pool_max=500, pool_min=250, step=8)
+    return s.createDataFrame([(share, g.structure_bytes(), g.value_bytes(), float(error(g)))], "share double, structure_bytes bigint, value_bytes bigint, err double")
+
+
+# ---------------------------------------------------------------- aggregates, as-of, streams
+
+for _name, _spark, _clause in (("cube_elements", "cube", "CUBE"), ("rollup_elements", "rollup", "ROLLUP")):
+
+    @query(_name, f"SELECT o_orderstatus AS status, o_orderpriority AS priority, count(*)::BIGINT AS n, grouping_id(o_orderstatus, o_orderpriority)::BIGINT AS gid FROM orders GROUP BY {_clause} (o_orderstatus, o_orderpriority)")
+    def _(s, d, how=_spark):
+        o = Forest("trade", s, d).wide("order", ("status", "priority"))
+        return getattr(o, how)("status", "priority").agg(F.count(F.lit(1)).alias("n"), F.grouping_id().cast("bigint").alias("gid"))
+
+
+query("session_tree_clicks", "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events), k AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, floor(epoch(min(ts)))::BIGINT AS session_start, count(*)::BIGINT AS n FROM k GROUP BY user_id, k")(lambda s, d: streaming.sessions(streaming.events(read(s, d, "events"))).select("user_id", "session_start", "n"))
+query("tumbling_digest_clicks", "SELECT epoch(time_bucket(INTERVAL 1 HOUR, ts))::BIGINT AS window_start, event_type, floor(value / 50)::BIGINT AS bucket, count(*)::BIGINT AS n FROM events GROUP BY 1, 2, 3")(lambda s, d: streaming.windowed_digest(streaming.events(read(s, d, "events")), "1 hour"))
+query("sliding_digest_clicks", "SELECT epoch(time_bucket(INTERVAL 30 MINUTE, ts))::BIGINT - k * 1800 AS window_start, event_type, floor(value / 50)::BIGINT AS bucket, count(*)::BIGINT AS n FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY 1, 2, 3")(lambda s, d: streaming.windowed_digest(streaming.events(read(s, d, "events")), "1 hour", "30 minutes"))
+query("asof_previous_event", "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS prev_id FROM events")(lambda s, d: read(s, d, "events").select("event_id", F.lag("event_id").over(W.partitionBy("user_id").orderBy("ts", "event_id")).alias("prev_id")))

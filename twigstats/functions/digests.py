@@ -59,13 +59,24 @@ class Histogram(Digest):
     def total(self) -> float:
         return sum(m for _, _, m in self.buckets)
 
+    @cached_property
+    def _steps(self) -> tuple[list[int], list[float]]:
+        sums = [0.0]
+        for _, _, m in self.buckets:
+            sums.append(sums[-1] + m)
+        return [lo for lo, _, _ in self.buckets], sums
+
+    def upto(self, v: float) -> float:
+        """Mass of the values up to v."""
+        starts, sums = self._steps
+        i = bisect.bisect_right(starts, v) - 1
+        if i < 0:
+            return 0.0
+        lo, hi, m = self.buckets[i]
+        return sums[i] + (m if v >= hi else m * (v - lo + 1) / (hi - lo + 1))
+
     def mass(self, low: float, high: float) -> float:
-        out = 0.0
-        for lo, hi, m in self.buckets:
-            a, b = max(lo, low), min(hi, high)
-            if a <= b:
-                out += m * (b - a + 1) / (hi - lo + 1)
-        return out
+        return max(0.0, self.upto(high) - self.upto(low - 1)) if low <= high else 0.0
 
     def selectivity(self, pred) -> float:
         low, high = pred.args

@@ -61,17 +61,17 @@ def _leaf_owners(forest: Forest, parent: str, step: Node) -> list[tuple[list[str
 
 def _up(forest: Forest, d: DataFrame, path: list[str]) -> DataFrame:
     """(pid, t) summed from elements of path[0] to the parent of path[-1]."""
-    d = d.groupBy("pid").agg(F.sum("t").alias("t"))
+    d = d.groupBy("pid").agg(F.sum("__t").alias("__t"))
     for tag in path[1:]:
         above = forest.wide(tag, ()).select("eid", "pid")
-        d = d.withColumnRenamed("pid", "eid").join(above, "eid").groupBy("pid").agg(F.sum("t").alias("t"))
+        d = d.withColumnRenamed("pid", "eid").join(above, "eid").groupBy("pid").agg(F.sum("__t").alias("__t"))
     return d
 
 
 def _fit(forest: Forest, tag: str, node: Node) -> DataFrame:
     """(eid, pid, t) of the elements of a tag that match a node, t > 0."""
     steps = [*node.branches, *node.children]
-    d = forest.wide(tag, _needed(forest, tag, steps)).withColumn("t", F.lit(1).cast("bigint"))
+    d = forest.wide(tag, _needed(forest, tag, steps)).withColumn("__t", F.lit(1).cast("bigint"))
     for step, filters in [*[(b, True) for b in node.branches], *[(c, False) for c in node.children]]:
         own, parts = F.lit(0).cast("bigint"), []
         for up, owner in _leaf_owners(forest, tag, step):
@@ -80,24 +80,24 @@ def _fit(forest: Forest, tag: str, node: Node) -> DataFrame:
                     fits = _leaf_fits(step, leaf, F.col(leaf.tag)) if leaf.tag in d.columns else None
                     own = own if fits is None else own + fits.cast("bigint")
                 elif (fits := _leaf_fits(step, leaf, F.col(leaf.tag))) is not None:
-                    below = forest.wide(owner, (leaf.tag,)).where(fits).select("pid", F.lit(1).cast("bigint").alias("t"))
+                    below = forest.wide(owner, (leaf.tag,)).where(fits).select("pid", F.lit(1).cast("bigint").alias("__t"))
                     parts.append(_up(forest, below, up))
         parts += [_up(forest, _fit(forest, name, step), up) for up, name in _matches(forest, tag, step)]
         if not parts:
-            d = d.where(own > 0) if filters else d.withColumn("t", F.col("t") * own)
+            d = d.where(own > 0) if filters else d.withColumn("__t", F.col("__t") * own)
             continue
         got = parts[0]
         for p in parts[1:]:
             got = got.unionByName(p)
-        got = (got.groupBy("pid").agg(F.sum("t").alias("t")) if len(parts) > 1 else got).select(F.col("pid").alias("p_"), F.col("t").alias("t_"))
-        alone = not any(x.tag in ("*", step.tag) for x in forest.spec.tag(tag).leaves)
+        got = (got.groupBy("pid").agg(F.sum("__t").alias("__t")) if len(parts) > 1 else got).select(F.col("pid").alias("__p"), F.col("__t").alias("__t2"))
+        alone = not any(step.tag in ("*", x.tag) for x in forest.spec.tag(tag).leaves)
         if filters and alone:
-            d = d.join(got, d["eid"] == got["p_"], "left_semi")
+            d = d.join(got, d["eid"] == got["__p"], "left_semi")
             continue
-        d = d.join(got, d["eid"] == got["p_"], "inner" if alone else "left").withColumn("s_", own + F.coalesce("t_", F.lit(0)))
-        d = d.where("s_ > 0") if filters else d.withColumn("t", F.col("t") * F.col("s_"))
-        d = d.drop("p_", "t_", "s_")
-    return d.where("t > 0").select("eid", "pid", "t")
+        d = d.join(got, d["eid"] == got["__p"], "inner" if alone else "left").withColumn("__s", own + F.coalesce("__t2", F.lit(0)))
+        d = d.where("__s > 0") if filters else d.withColumn("__t", F.col("__t") * F.col("__s"))
+        d = d.drop("__p", "__t2", "__s")
+    return d.where("__t > 0").select("eid", "pid", "__t")
 
 
 def exact_count(forest: Forest, twig: Node | str) -> DataFrame:
@@ -107,13 +107,13 @@ def exact_count(forest: Forest, twig: Node | str) -> DataFrame:
     for _, owner in _leaf_owners(forest, ROOT, node):
         for leaf in forest.spec.tag(owner).leaves:
             if (fits := _leaf_fits(node, leaf, F.col(leaf.tag))) is not None:
-                parts.append(forest.wide(owner, (leaf.tag,)).where(fits).select(F.lit(None).cast("bigint").alias("eid"), "pid", F.lit(1).cast("bigint").alias("t")))
+                parts.append(forest.wide(owner, (leaf.tag,)).where(fits).select(F.lit(None).cast("bigint").alias("eid"), "pid", F.lit(1).cast("bigint").alias("__t")))
     if not parts:
         return forest.spark.createDataFrame([(0,)], "tuples bigint")
-    out = parts[0].select("t")
+    out = parts[0].select("__t")
     for p in parts[1:]:
-        out = out.unionByName(p.select("t"))
-    return out.agg(F.coalesce(F.sum("t"), F.lit(0)).cast("bigint").alias("tuples"))
+        out = out.unionByName(p.select("__t"))
+    return out.agg(F.coalesce(F.sum("__t"), F.lit(0)).cast("bigint").alias("tuples"))
 
 
 def bindings(forest: Forest, parent: str, child: str, twig_where: str | None = None) -> DataFrame:
