@@ -21,11 +21,11 @@ from pyspark.sql import functions as F
 
 from .common import table, worker_state
 
-CHUNK_CHARS = 3_000_000  # texts handled at once
+CHUNK_CHARS = 2_000_000  # texts handled at once
 PIECES = 40_000  # distinct pieces in one recursive query
 LONG = 200  # bytes above which a piece takes the query that contracts all equal pairs of a step
 ROWS = 3_000_000  # rows that one recursive query may build
-CACHE = 1_000_000  # pieces remembered by a Python worker
+CACHE = 600_000  # pieces remembered by a Python worker
 
 # One contraction a piece and step. Rows are (key, key of the next token, id); a key is the piece's number and the position in it.
 _SHORT = """
@@ -74,7 +74,7 @@ class Bpe:
         self.split = regex.compile(pattern).findall
         self.known: dict[str, bytes] = {}
         self.byte_id = np.array([self.ranks[bytes([i])] for i in range(256)], dtype=np.int32)
-        self.con = duckdb.connect(config={"threads": 1, "memory_limit": "600MB", "temp_directory": ""})
+        self.con = duckdb.connect(config={"threads": 1, "memory_limit": "400MB", "temp_directory": ""})
         pairs = [(l * 65536 + r, q) for w, q in self.ranks.items() for i in range(1, len(w)) if (l := self.ranks.get(w[:i])) is not None and (r := self.ranks.get(w[i:])) is not None]
         self._put("merges", pa.table({"pair": pa.array([p for p, _ in pairs], pa.int64()), "id": pa.array([q for _, q in pairs], pa.int32())}))
         self._put("vocab", pa.table({"id": pa.array(list(self.ranks.values()), pa.int32()), "bytes": [w.decode("latin-1") for w in self.ranks]}))

@@ -26,8 +26,8 @@ SAMPLE = 150  # labelled documents a language, about
 SAMPLE_CHARS = 20_000  # longer documents are not used for training
 MOST_LANGS = 64
 STEPS, BATCH, RATE = 350, 384, 0.02
-CACHE = 1_000_000
-CHUNK_CHARS = 3_000_000
+CACHE = 300_000
+CHUNK_CHARS = 2_000_000
 _LETTER = regex.compile(r"\p{L}")
 _FOLD = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 
