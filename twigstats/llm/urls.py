@@ -16,9 +16,9 @@ from pyspark.sql import functions as F
 
 from .common import table
 
-DIM = 2048
+DIM = 8192
 MOST_LABELLED = 512
-ROUNDS, RATE, DECAY = 150, 6.0, 0.0002
+ROUNDS, RATE, DECAY = 150, 12.0, 0.0001
 
 #: (action, rule); fixed values of the data contract.
 RULES: list[tuple[str, str]] = [("block", "com/en/"), ("allow", "example.com/en/7"), ("allow", "net/de/"), ("block", "example.net/de/8"), ("block", "org/es/")]
@@ -33,7 +33,7 @@ def labelled_urls(spark: SparkSession) -> DataFrame:
     """The built-in labelled table (url, label; 1 = block), made from two word lists and a few shapes of hosts and paths."""
     rows = [(f"https://{h.format(w)}{_PATHS[(i + j) % 4]}", y) for y, ws in ((1, _BAD), (0, _GOOD)) for i, w in enumerate(ws) for j, h in enumerate(_HOSTS)]
     parts = "th st on er in an ti re ha ou ed nd".split()
-    made = [a + b + (a if i % 3 == 0 else "") for i, a in enumerate(parts) for b in parts]
+    made = [c + a + b for c in ("", "th") for a in parts for b in parts]
     rows += [(f"http://{_HOSTS[i % 4].format(w)}{_PATHS[i % 4]}", 0) for i, w in enumerate(made)]
     return spark.createDataFrame(rows, "url string, label int")
 
@@ -95,9 +95,12 @@ def fit(labelled: DataFrame) -> tuple[float, list[float]]:
     one = one.withColumn("k", F.expr("transform(e, r -> transform(sequence(0, n - 1), j -> coalesce(r.m[j], 0D) + 1D))"))  # + 1: the bias
     # the state carries k and y, so that the optimizer does not rebuild them in every round
     margin = "aggregate(zip_with(row, st.s, (p, q) -> p * q), 0D, (u, v) -> u + v)"
-    step = f"transform(st.k, (row, i) -> st.s[i] * (1 - {RATE * DECAY}D) + {RATE}D / size(st.y) * (st.y[i] - 1D / (1D + exp(-{margin}))))"
-    start = "named_struct('k', k, 'y', y, 's', transform(y, v -> 0D))"
-    one = one.withColumn("alpha", F.expr(f"aggregate(sequence(1, {ROUNDS}), {start}, (st, t) -> named_struct('k', st.k, 'y', st.y, 's', {step}), st -> st.s)"))
+    step = f"transform(st.k, (row, i) -> st.s[i] * (1 - {RATE * DECAY}D) + {RATE}D / size(st.y) * st.c[i] * (st.y[i] - 1D / (1D + exp(-{margin}))))"
+    # the rarer class weighs more, by the root of the ratio
+    ones = "greatest(aggregate(y, 0D, (u, v) -> u + v), 1D)"
+    share = f"transform(y, v -> sqrt(IF(v = 1, n / (2 * {ones}), n / (2 * greatest(n - {ones}, 1D)))))"
+    start = f"named_struct('k', k, 'y', y, 'c', {share}, 's', transform(y, v -> 0D))"
+    one = one.withColumn("alpha", F.expr(f"aggregate(sequence(1, {ROUNDS}), {start}, (st, t) -> named_struct('k', st.k, 'y', st.y, 'c', st.c, 's', {step}), st -> st.s)"))
     alpha = one.select(F.posexplode("alpha").alias("id", "a"), F.expr("aggregate(alpha, 0D, (u, v) -> u + v)").alias("bias"))
     w = f.join(alpha, "id").groupBy("f").agg(F.round(F.sum(F.col("a") * F.col("v")), 6).alias("w"), F.round(F.first("bias"), 6).alias("bias"))
     got = w.agg(F.collect_list(F.struct("f", "w")).alias("w"), F.first("bias").alias("bias")).first()  # at most DIM pairs
