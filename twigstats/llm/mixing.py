@@ -103,4 +103,23 @@ def take_mix(docs: DataFrame, *, id_col="doc_id", text_col="text", source_col="s
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    return mix_sources(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+    return mix_sources(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), "taken")
+
+
+SQL = """
+WITH d AS (SELECT doc_id, source, len(list_filter(regexp_split_to_array(coalesce(text, ''), '[\\x20\\x09-\\x0D]+'), lambda x: x <> ''))::BIGINT AS size FROM documents),
+h AS (SELECT *, (('0x' || substring(md5('17|' || coalesce(doc_id::VARCHAR, '~') || '|' || size), 1, 15))::BIGINT) >> 30 AS cell FROM d),
+z AS (SELECT source, sum(size)::BIGINT AS source_size, [5.0, 2.0, 1.0][((row_number() OVER (ORDER BY source IS NULL, encode(source)) - 1) % 3 + 1)::INT] AS w FROM d GROUP BY source),
+f AS (SELECT *, 3.0 * source_size AS cap, sum(source_size) OVER () AS total, sum(w) OVER () AS all_w,
+        coalesce(sum(3.0 * source_size) OVER o, 0) AS spent, coalesce(sum(w) OVER o, 0) AS used FROM z
+      WINDOW o AS (ORDER BY 3.0 * source_size / w, source IS NULL, source ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
+l AS (SELECT arg_min((total - spent) / (all_w - used), cap / w) AS level FROM f WHERE (total - spent) / (all_w - used) * w <= cap),
+t AS (SELECT source, source_size, least(cap, level * w) AS target FROM f, l),
+k AS (SELECT *, CASE WHEN source_size > 0 THEN floor(target / source_size) ELSE 0 END AS whole FROM t),
+c AS (SELECT source, cell, sum(size) AS n, sum(sum(size)) OVER (PARTITION BY source ORDER BY cell) AS upto FROM h GROUP BY 1, 2),
+e AS (SELECT k.source, c.cell + CASE WHEN (target - whole * source_size) - (upto - n) > n / 2 THEN 1 ELSE 0 END AS bound
+      FROM k JOIN c ON c.source IS NOT DISTINCT FROM k.source WHERE upto - n < target - whole * source_size AND upto >= target - whole * source_size)
+SELECT doc_id, size, source_size, round(target, 6)::DOUBLE AS target,
+  (size * least(3, whole + CASE WHEN cell < coalesce(bound, 0) THEN 1 ELSE 0 END))::BIGINT AS taken
+FROM h JOIN k ON h.source IS NOT DISTINCT FROM k.source LEFT JOIN e ON e.source IS NOT DISTINCT FROM k.source
+"""
