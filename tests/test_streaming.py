@@ -1,10 +1,14 @@
+import time
+
 from twigstats.streaming import clicks
 
 
 def test_stream_equals_batch(spark, tmp_path):
     src = spark.read.parquet("/root/testdata/sf0.001/events.parquet")
-    rows = src.orderBy("ts", "event_id").repartitionByRange(4, "ts")
-    rows.write.parquet(str(tmp_path / "in"))
+    n = src.count()
+    for i in range(4):  # files arrive in the order of time, as event ids do
+        src.where(f"event_id >= {i * n // 4} AND event_id < {(i + 1) * n // 4}").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        time.sleep(1.1)
     s = clicks.sessions(clicks.events(clicks.stream(spark, str(tmp_path / "in"), src.schema), "2 hours"))
     store = clicks.StoredSynopsis(spark, str(tmp_path / "out"))
     q = store.run(s, str(tmp_path / "ck"))
