@@ -12,7 +12,8 @@ from twigstats.plans.estimate import enumerate_mappings, estimate, estimate_many
 from twigstats.plans.exact import exact_count
 from twigstats.plans.twig import Node, Pred, parse
 from twigstats.sources.forest import Forest, ForestSpec, Leaf, Tag
-from twigstats.sources.markup import elements, page_partition
+from twigstats.operators.tall import exact_count_tall, reference_tall, tightness
+from twigstats.sources.markup import elements, page_elements
 
 SF = "/root/testdata/sf0.001"
 SPEC = ForestSpec("toy", (
@@ -197,8 +198,8 @@ def test_pages(spark):
     rows = elements("<html><p>one<b>two<br></b><p>three<script>if (a</p>) x</script></div>tail")
     assert [(r[1], r[0]) for r in rows] == [("html", -1), ("p", 0), ("b", 1), ("br", 2), ("p", 0), ("script", 4)] and rows[4][2] == ["three", "tail"]
     pages = spark.createDataFrame([(1, "<html><body><p>x</p></body></html>", "u"), (2, None, "u"), (3, "", "u")], "page_id bigint, html string, url string")
-    clusters, edges = synopsis.from_partition(page_partition(pages))
-    assert {r.cid: r.cnt for r in clusters.collect()}["db/page"] == 3 and edges.where("src = 'db/page'").first()["total"] == 1
+    clusters, edges = synopsis.from_partition(page_elements(pages), "lpath")
+    assert {r.cid: r.cnt for r in clusters.collect()}["db/page"] == 3 and edges.where("dst = 'db/page/html'").first()["total"] == 1
 
 
 def test_quantised_and_path_modes(spark):
@@ -213,3 +214,34 @@ def test_save_load(spark, tmp_path):
     synopsis.save(str(tmp_path / "s"), c, e, {"forest": "catalog"})
     c2, e2, m = synopsis.load(spark, str(tmp_path / "s"))
     assert m == {"forest": "catalog"} and c2.exceptAll(c).count() == 0 and not math.isnan(e2.count())
+
+
+def test_tall_equals_wide(spark):
+    f = toy(spark, 5)
+    tree, tall = Tree(f), f.tall().checkpoint()
+    g = reference_tall(tall, 4)
+    for t in ("//b", "/a{/b/c, /d, /s}", "//a//c", "/a[//c]/d", "/a[b]/d", "//b[x in 1..2]/c", "/a/*", "//c//t"):
+        q = parse(t)
+        truth = tree.truth(q)
+        assert exact_count_tall(tall, q, 4).first()[0] == truth, t
+        if not any(n.preds for n in q.nodes()):
+            assert estimate(g, q, "capped") == pytest.approx(truth, abs=1e-6), t
+    assert sum(g.cnt.values()) == len(tree.rows)
+    assert tightness(tall, "eid").where("abs(variance) > 1e-9").count() == 0 < tightness(tall, "label").where("variance > 0").count()
+
+
+def test_recursive_tags(spark):
+    rows = [("db", None, "db", "NIL", None, None, 0)]
+    for i in range(3):
+        up = "db"
+        for k in range(1, 7):
+            rows.append((f"{i}.{k}", up, "list" if k % 2 else "entry", "NIL", None, None, k))
+            up = f"{i}.{k}"
+    e = spark.createDataFrame(rows, "eid string, pid string, label string, vtype string, num bigint, str string, depth int")
+    g = reference_tall(e, 6)
+    for t in ("//list", "//list//list", "//entry/list", "//list{//entry, //list}"):
+        truth = exact_count_tall(e, t, 6).first()[0]
+        assert estimate(g, t) == pytest.approx(truth)
+    merged, _ = build.build(g, 0, 0)
+    assert len(merged.label) == 3 and merged.out["" + next(c for c, x in merged.label.items() if x == "list")]
+    assert estimate(merged, "/list") == pytest.approx(3) and estimate(merged, "//list//list") > 0

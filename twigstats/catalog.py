@@ -21,7 +21,8 @@ from .plans.estimate import estimate, fragments
 from .plans.exact import bindings, exact_count
 from .plans.twig import Pred, parse
 from .sources.forest import FORESTS, Forest, infer_vtypes
-from .sources.markup import parse_pages
+from .operators.tall import exact_count_tall, reference_tall, tightness
+from .sources.markup import page_elements, parse_pages
 from .streaming import clicks as streaming
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -493,3 +494,63 @@ query("session_tree_clicks", "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(
 query("tumbling_digest_clicks", "SELECT epoch(time_bucket(INTERVAL 1 HOUR, ts))::BIGINT AS window_start, event_type, floor(value / 50)::BIGINT AS bucket, count(*)::BIGINT AS n FROM events GROUP BY 1, 2, 3")(lambda s, d: streaming.windowed_digest(streaming.events(read(s, d, "events")), "1 hour"))
 query("sliding_digest_clicks", "SELECT epoch(time_bucket(INTERVAL 30 MINUTE, ts))::BIGINT - k * 1800 AS window_start, event_type, floor(value / 50)::BIGINT AS bucket, count(*)::BIGINT AS n FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY 1, 2, 3")(lambda s, d: streaming.windowed_digest(streaming.events(read(s, d, "events")), "1 hour", "30 minutes"))
 query("asof_previous_event", "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS prev_id FROM events")(lambda s, d: read(s, d, "events").select("event_id", F.lag("event_id").over(W.partitionBy("user_id").orderBy("ts", "event_id")).alias("prev_id")))
+
+
+@query("grouping_sets_elements", "SELECT o_orderstatus AS status, o_orderpriority AS priority, count(*)::BIGINT AS n FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())")
+def _(s, d):
+    o = Forest("trade", s, d).wide("order", ("status", "priority"))
+    status, priority = F.col("status"), F.col("priority")
+    return o.groupingSets([[status], [priority], []], status, priority).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("late_events_kept", "SELECT count(*) FILTER (ts >= top - INTERVAL 10 MINUTE)::BIGINT AS kept, count(*) FILTER (ts < top - INTERVAL 10 MINUTE)::BIGINT AS dropped FROM (SELECT ts, max(ts) OVER (ORDER BY hour, (event_id * 7919) % 10007, event_id ROWS UNBOUNDED PRECEDING) AS top FROM (SELECT *, date_trunc('hour', ts) AS hour FROM events))")
+def _(s, d):
+    # events arrive shuffled within the hour; the running maximum is taken per hour and carried over hours
+    e = streaming.events(read(s, d, "events")).select("event_id", "ts", F.date_trunc("hour", "ts").alias("hour"), ((F.col("event_id") * 7919) % 10007).alias("o"))
+    hours = e.groupBy("hour").agg(F.max("ts").alias("m"))
+    hours = hours.select(F.col("hour").alias("h"), F.max("m").over(W.orderBy("hour").rowsBetween(W.unboundedPreceding, -1)).alias("before"))
+    own = F.max("ts").over(W.partitionBy("hour").orderBy("o", "event_id").rowsBetween(W.unboundedPreceding, 0))
+    x = e.withColumn("own", own).join(hours, F.col("hour") == F.col("h")).withColumn("top", F.greatest("own", "before"))
+    late = F.col("ts") < F.col("top") - F.expr("INTERVAL 10 MINUTES")
+    return x.agg(F.count(F.when(~late, 1)).alias("kept"), F.count(F.when(late, 1)).alias("dropped"))
+
+
+_FAN = "WITH k AS (SELECT p_partkey, count(l_partkey) AS n FROM part LEFT JOIN lineitem ON l_partkey = p_partkey GROUP BY 1)"
+
+
+@query("tightness_parts", f"{_FAN} SELECT 'part' AS src, 'sale' AS dst, round(sum(n * n) / count(*) - (sum(n) / count(*)) * (sum(n) / count(*)), 6)::DOUBLE AS variance FROM k")
+def _(s, d):
+    f = Forest("catalog", s, d)
+    part = f.wide("part", ()).select(F.concat(F.lit("p"), F.col("eid")).alias("eid"), F.lit("db").alias("pid"), F.lit("part").alias("cid"))
+    sale = f.wide("sale", ()).select(F.lit(None).cast("string").alias("eid"), F.concat(F.lit("p"), F.col("pid")).alias("pid"), F.lit("sale").alias("cid"))
+    return tightness(part.unionByName(sale)).withColumn("variance", F.round("variance", 6))
+
+
+def _web(s, d):
+    e = page_elements(read(s, d, "pages")).checkpoint()
+    return e, e.agg(F.max("depth")).first()[0]
+
+
+@query("forest_profile_web")
+def _(s, d):
+    _ckpt(s)
+    e, depth = _web(s, d)
+    g = reference_tall(e, depth, head=20, most_substrings=60)
+    return s.createDataFrame([(e.count(), len(g.label), sum(v != "NIL" for v in g.vtype.values()), g.structure_bytes(), g.value_bytes())], "elements bigint, clusters bigint, valued bigint, structure_bytes bigint, value_bytes bigint")
+
+
+@query("error_curve_web")
+def _(s, d):
+    _ckpt(s)
+    e, depth = _web(s, d)
+    ref = reference_tall(e, depth, head=20, most_substrings=60)
+    twigs = workloads.positive(ref, 12)
+    truth = [exact_count_tall(e, t, depth).first()[0] for _, t in twigs]
+    out = None
+    for share in (0.0, 0.25, 1.0):
+        g, report = building.build(ref, int(ref.structure_bytes() * share), 150_000, pool_max=2000, pool_min=1000, step=16)
+        rows = [(i, c, truth[i], float(estimate(g, t))) for i, (c, t) in enumerate(twigs)]
+        one = measure.error_report(s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double"))
+        one = one.select(F.lit(share).alias("share"), F.lit(report["structure_bytes"]).cast("bigint").alias("structure_bytes"), F.lit(report["value_bytes"]).cast("bigint").alias("value_bytes"), "qclass", "n", F.round("err", 6).alias("err"))
+        out = one if out is None else out.unionByName(one)
+    return out
