@@ -458,8 +458,8 @@ def _curve(s, d, forest: str, n: int, shares, loss="local", **options) -> DataFr
     return out
 
 
-query("error_curve_catalog")(lambda s, d: _curve(s, d, "catalog", 16, (0.0, 0.5, 1.0)))
-query("error_curve_catalog_global")(lambda s, d: _curve(s, d, "catalog", 16, (0.0, 0.5), loss="global"))
+query("error_curve_catalog")(lambda s, d: _curve(s, d, "catalog", 12, (0.0, 0.5, 1.0), most_substrings=80))
+query("error_curve_catalog_global")(lambda s, d: _curve(s, d, "catalog", 12, (0.0, 0.5), loss="global", most_substrings=80))
 query("error_curve_chat")(lambda s, d: _curve(s, d, "chat", 16, (0.0, 0.5, 1.0), head=50))
 
 
@@ -473,7 +473,7 @@ def _(s, d):
 @query("build_auto_catalog")
 def _(s, d):
     f = Forest("catalog", s, d)
-    ref = reference_graph(f)
+    ref = reference_graph(f, most_substrings=60)
     twigs = [(t, exact_count(f, t).first()[0]) for _, t in workloads.positive(ref, 8)]
     error = lambda g: sum(abs(estimate(g, t) - n) / max(n, 1) for t, n in twigs) / len(twigs)
     g, share = building.build_auto(ref, (ref.structure_bytes() + ref.value_bytes()) // 2, error, rounds=2, pool_max=500, pool_min=250, step=8)
