@@ -11,6 +11,8 @@ import heapq
 from dataclasses import dataclass, field
 from functools import cached_property
 
+import numpy as np
+
 BUCKET, SUBSTRING, HEAD, RUN, TAIL = 8, 9, 8, 8, 8
 
 
@@ -82,17 +84,24 @@ class Histogram(Digest):
         low, high = pred.args
         return self.mass(float("-inf") if low is None else low, float("inf") if high is None else high) / self.total if self.total else 0.0
 
-    def _aligned(self, other: Histogram) -> list[tuple[int, int]]:
-        cuts = sorted({x for lo, hi, _ in (*self.buckets, *other.buckets) for x in (lo, hi + 1)})
-        return [(a, b - 1) for a, b in zip(cuts, cuts[1:], strict=False)]
+    @cached_property
+    def _line(self) -> tuple[np.ndarray, np.ndarray]:
+        """Points and mass of the values before them: the cumulative mass is linear in between."""
+        ends = np.array([(lo, hi + 1) for lo, hi, _ in self.buckets], float)
+        sums = np.concatenate([[0.0], np.cumsum([m for _, _, m in self.buckets])])
+        return ends.ravel(), np.column_stack([sums[:-1], sums[1:]]).ravel()
+
+    def _aligned(self, other: Histogram) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Edges of either, and the cumulative mass of both before each."""
+        cuts = np.unique(np.concatenate([self._line[0], other._line[0]]))
+        return cuts, np.interp(cuts, *self._line), np.interp(cuts, *other._line)
 
     def fuse(self, n, other, m):
-        out = []
-        for a, b in self._aligned(other):
-            x = self.mass(a, b) + other.mass(a, b)
-            if x > 0:
-                out.append((a, b, x))
-        return Histogram(tuple(out))
+        if not self.buckets or not other.buckets:
+            return self if self.buckets else other
+        cuts, x, y = self._aligned(other)
+        mass = np.diff(x) + np.diff(y)
+        return Histogram(tuple((int(a), int(b) - 1, float(v)) for a, b, v in zip(cuts[:-1], cuts[1:], mass, strict=True) if v > 0))
 
     def nbytes(self):
         return BUCKET * len(self.buckets)
@@ -102,16 +111,16 @@ class Histogram(Digest):
 
     def products(self, other):
         """Prefix ranges [.., h] for every h of the hull: sigma is linear in h inside an aligned segment."""
-        xx = xy = yy = cx = cy = 0.0
-        tx, ty = self.total or 1.0, other.total or 1.0
-        for a, b in self._aligned(other):
-            w = b - a + 1
-            dx, dy = self.mass(a, b) / tx / w, other.mass(a, b) / ty / w
-            s1, s2 = w * (w + 1) / 2, w * (w + 1) * (2 * w + 1) / 6
-            dot = lambda p, e, r, f: w * p * r + (p * f + e * r) * s1 + e * f * s2  # noqa: E731, B023
-            xx, xy, yy = xx + dot(cx, dx, cx, dx), xy + dot(cx, dx, cy, dy), yy + dot(cy, dy, cy, dy)
-            cx, cy = cx + w * dx, cy + w * dy
-        return xx, xy, yy
+        if not self.buckets or not other.buckets:
+            return float(bool(self.buckets)), 0.0, float(bool(other.buckets))
+        cuts, x, y = self._aligned(other)
+        w = np.diff(cuts)
+        s1, s2 = w * (w + 1) / 2, w * (w + 1) * (2 * w + 1) / 6
+        x, y = x / (self.total or 1.0), y / (other.total or 1.0)
+        dx, dy = np.diff(x) / w, np.diff(y) / w
+        dot = lambda p, e, r, f: float((w * p * r + (p * f + e * r) * s1 + e * f * s2).sum())
+        x, y = x[:-1], y[:-1]
+        return dot(x, dx, x, dx), dot(x, dx, y, dy), dot(y, dy, y, dy)
 
     def joined(self, i: int) -> Histogram:
         """Bucket i and the next as one."""
@@ -143,11 +152,23 @@ class SubstringTree(Digest):
     closure: str = "closed"
     mode: str = "overlap"
 
+    @cached_property
+    def _memo(self) -> dict[str, float]:
+        return {}
+
     def count(self, s: str, skip: str | None = None) -> float:
         """Stored count, or the maximal-overlap Markov estimate; 0 for an unseen symbol. skip: a substring treated as not stored."""
         c = self.counts
         if s in c and s != skip:
             return c[s]
+        if skip is not None:
+            return self._markov(s, skip)
+        if s not in self._memo:
+            self._memo[s] = self._markov(s, None)
+        return self._memo[s]
+
+    def _markov(self, s: str, skip: str | None) -> float:
+        c = self.counts
         if not s:
             return self.total
         if any(ch not in c for ch in s):
@@ -201,7 +222,7 @@ class SubstringTree(Digest):
 
     def next_step(self, b=1):
         counts = dict(self.counts)
-        d = SubstringTree(counts, self.total, self.closure, self.mode)
+        d = SubstringTree(counts, self.total, self.closure, self.mode)  # its counts shrink below, before anything is memoised
         heap = [(d.prune_error(k), k) for k in d.prunable()]
         heapq.heapify(heap)
         n = 0
