@@ -1,9 +1,10 @@
 """Operator 3: chat formatting by linking tool calls to their results.
 
 Calls and results meet in a hash join on conversation and identifier. A call that depends on others is moved behind them: every call
-has a place (turn, hop), and only calls that stand before a dependency are moved, round by round. Arguments are validated
+has a place (turn, hop). A conversation whose calls all stand behind their dependencies stays as it is; of any other, the identifiers
+and turns (no texts) are ordered exactly in one task. Arguments are validated
 against the tool's schema, and each linked call is serialised as canonical JSON (sorted keys, no spaces, UTF-8).
-No conversation is gathered: a row holds one call, and (conv_id, turn, hop, call_id) sorts a conversation's rows.
+No texts are gathered: a row holds one call, and (conv_id, turn, hop, call_id) sorts a conversation's rows.
 """
 
 from __future__ import annotations
@@ -18,7 +19,6 @@ from pyspark.sql import functions as F
 
 from .common import saved, table
 
-MOST_ROUNDS = 40  # longest chain of calls that stand before what they depend on; longer ones and cycles are reported
 _TYPES = {"string": str, "integer": int, "number": (int, float), "boolean": bool, "object": dict, "array": list, "null": type(None)}
 
 #: The tool that turns_as_calls() speaks of.
@@ -63,32 +63,59 @@ def violations(value: Any, schema: dict, at: str = "$") -> list[str]:
     return out
 
 
-def _places(calls: DataFrame, rounds: int) -> DataFrame:
-    """(c, id, turn, hop, stuck): the call's own turn, or behind the last of its dependencies if that is later."""
-    deps = saved(calls.select("c", "id", F.explode("after").alias("dep")).where("dep IS NOT NULL").distinct())
-    place = saved(calls.select("c", "id", "turn", F.lit(0).alias("hop"), F.lit(-1).alias("moved")))
-    for n in range(rounds):
-        p = place.select(F.col("c").alias("pc"), F.col("id").alias("dep_id"), F.struct("turn", (F.col("hop") + 1).alias("hop")).alias("least"))
-        d = deps.join(p, deps["c"].eqNullSafe(p["pc"]) & (deps["dep"] == p["dep_id"])).groupBy("c", "id").agg(F.max("least").alias("least")).withColumnsRenamed({"c": "c_", "id": "i_"})
-        new = place.join(d, place["c"].eqNullSafe(d["c_"]) & (place["id"] == d["i_"]), "left")
-        late = F.coalesce(F.col("least") > F.struct("turn", "hop"), F.lit(False))
-        pick = lambda there, here: F.when(late, there).otherwise(here)  # noqa: E731, B023
-        place = saved(new.select("c", "id", pick(F.col("least.turn"), F.col("turn")).alias("turn"), pick(F.col("least.hop"), F.col("hop")).alias("hop"), pick(F.lit(n), F.col("moved")).alias("moved")))
-        if not place.where(F.col("moved") == n).limit(1).count():
-            return place.select("c", "id", "turn", "hop", F.lit(False).alias("stuck"))
-    return place.select("c", "id", "turn", "hop", (F.col("moved") >= rounds // 2).alias("stuck"))  # a cycle of k calls moves each every k rounds
+def _order(turns: dict, after: dict) -> dict:
+    """{id: (turn, hop, stuck)}: calls are placed once all their dependencies are; what is never placed is stuck at its own turn."""
+    waits = {i: {d for d in after[i] or () if d in turns} for i in turns}
+    behind: dict = {i: [] for i in turns}
+    for i, ds in waits.items():
+        for d in ds:
+            behind[d].append(i)
+    rank = lambda t: (t is not None, t or 0)
+    place = {i: (rank(t), 0, t) for i, t in turns.items()}
+    left, ready = {i: len(ds) for i, ds in waits.items()}, [i for i, ds in waits.items() if not ds]
+    for i in ready:
+        at, hop, turn = place[i]
+        for k in behind[i]:
+            place[k] = max(place[k], (at, hop + 1, turn), key=lambda x: x[:2])
+            left[k] -= 1
+            if not left[k]:
+                ready.append(k)
+    return {i: (turns[i], 0, True) if left[i] else (place[i][2], place[i][1], False) for i in turns}
+
+
+def _places(calls: DataFrame) -> DataFrame:
+    """The calls with pturn, hop, stuck: the call's own turn, or behind the last of its dependencies if that is later; stuck on or behind a cycle."""
+    deps = calls.select("c", "turn", F.explode("after").alias("dep")).where("dep IS NOT NULL")
+    d = calls.select(F.col("c").alias("dc"), F.col("id").alias("dep_id"), F.col("turn").alias("dturn"))
+    d = deps.join(d, deps["c"].eqNullSafe(d["dc"]) & (deps["dep"] == d["dep_id"]))
+    mixed = saved(d.where(F.struct(F.col("dturn").alias("t")) >= F.struct(F.col("turn").alias("t"))).select(F.col("c").alias("mc")).distinct())
+    if not mixed.limit(1).count():  # a cycle, too, has a call that does not stand behind its dependency
+        return calls.withColumns({"pturn": F.col("turn"), "hop": F.lit(0), "stuck": F.lit(False)})
+
+    def part(t: pa.Table) -> pa.Table:
+        ids = t["id"].to_pylist()
+        got = _order(dict(zip(ids, t["turn"].to_pylist(), strict=True)), dict(zip(ids, t["after"].to_pylist(), strict=True)))
+        cols = [pa.array([got[i][k] for i in ids], kind) for k, kind in enumerate((pa.int64(), pa.int32(), pa.bool_()))]
+        return pa.Table.from_arrays([t["c"], t["id"], *cols], names=["oc", "oid", "pturn", "hop", "stuck"])
+
+    key = calls.schema["c"].dataType.simpleString()
+    o = calls.join(mixed, calls["c"].eqNullSafe(mixed["mc"]), "left_semi").select("c", "id", "turn", "after")
+    o = o.groupBy("c").applyInArrow(part, f"oc {key}, oid string, pturn bigint, hop int, stuck boolean")
+    out = calls.join(o, calls["c"].eqNullSafe(o["oc"]) & (calls["id"] == o["oid"]), "left")
+    moved = F.col("oid").isNotNull()
+    return out.select(*calls.columns, F.when(moved, F.col("pturn")).otherwise(F.col("turn")).alias("pturn"), F.coalesce("hop", F.lit(0)).alias("hop"), F.coalesce("stuck", F.lit(False)).alias("stuck"))
 
 
 _OUT = "conv_id {key}, call_id string, turn bigint, hop int, status string, errors array<string>, json string"
 
 
-def link(calls: DataFrame, results: DataFrame, schemas: dict[str, dict], *, rounds: int = MOST_ROUNDS) -> DataFrame:
+def link(calls: DataFrame, results: DataFrame, schemas: dict[str, dict], *, rounds: int | None = None) -> DataFrame:
     """One row per (conv_id, call_id) of either side: conv_id, call_id, turn, hop, status, errors, json.
 
     calls: conv_id, turn, call_id, name, arguments (JSON text), after (array of call_ids, may be null). results: conv_id,
     turn, call_id, content. Of several calls, or results, with one identifier the first counts (least turn, then text); the
-    json tells how many there were. status is the first that holds of: orphan (a result without a call), cycle (dependencies do not
-    come to rest in `rounds` rounds), invalid (unknown tool, arguments that are no JSON or break the schema), pending (no result), linked.
+    json tells how many there were. status is the first that holds of: orphan (a result without a call), cycle (on or behind a
+    cycle of dependencies, at its own turn; `rounds` is without effect), invalid (unknown tool, arguments that are no JSON or break the schema), pending (no result), linked.
     Rows with a null call_id are left out of either side; a null conv_id is a conversation of its own; unknown dependencies
     are ignored; empty tables give no rows; extra columns are ignored.
     """
@@ -98,8 +125,7 @@ def link(calls: DataFrame, results: DataFrame, schemas: dict[str, dict], *, roun
     c = saved(c.select("c", "id", "x.*", "n_calls"))
     r = results.select(F.col("conv_id").alias("rc"), F.col("call_id").cast("string").alias("rid"), F.col("turn").cast("bigint").alias("rturn"), "content").where("rid IS NOT NULL")
     r = r.groupBy("rc", "rid").agg(F.min(F.struct("rturn", "content")).alias("r"), F.count(F.lit(1)).alias("n_results"))
-    p = _places(c, rounds).select(F.col("c").alias("pc"), F.col("id").alias("pid"), F.col("turn").alias("pturn"), "hop", "stuck")
-    c = c.join(p, c["c"].eqNullSafe(p["pc"]) & (c["id"] == p["pid"])).drop("pc", "pid")
+    c = _places(c)
     x = c.join(r, c["c"].eqNullSafe(r["rc"]) & (c["id"] == r["rid"]), "full")
     call = F.col("id").isNotNull()
     x = x.select(
