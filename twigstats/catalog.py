@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -442,15 +443,25 @@ query("workload_profile", f"{_W} SELECT CASE WHEN qclass = 'Struct' THEN 'struct
 query("low_count_error", f"{_W} SELECT qclass, count(*)::BIGINT AS n, avg(abs(truth - est)) AS err FROM e WHERE truth < s GROUP BY 1")(lambda s, d: measure.low_count_error(_workload(s, d)))
 
 
-def _curve(s, d, forest: str, n: int, shares, loss="local", **options) -> DataFrame:
-    """(share, structure_bytes, value_bytes, qclass, n, err) of builds at shares of the reference's structure bytes."""
+#: Positive twigs of an accuracy experiment.
+_TWIGS = 200
+
+
+def _truths(twigs, count: Callable) -> list[int]:
+    """The exact counts, a few jobs at a time."""
+    with ThreadPoolExecutor(8) as pool:
+        return list(pool.map(lambda x: count(x[1]).first()[0], twigs))
+
+
+def _curve(s, d, forest: str, shares, loss="local") -> DataFrame:
+    """(share, structure_bytes, value_bytes, qclass, n, err) of builds at shares of the reference's structure bytes, at half its value bytes."""
     f = Forest(forest, s, d)
-    ref = reference_graph(f, **options)
-    twigs = workloads.positive(ref, n)
-    truth = [exact_count(f, t).first()[0] for _, t in twigs]
+    ref = reference_graph(f)
+    twigs = workloads.positive(ref, _TWIGS)
+    truth = _truths(twigs, lambda t: exact_count(f, t))
     out = None
     for share in shares:
-        g, report = building.build(ref, int(ref.structure_bytes() * share), ref.value_bytes() // 2, pool_max=2000, pool_min=1000, step=16, loss=loss)
+        g, report = building.build(ref, int(ref.structure_bytes() * share), ref.value_bytes() // 2, loss=loss)
         rows = [(i, c, truth[i], float(estimate(g, t))) for i, (c, t) in enumerate(twigs)]
         one = measure.error_report(s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double"))
         one = one.select(F.lit(float(share)).alias("share"), F.lit(report["structure_bytes"]).cast("bigint").alias("structure_bytes"), F.lit(report["value_bytes"]).cast("bigint").alias("value_bytes"), "qclass", "n", F.round("err", 6).alias("err"))
@@ -458,9 +469,9 @@ def _curve(s, d, forest: str, n: int, shares, loss="local", **options) -> DataFr
     return out
 
 
-query("error_curve_catalog")(lambda s, d: _curve(s, d, "catalog", 12, (0.0, 0.5, 1.0), most_substrings=80))
-query("error_curve_catalog_global")(lambda s, d: _curve(s, d, "catalog", 12, (0.0, 0.5), loss="global", most_substrings=80))
-query("error_curve_chat")(lambda s, d: _curve(s, d, "chat", 16, (0.0, 0.5, 1.0), head=50))
+query("error_curve_catalog")(lambda s, d: _curve(s, d, "catalog", (0.0, 0.5, 1.0)))
+query("error_curve_catalog_global")(lambda s, d: _curve(s, d, "catalog", (0.0, 0.5), loss="global"))
+query("error_curve_chat")(lambda s, d: _curve(s, d, "chat", (0.0, 0.5, 1.0)))
 
 
 @query("negative_estimates")
@@ -473,10 +484,11 @@ def _(s, d):
 @query("build_auto_catalog")
 def _(s, d):
     f = Forest("catalog", s, d)
-    ref = reference_graph(f, most_substrings=60)
-    twigs = [(t, exact_count(f, t).first()[0]) for _, t in workloads.positive(ref, 8)]
+    ref = reference_graph(f)
+    twigs = workloads.positive(ref, _TWIGS)
+    twigs = list(zip((t for _, t in twigs), _truths(twigs, lambda t: exact_count(f, t)), strict=True))
     error = lambda g: sum(abs(estimate(g, t) - n) / max(n, 1) for t, n in twigs) / len(twigs)
-    g, share = building.build_auto(ref, (ref.structure_bytes() + ref.value_bytes()) // 2, error, rounds=2, pool_max=500, pool_min=250, step=8)
+    g, share = building.build_auto(ref, (ref.structure_bytes() + ref.value_bytes()) // 2, error)
     return s.createDataFrame([(share, g.structure_bytes(), g.value_bytes(), float(error(g)))], "share double, structure_bytes bigint, value_bytes bigint, err double")
 
 
@@ -535,7 +547,7 @@ def _web(s, d):
 def _(s, d):
     _ckpt(s)
     e, depth = _web(s, d)
-    g = reference_tall(e, depth, head=20, most_substrings=60)
+    g = reference_tall(e, depth)
     return s.createDataFrame([(e.count(), len(g.label), sum(v != "NIL" for v in g.vtype.values()), g.structure_bytes(), g.value_bytes())], "elements bigint, clusters bigint, valued bigint, structure_bytes bigint, value_bytes bigint")
 
 
@@ -543,12 +555,12 @@ def _(s, d):
 def _(s, d):
     _ckpt(s)
     e, depth = _web(s, d)
-    ref = reference_tall(e, depth, head=20, most_substrings=60)
-    twigs = workloads.positive(ref, 12)
-    truth = [exact_count_tall(e, t, depth).first()[0] for _, t in twigs]
+    ref = reference_tall(e, depth)
+    twigs = workloads.positive(ref, _TWIGS)
+    truth = _truths(twigs, lambda t: exact_count_tall(e, t, depth))
     out = None
     for share in (0.0, 0.25, 1.0):
-        g, report = building.build(ref, int(ref.structure_bytes() * share), 150_000, pool_max=2000, pool_min=1000, step=16)
+        g, report = building.build(ref, int(ref.structure_bytes() * share), 150_000)
         rows = [(i, c, truth[i], float(estimate(g, t))) for i, (c, t) in enumerate(twigs)]
         one = measure.error_report(s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double"))
         one = one.select(F.lit(share).alias("share"), F.lit(report["structure_bytes"]).cast("bigint").alias("structure_bytes"), F.lit(report["value_bytes"]).cast("bigint").alias("value_bytes"), "qclass", "n", F.round("err", 6).alias("err"))
