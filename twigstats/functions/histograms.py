@@ -69,8 +69,14 @@ def range_join(df: DataFrame, c: str, width: float, buckets: int) -> DataFrame:
     return df.withColumn("b", F.floor(F.col(c) / width).cast("bigint")).where(F.col("b").between(0, buckets - 1)).groupBy("b").agg(F.count(F.lit(1)).alias("n"))
 
 
+MOST_VALUES = 100_000
+
+
 def _small(df: DataFrame, c: str) -> dict[int, float]:
-    return {r.v: float(r.n) for r in exact(df, c).orderBy("v").limit(100_000).collect()}
+    rows = exact(df, c).limit(MOST_VALUES + 1).collect()
+    if len(rows) > MOST_VALUES:
+        raise ValueError(f"column {c} has over {MOST_VALUES} distinct values; coarsen it first")
+    return {r.v: float(r.n) for r in sorted(rows, key=lambda r: r.v)}
 
 
 def best_pair(df: DataFrame, c: str) -> DataFrame:
