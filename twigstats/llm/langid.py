@@ -23,8 +23,7 @@ UND = "und"
 WIDTH = 24  # bytes read from one state
 HIDDEN = 12
 SAMPLE = 150  # labelled documents a language, about
-SAMPLE_CHARS = 20_000  # longer documents are not used for training
-MOST_LANGS = 64
+SAMPLE_CHARS = 20_000  # of longer documents, training reads so many from the first letter on
 STEPS, BATCH, RATE = 350, 384, 0.02
 CACHE = 300_000
 CHUNK_CHARS = 2_000_000
@@ -187,16 +186,16 @@ def held_out(doc_id: F.Column) -> F.Column:
 def fit(docs: DataFrame, *, id_col="doc_id", text_col="text", lang_col="lang") -> Model:
     """Model from the labelled documents that are not held out.
 
-    Uses about SAMPLE documents a language, by hash, of SAMPLE_CHARS characters at most, and the MOST_LANGS most
-    frequent languages. Without labelled texts the model knows no language.
+    Uses about SAMPLE documents a language, by hash, of each SAMPLE_CHARS characters at most, and every language that labels a
+    text with a letter. Without such texts the model knows no language.
     """
     d = docs.select(F.col(id_col).alias("i"), F.col(text_col).alias("t"), F.col(lang_col).alias("l"))
-    d = d.where(~held_out(F.col("i")) & F.col("l").isNotNull() & F.col("t").isNotNull() & (F.length("t") <= SAMPLE_CHARS))
-    counts = {r["l"]: r["n"] for r in d.groupBy("l").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "l").limit(MOST_LANGS).collect()}
-    few = F.lit(False)
-    for lang, n in counts.items():
-        few = few | ((F.col("l") == lang) & (F.col("h") < int(2.0**60 * min(1.0, SAMPLE / n))))
-    got = d.withColumn("h", hash60(11, F.col("i"))).where(few).orderBy("h", "t").limit(2 * SAMPLE * MOST_LANGS).select("l", "t").collect()
+    d = d.where(~held_out(F.col("i")) & F.col("l").isNotNull() & F.col("t").rlike(r"\p{L}"))
+    counts = [(r["l"], int(2.0**60 * min(1.0, SAMPLE / r["n"]))) for r in d.groupBy("l").agg(F.count(F.lit(1)).alias("n")).collect()]
+    few = docs.sparkSession.createDataFrame(counts, "k string, below bigint")
+    got = d.withColumn("h", hash60(11, F.col("i"))).join(F.broadcast(few), F.col("l") == F.col("k")).where("h < below").orderBy("h", "t").limit(2 * SAMPLE * max(1, len(counts)))
+    window = F.regexp_extract("t", rf"(?s)\p{{L}}.{{0,{SAMPLE_CHARS - 1}}}", 0)
+    got = got.select("l", F.when(F.length("t") > SAMPLE_CHARS, window).otherwise(F.col("t")).alias("t")).collect()
     words: dict[str, list[bytes]] = {}
     for r in sorted(got, key=lambda r: (r["l"], r["t"])):
         if _LETTER.search(r["t"]):
