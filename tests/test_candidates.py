@@ -3,9 +3,10 @@ import random
 import pytest
 
 from twigstats.functions.digests import Empty, HeadTail, Histogram, SubstringTree
+from twigstats.functions.vocabulary import Runs
 from twigstats.operators import build
 from twigstats.operators.graph import SynopsisGraph
-from twigstats.operators.loss import loss_bound, merge_loss
+from twigstats.operators.loss import global_loss, loss_bound, merge_loss
 
 
 def group(kind: str, n: int) -> SynopsisGraph:
@@ -16,7 +17,7 @@ def group(kind: str, n: int) -> SynopsisGraph:
         d = {
             "NUM": lambda: Histogram(((int(near * 50), int(near * 50) + 30, 4.0), (int(near * 50) + 40, int(near * 50) + 44, 2.0))),
             "STR": lambda: SubstringTree({**{chr(97 + (int(near) + k) % 26): 1.0 + k for k in range(int(near) % 7 + 1)}, "ab": 1.0}, 9.0 + i % 3),
-            "TXT": lambda: HeadTail({f"t{(int(near) + k) % 60}": 0.1 * (k + 1) for k in range(4)}, frozenset({"x", f"y{i % 9}"}), 0.05),
+            "TXT": lambda: HeadTail(h := {(int(near) + k) % 60: 0.1 * (k + 1) for k in range(4)}, Runs.of([*h, 60, 61 + i % 9]), 0.05),
         }.get(kind[:3], Empty)()
         g.add(f"c{rng.randrange(10**9)}-{i}", "l", kind[:3], rng.randrange(1, 9), d)
     cs = list(g.label)
@@ -48,5 +49,36 @@ def test_bounds_hold(kind, mode):
     low = loss_bound(g, cs, mode)(slice(0, len(cs)))
     for i, u in enumerate(cs):
         for j, v in enumerate(cs[:i]):
-            losses = [merge_loss(g, u, v, mode)] + [build.global_structure_loss(g, u, v)] * (mode == "structure")
-            assert low[i, j] <= min(losses) * (1 + 1e-9) + 1e-12
+            assert low[i, j] <= merge_loss(g, u, v, mode) * (1 + 1e-9) + 1e-12
+
+
+@pytest.mark.parametrize("n", [30, 100])
+def test_all_pairs_take_part_in_the_global_pool(n):
+    g, most = group("NIL+", n), 60
+    g.link("up", "c", 1)
+    del g.out["up"]
+    for u in [c for c in g.label if g.label[c] == "l"]:  # no edges within the group: prices come from a table
+        g.out[u] = {c: t for c, t in g.out[u].items() if g.label[c] != "l"}
+    g.into = type(g.into)(set)
+    rng = random.Random(n)
+    for k in range(6):
+        g.add(f"p{k}", "p", "NIL", 3)
+    for c in list(g.label):
+        if g.label[c] == "l":
+            for p in rng.sample(range(6), 2):
+                g.out[f"p{p}"][c] = 3 * rng.randrange(1, 5)
+    for u, kids in g.out.items():
+        for c in kids:
+            g.into[c].add(u)
+    g.trace()
+    for _ in range(4):
+        u, v = rng.sample(sorted(c for c in g.label if g.label[c] == "p"), 2)
+        if g.label[u] == g.label[v] and sum(g.label[c] == "p" for c in g.label) > 2:
+            g.merge(u, v)
+    cs = sorted((c for c in g.label if g.label[c] == "l"), key=str)
+    every = sorted((global_loss(g, u, v) / g.saved_by_merge(u, v), i, j) for i, u in enumerate(cs) for j, v in enumerate(cs[i + 1 :], i + 1))
+    got = [x for x in build.candidates(g, len(g.label), 10**6, global_loss) if g.label[x[1]] == "l"]
+    assert len(got) == len(every)
+    got = build.candidates(g, len(g.label), most, global_loss)
+    floor = got[-1][0]
+    assert sorted(p for p, u, v in got if g.label[u] == "l") == pytest.approx([p for p, *_ in every if p <= floor + 1e-9][: sum(g.label[u] == "l" for _, u, v in got)])

@@ -8,13 +8,20 @@ from __future__ import annotations
 
 import bisect
 import heapq
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 from functools import cached_property
 
 import numpy as np
 
+from .vocabulary import Runs, Vocabulary
+
 BUCKET, SUBSTRING, HEAD, RUN, TAIL = 8, 9, 8, 8, 8
 
+#: One step of coarsening: its loss in an element with one child, the bytes it saves, and the digest behind it (to be asked
+#: for before the next step).
+Step = tuple[float, int, Callable[[], "Digest"]]
+
 
 class Digest:
     def selectivity(self, pred) -> float:
@@ -23,9 +30,26 @@ class Digest:
     def fuse(self, n: float, other: Digest, m: float) -> Digest:
         raise NotImplementedError
 
+    def coarsenings(self, b: int = 1) -> Iterator[Step]:
+        """All steps of b units each, one after the other, each the cheapest at its turn."""
+        return iter(())
+
     def next_step(self, b: int = 1) -> tuple[Digest, int] | None:
         """The digest after its cheapest step and the bytes saved; None if it cannot shrink."""
-        return None
+        step = next(self.coarsenings(b), None)
+        return step and (step[2](), step[1])
+
+    def coarsened(self, steps: int, b: int = 1) -> Digest:
+        """The digest after a number of steps."""
+        d = self
+        for n, step in enumerate(self.coarsenings(b), 1):
+            if n == steps:
+                return step[2]()
+        return d
+
+    def bare(self) -> Digest:
+        """What of it is needed to coarsen it elsewhere."""
+        return self
 
     def nbytes(self) -> int:
         return 0
@@ -51,6 +75,16 @@ class Empty(Digest):
         return 1.0, 1.0, 1.0
 
 
+def _line_products(cuts: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[float, float, float]:
+    """Sums over all integers of x^2, xy and y^2, for prefix selectivities that are linear between cuts: arithmetic series."""
+    w = np.diff(cuts)
+    s1, s2 = w * (w + 1) / 2, w * (w + 1) * (2 * w + 1) / 6
+    dx, dy = np.diff(x) / w, np.diff(y) / w
+    dot = lambda p, e, r, f: float((w * p * r + (p * f + e * r) * s1 + e * f * s2).sum())
+    x, y = x[:-1], y[:-1]
+    return dot(x, dx, x, dx), dot(x, dx, y, dy), dot(y, dy, y, dy)
+
+
 @dataclass(frozen=True)
 class Histogram(Digest):
     """Buckets (lo, hi, mass) in order, uniform inside."""
@@ -114,13 +148,7 @@ class Histogram(Digest):
         if not self.buckets or not other.buckets:
             return float(bool(self.buckets)), 0.0, float(bool(other.buckets))
         cuts, x, y = self._aligned(other)
-        w = np.diff(cuts)
-        s1, s2 = w * (w + 1) / 2, w * (w + 1) * (2 * w + 1) / 6
-        x, y = x / (self.total or 1.0), y / (other.total or 1.0)
-        dx, dy = np.diff(x) / w, np.diff(y) / w
-        dot = lambda p, e, r, f: float((w * p * r + (p * f + e * r) * s1 + e * f * s2).sum())
-        x, y = x[:-1], y[:-1]
-        return dot(x, dx, x, dx), dot(x, dx, y, dy), dot(y, dy, y, dy)
+        return _line_products(cuts, x / (self.total or 1.0), y / (other.total or 1.0))
 
     def joined(self, i: int) -> Histogram:
         """Bucket i and the next as one."""
@@ -129,17 +157,40 @@ class Histogram(Digest):
 
     def join_loss(self, i: int) -> float:
         """Squared change over prefix ranges: only those that end inside the two buckets change."""
-        x = Histogram(self.buckets[i : i + 2])
-        xx, xy, yy = x.products(x.joined(0))
-        return (xx - 2 * xy + yy) * (x.total / (self.total or 1.0)) ** 2
-
-    def next_step(self, b=1):
-        d = self
-        for _ in range(b):
-            if len(d.buckets) < 2:
-                break
-            d = d.joined(min(range(len(d.buckets) - 1), key=lambda i: (d.join_loss(i), i)))
-        return None if d is self else (d, self.nbytes() - d.nbytes())
+        return self._pair_loss(self.buckets[i], self.buckets[i + 1])
+
+    def coarsenings(self, b=1):
+        """Joins b adjacent pairs a step, found in a heap; a join changes the losses of its own two pairs only."""
+        left = dict(enumerate(self.buckets))  # by number of the first bucket in it
+        after = {i: i + 1 for i in range(len(left) - 1)}
+        before = {i + 1: i for i in range(len(left) - 1)}
+        loss = lambda i: self._pair_loss(left[i], left[after[i]])
+        heap, stamp = [(loss(i), i, 0) for i in after], dict.fromkeys(left, 0)
+        heapq.heapify(heap)
+        while len(left) > 1:
+            delta, n = 0.0, 0
+            while n < b and len(left) > 1:
+                d, i, at = heapq.heappop(heap)
+                if at != stamp.get(i):
+                    continue
+                j, delta, n = after.pop(i), delta + d, n + 1
+                left[i] = (left[i][0], left[j][1], left[i][2] + left[j][2])
+                del left[j], stamp[j]
+                before.pop(j)
+                if j in after:
+                    after[i] = after.pop(j)
+                    before[after[i]] = i
+                for k in (i, before.get(i)):
+                    if k is not None:
+                        stamp[k] += 1
+                        if k in after:
+                            heapq.heappush(heap, (loss(k), k, stamp[k]))
+            yield delta, BUCKET * n, lambda: Histogram(tuple(left[i] for i in sorted(left)))
+
+    def _pair_loss(self, x: tuple, y: tuple) -> float:
+        two = Histogram((x, y))
+        xx, xy, yy = two.products(two.joined(0))
+        return max(0.0, xx - 2 * xy + yy) * (two.total / (self.total or 1.0)) ** 2
 
 
 @dataclass(frozen=True)
@@ -220,33 +271,74 @@ class SubstringTree(Digest):
     def prune_error(self, s: str) -> float:
         return abs(self.counts[s] - self.count(s, skip=s))
 
-    def next_step(self, b=1):
+    def coarsenings(self, b=1):
+        """Prunes b substrings a step, those of least pruning error. No longer substring holds one that may be pruned under `closed`, so
+        errors in the heap stay true; under `prefix` they are taken again when popped."""
         counts = dict(self.counts)
-        d = SubstringTree(counts, self.total, self.closure, self.mode)  # its counts shrink below, before anything is memoised
-        heap = [(d.prune_error(k), k) for k in d.prunable()]
+        d = SubstringTree(counts, self.total, self.closure, self.mode)
+        longer: dict[str, int] = {}  # kept extensions that stand in the way
+        neighbours = lambda k: {k[:-1], k[1:]} if self.closure == "closed" else {k[:-1]}
+        for k in counts:
+            if len(k) > 1:
+                for p in neighbours(k):
+                    longer[p] = longer.get(p, 0) + 1
+        heap = [(d.prune_error(k), k) for k in counts if len(k) > 1 and not longer.get(k)]
         heapq.heapify(heap)
-        n = 0
-        while heap and n < b:
-            _, k = heapq.heappop(heap)
-            del counts[k]
-            n += 1
-            if n < b:
-                for p in {k[:-1], k[1:]} if self.closure == "closed" else {k[:-1]}:
-                    if p in counts and len(p) > 1 and p in d.prunable():
+        while heap:
+            gone = {}
+            while heap and len(gone) < b:
+                e, k = heapq.heappop(heap)
+                if self.closure != "closed" and (now := d.prune_error(k)) > e:
+                    heapq.heappush(heap, (now, k))
+                    continue
+                gone[k] = counts.pop(k)
+                for p in neighbours(k):
+                    longer[p] -= 1
+                    if not longer[p] and len(p) > 1 and p in counts:
                         heapq.heappush(heap, (d.prune_error(p), p))
-        return (d, SUBSTRING * n) if n else None
+            delta = sum((c - d._markov(k, None)) ** 2 for k, c in gone.items()) / (self.total or 1.0) ** 2
+            yield delta, SUBSTRING * len(gone), lambda: SubstringTree(dict(counts), self.total, self.closure, self.mode)
 
 
 @dataclass(frozen=True)
 class HeadTail(Digest):
-    """Exact fractions of head terms; for the other terms that occur, one average. Terms that do not occur are known: 0."""
+    """Exact fractions of head terms; for the other terms that occur, one average. Terms that do not occur are known: 0.
+
+    Terms are ids of a vocabulary. runs holds the ids of all terms that occur, those of the head too, as runs of consecutive ids; ids fall
+    with frequency, so runs are long where most terms are. encoding says how the 0/1 vector is charged: runs, bitmap (pages of
+    bits) or least (the smaller).
+    """
 
-    head: dict[str, float] = field(hash=False)
-    tail: frozenset[str] = frozenset()
+    head: dict[int, float] = field(hash=False)
+    runs: Runs = Runs()
     average: float = 0.0
+    words: Vocabulary | None = None
+    encoding: str = "runs"
+
+    @cached_property
+    def tail_n(self) -> int:
+        return self.runs.total - len(self.head)
+
+    @cached_property
+    def _head(self) -> tuple[np.ndarray, np.ndarray]:
+        ids = np.array(sorted(self.head), np.int64)
+        return ids, np.array([self.head[int(i)] for i in ids], float)
 
     def frequency(self, term: str) -> float:
-        return self.head.get(term, self.average if term in self.tail else 0.0)
+        tid = self.words.id(term) if self.words else None
+        return 0.0 if tid is None else self.of_id(tid)
+
+    def of_id(self, tid: int) -> float:
+        return self.head[tid] if tid in self.head else self.average if self.runs.holds(np.array([tid]))[0] else 0.0
+
+    def _of(self, ids: np.ndarray) -> np.ndarray:
+        own, f = self._head
+        at = np.searchsorted(own, ids)
+        hit = at < len(own)
+        hit[hit] = own[at[hit]] == ids[hit]
+        out = np.where(self.runs.holds(ids), self.average, 0.0)
+        out[hit] = f[at[hit]]
+        return out
 
     def selectivity(self, pred) -> float:
         fs = [self.frequency(t) for t in (pred.args if pred.op != "jaccard" else pred.args[:-1])]
@@ -260,36 +352,43 @@ class HeadTail(Digest):
         return out if pred.op == "no_terms" else 1 - out
 
     def fuse(self, n, other, m):
-        head = {t: (n * self.frequency(t) + m * other.frequency(t)) / (n + m) for t in {*self.head, *other.head}}
-        tail = (self.tail | other.tail) - set(head)
-        mass = (n * self.average * len(self.tail - set(head)) + m * other.average * len(other.tail - set(head))) / (n + m)
-        return HeadTail(head, frozenset(tail), mass / len(tail) if tail else 0.0)
+        ids = np.union1d(self._head[0], other._head[0])
+        f = (n * self._of(ids) + m * other._of(ids)) / (n + m)
+        runs = self.runs | other.runs
+        rest = lambda d: d.runs.total - int(d.runs.holds(ids).sum())  # noqa: E731  terms of a side that stay in the tail
+        tail = runs.total - len(ids)
+        mass = (n * self.average * rest(self) + m * other.average * rest(other)) / (n + m)
+        return HeadTail(dict(zip(ids.tolist(), f.tolist(), strict=True)), runs, mass / tail if tail else 0.0, self.words or other.words, self.encoding)
 
-    def runs(self) -> int:
-        """Runs of the 0/1 vector over the sorted terms of the digest: an upper bound of the encoded size is one a term."""
-        return max(1, len(self.tail) // 8)
+    def bare(self):
+        return HeadTail(self.head, self.runs, self.average, None, self.encoding)
 
     def nbytes(self):
-        return HEAD * len(self.head) + (TAIL + RUN * self.runs() if self.tail else 0)
+        if not self.runs.total:
+            return 0
+        bits = {"runs": RUN * len(self.runs), "bitmap": self.runs.bitmap_bytes()}
+        return HEAD * len(self.head) + TAIL + bits.get(self.encoding, min(bits.values()))
 
     def probes(self):
-        return max(1, len(self.head) + len(self.tail))
+        return max(1, self.runs.total)
 
     def products(self, other):
-        xx = sum(v * v for v in self.head.values()) + len(self.tail) * self.average**2
-        yy = sum(v * v for v in other.head.values()) + len(other.tail) * other.average**2
-        xy = sum(v * other.frequency(t) for t, v in self.head.items())
-        xy += sum(v * self.average for t, v in other.head.items() if t in self.tail)
-        return xx, xy + self.average * other.average * len(self.tail & other.tail), yy
-
-    def next_step(self, b=1):
-        if not self.head:
-            return None
-        down = sorted(self.head, key=lambda t: (self.head[t], t))[:b]
-        k = len(self.tail)
-        avg = (k * self.average + sum(self.head[t] for t in down)) / (k + len(down))
-        d = HeadTail({t: v for t, v in self.head.items() if t not in set(down)}, self.tail | set(down), avg)
-        return d, HEAD * len(down)
+        xx = float((self._head[1] ** 2).sum()) + self.tail_n * self.average**2
+        yy = float((other._head[1] ** 2).sum()) + other.tail_n * other.average**2
+        ids = np.union1d(self._head[0], other._head[0])
+        both = self.runs.common(other.runs) - int((self.runs.holds(ids) & other.runs.holds(ids)).sum())
+        return xx, float(self._of(ids) @ other._of(ids)) + self.average * other.average * both, yy
+
+    def coarsenings(self, b=1):
+        """Moves the b least frequent head terms into the tail, whose average takes them in."""
+        order = sorted(self.head, key=lambda t: (self.head[t], -t))
+        k, average = self.tail_n, self.average
+        for i in range(0, len(order), b):
+            down = [self.head[t] for t in order[i : i + b]]
+            new = (k * average + sum(down)) / (k + len(down))
+            delta = k * (average - new) ** 2 + sum((f - new) ** 2 for f in down)
+            k, average = k + len(down), new
+            yield delta, HEAD * len(down), lambda at=i + len(down), new=new: HeadTail({t: self.head[t] for t in order[at:]}, self.runs, new, self.words, self.encoding)
 
 
 @dataclass(frozen=True)
@@ -305,7 +404,12 @@ class Haar(Digest):
     def of(freq: dict[int, float], keep: int | None = None) -> Haar:
         low, high = min(freq), max(freq)
         levels = max(1, (high - low).bit_length())
-        sums, coef = {v - low: float(c) for v, c in freq.items()}, {}
+        d = Haar(Haar._coefficients({v - low: float(c) for v, c in freq.items()}, levels), levels, low, sum(freq.values()))
+        return d if keep is None else d.kept(keep)
+
+    @staticmethod
+    def _coefficients(sums: dict[int, float], levels: int) -> dict[tuple[int, int], float]:
+        coef: dict[tuple[int, int], float] = {}
         for level in range(levels, 0, -1):
             up: dict[int, float] = {}
             for i, s in sums.items():
@@ -313,9 +417,8 @@ class Haar(Digest):
                 sign = 1 if i % 2 == 0 else -1
                 coef[level, i >> 1] = coef.get((level, i >> 1), 0.0) + sign * s
             sums = up
-        coef[0, 0] = sums[0]
-        d = Haar({k: v for k, v in coef.items() if v}, levels, low, sum(freq.values()))
-        return d if keep is None else d.kept(keep)
+        coef[0, 0] = sums.get(0, 0.0)
+        return {k: v for k, v in coef.items() if v or k == (0, 0)}
 
     def kept(self, n: int) -> Haar:
         size = lambda k: (-abs(self.coef[k]) / 2 ** ((self.levels - k[0]) / 2), k)
@@ -351,25 +454,59 @@ class Haar(Digest):
             out, s = (out + left, right) if at else (out, left)
         return out
 
+    def spread(self, low: int, levels: int) -> Haar:
+        """The same values over a wider domain that starts at `low`. Kept cells move to new coefficients, at most `levels` for each."""
+        if (self.low, self.levels) == (low, levels):
+            return self
+        cells = {self.low + i: c for i in range(1 << self.levels) if (c := self.cell(self.low + i))} if self.levels <= 16 else self._steps()
+        out = Haar._coefficients({v - low: c for v, c in cells.items()}, levels)
+        size = lambda k: (-abs(out[k]) / 2 ** ((levels - k[0]) / 2), k)
+        top = sorted((k for k in out if k != (0, 0)), key=size)[: max(0, len(self.coef) - 1 + abs(levels - self.levels))]
+        return Haar({k: out[k] for k in [(0, 0), *top] if k in out}, levels, low, self.total)
+
+    def _steps(self) -> dict[int, float]:
+        """Cells between the edges of kept coefficients, each block's mass at its middle, for domains too wide to list."""
+        edges = {0, 1 << self.levels}
+        for level, i in self.coef:
+            if level:
+                width = 1 << (self.levels - level)
+                edges |= {2 * i * width, (2 * i + 1) * width, (2 * i + 2) * width}
+        edges = sorted(edges)
+        return {self.low + (a + b) // 2: m for a, b in zip(edges, edges[1:], strict=False) if (m := self._prefix(self.low + b - 1) - self._prefix(self.low + a - 1))}
+
     def fuse(self, n, other, m):
+        low = min(self.low, other.low)
+        levels = max(1, (max(self.low + (1 << self.levels), other.low + (1 << other.levels)) - 1 - low).bit_length())
         if (self.low, self.levels) != (other.low, other.levels):
-            raise ValueError("wavelet digests fuse over one domain")
+            return self.spread(low, levels).fuse(n, other.spread(low, levels), m)
         return Haar({k: self.coef.get(k, 0.0) + other.coef.get(k, 0.0) for k in {*self.coef, *other.coef}}, self.levels, self.low, self.total + other.total)
 
     def nbytes(self):
         return BUCKET * len(self.coef)
 
-    def next_step(self, b=1):
-        if len(self.coef) < 2:
-            return None
-        d = self.kept(max(1, len(self.coef) - b))
-        return d, self.nbytes() - d.nbytes()
+    def coarsenings(self, b=1):
+        d = self
+        while len(d.coef) > 1:
+            after = d.kept(max(1, len(d.coef) - b))
+            xx, xy, yy = d.products(after)
+            yield max(0.0, xx - 2 * xy + yy), d.nbytes() - after.nbytes(), lambda after=after: after
+            d = after
+
+    def _line(self) -> tuple[np.ndarray, np.ndarray]:
+        """Points and mass of the values before them: linear between the edges of the coefficients' cells."""
+        edges = {0, 1 << self.levels}
+        for level, i in self.coef:
+            if level:
+                width = 1 << (self.levels - level)
+                edges |= {2 * i * width, (2 * i + 1) * width, (2 * i + 2) * width}
+        cuts = sorted(edges)
+        return np.array(cuts, float) + self.low, np.array([self._prefix(self.low + c - 1) for c in cuts])
 
     def products(self, other):
-        vs = range(min(self.low, other.low), max(self.low + (1 << self.levels), other.low + (1 << other.levels)))
-        x = [self._prefix(v) / (self.total or 1.0) for v in vs]
-        y = [other._prefix(v) / (other.total or 1.0) for v in vs]
-        return sum(p * p for p in x), sum(p * r for p, r in zip(x, y, strict=True)), sum(r * r for r in y)
+        """Prefix ranges, as for histograms: cumulative mass is linear between the edges of either."""
+        a, b = self._line(), other._line()
+        cuts = np.unique(np.concatenate([a[0], b[0]]))
+        return _line_products(cuts, np.interp(cuts, *a) / (self.total or 1.0), np.interp(cuts, *b) / (other.total or 1.0))
 
 
 @dataclass(frozen=True)
@@ -396,8 +533,13 @@ class Sample(Digest):
     def nbytes(self):
         return BUCKET * len(self.rows)
 
-    def next_step(self, b=1):
-        return (Sample(self.rows[: len(self.rows) - b], self.total, len(self.rows) - b), BUCKET * b) if len(self.rows) > b else None
+    def coarsenings(self, b=1):
+        d = self
+        while len(d.rows) > b:
+            after = Sample(d.rows[: len(d.rows) - b], self.total, len(d.rows) - b)
+            xx, xy, yy = d.products(after)
+            yield max(0.0, xx - 2 * xy + yy), BUCKET * b, lambda after=after: after
+            d = after
 
     def products(self, other):
         cuts = sorted({*self.values, *other.values})

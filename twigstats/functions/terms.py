@@ -27,6 +27,11 @@ def dictionary(df: DataFrame, text: str, most: int | None = None) -> DataFrame:
     if most is not None:
         top = freq.orderBy(F.desc("df"), "term").limit(most)
         return top.withColumn("tid", F.row_number().over(W.orderBy(F.desc("df"), "term")).cast("bigint"))
+    return numbered(freq)
+
+
+def numbered(freq: DataFrame) -> DataFrame:
+    """(term, df, tid) of a frame (term, df): ids from 1 by falling df, then term."""
     sizes = freq.groupBy("df").agg(F.count(F.lit(1)).alias("c"))
     before = F.coalesce(F.sum("c").over(W.orderBy(F.desc("df")).rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
     sizes = sizes.select(F.col("df").alias("df_"), before.alias("base"))

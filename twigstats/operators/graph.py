@@ -5,18 +5,22 @@ It is bounded by its own size (a reference above `most` clusters is refused; bui
 
 from __future__ import annotations
 
-import pickle
 from collections import defaultdict
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.digests import Digest, Empty, HeadTail, Histogram, SubstringTree
-from ..functions.terms import terms
+from ..functions.digests import Digest, Empty, Haar, HeadTail, Histogram, Sample, SubstringTree
+from ..functions.terms import numbered, terms
+from ..functions.textual import id_runs
+from ..functions.vocabulary import Runs, Vocabulary
 from ..sources.forest import ROOT, Forest
+from .store import saved
 from .synopsis import EDGE, NODE
 
 MOST_CLUSTERS = 200_000
+MOST_TERMS = 1_000_000  # of a larger vocabulary only head terms are held; the others are looked up when a twig names them
 
 
 class SynopsisGraph:
@@ -28,6 +32,8 @@ class SynopsisGraph:
         self.out: dict = defaultdict(dict)  # cluster -> {child: total}
         self.into: dict = defaultdict(set)
         self.depth = 0  # depth of the summarised tree, which bounds descendant walks
+        self.above: dict | None = None  # see trace()
+        self.weight: dict = {}
 
     def add(self, cid, label: str, vtype: str, cnt: float, digest: Digest | None = None) -> None:
         self.label[cid], self.vtype[cid], self.cnt[cid], self.digest[cid] = label, vtype, cnt, digest or Empty()
@@ -41,11 +47,22 @@ class SynopsisGraph:
         return next(c for c, x in self.label.items() if x == ROOT)
 
     def copy(self) -> SynopsisGraph:
-        return pickle.loads(pickle.dumps(self))
+        """Digests do not change, so both graphs share them."""
+        g = SynopsisGraph()
+        g.label, g.vtype, g.cnt, g.digest, g.weight, g.depth = dict(self.label), dict(self.vtype), dict(self.cnt), dict(self.digest), dict(self.weight), self.depth
+        g.out.update((u, dict(x)) for u, x in self.out.items())
+        g.into.update((u, set(x)) for u, x in self.into.items())
+        g.above = self.above and {u: dict(x) for u, x in self.above.items()}
+        return g
 
     def avg(self, u, v) -> float:
         return self.out[u].get(v, 0) / self.cnt[u]
 
+    def trace(self) -> None:
+        """Keeps count of the clusters as they are now, the reference classes: above[u] = {class: children that each of its elements has in u}."""
+        self.weight = dict(self.cnt)
+        self.above = {u: {p: self.out[p][u] / self.cnt[p] for p in self.into.get(u, ())} for u in self.label}
+
     def structure_bytes(self) -> int:
         return NODE * len(self.label) + EDGE * sum(len(x) for x in self.out.values())
 
@@ -57,6 +74,9 @@ class SynopsisGraph:
         if (self.label[u], self.vtype[u]) != (self.label[v], self.vtype[v]) or u == v:
             raise ValueError("only different clusters of one tag and value type merge")
         self.digest[u] = self.digest[u].fuse(self.cnt[u], self.digest[v], self.cnt[v])
+        if self.above is not None:
+            for p, k in self.above.pop(v).items():
+                self.above[u][p] = self.above[u].get(p, 0.0) + k
         self.cnt[u] += self.cnt[v]
         for c, t in list(self.out.pop(v, {}).items()):
             self.into[c].discard(v)
@@ -89,47 +109,97 @@ class SynopsisGraph:
         assert all(c in self.label for x in self.out.values() for c in x)
 
 
-def value_digests(values: DataFrame, vtype: str, *, buckets=64, q=8, most_substrings=400, head=200, closure="closed") -> dict[str, Digest]:
-    """Digests per cid of a frame (cid, value). Counting is distributed; each cluster's digest is small."""
+def value_digests(values: DataFrame, vtype: str, *, buckets=64, q=8, most_substrings: int | None = None, head: int | None = 200, closure="closed", numbers="histogram", keep=64, seed=7) -> dict[str, Digest]:
+    """Digests per cid of a frame (cid, value). Counting is distributed; what reaches the driver is as large as the digests.
+
+    numbers: histogram (at most `buckets`), wavelet (of the exact frequencies, `keep` coefficients) or sample (the `keep` values of
+    least hash). Substring trees are whole up to length q unless most_substrings is given; symbols are kept in any case. head: exact terms of a
+    text digest (None: all).
+    """
     values = values.where("value IS NOT NULL")
     if vtype == "NUM":
-        n = values.groupBy("cid", "value").agg(F.count(F.lit(1)).alias("n"))
-        points = ", ".join(f"{i / buckets}D" for i in range(1, buckets))
-        edges = values.groupBy("cid").agg(F.expr(f"percentile_approx(value, array({points}))").alias("cuts"), F.max("value").alias("hi"))
-        edges = edges.join(n.groupBy("cid").agg(F.count(F.lit(1)).alias("k")), "cid")
-        cuts = edges.select("cid", F.explode(F.array_distinct(F.concat("cuts", F.array("hi")))).alias("upto"), "k")
-        few = edges.where(F.col("k") <= buckets).select("cid").withColumn("few", F.lit(True))
-        n = n.join(few, "cid", "left")
-        cuts = cuts.where(F.col("k") > buckets).groupBy("cid").agg(F.sort_array(F.collect_list("upto")).alias("cuts"))  # at most `buckets` values
-        n = n.join(cuts, "cid", "left")
-        # the first cut that is not below the value
-        b = F.when(F.col("few"), F.col("value")).otherwise(F.array_min(F.filter("cuts", lambda c: c >= F.col("value"))))
-        rows = n.withColumn("b", b).groupBy("cid", "b").agg(F.min("value").alias("lo"), F.max("value").alias("hi"), F.sum("n").alias("n")).collect()
-        out: dict[str, list] = defaultdict(list)
-        for r in rows:
-            out[r.cid].append((r.lo, r.hi, float(r.n)))
-        return {c: Histogram(tuple(sorted(x))) for c, x in out.items()}
+        return {"histogram": lambda: _histograms(values, buckets), "wavelet": lambda: _wavelets(values, keep), "sample": lambda: _samples(values, keep, seed)}[numbers]()
     if vtype == "STR":
         subs = F.expr(f"array_distinct(flatten(transform(sequence(1, least({q}, length(value))), n -> transform(sequence(1, length(value) - n + 1), i -> substring(value, i, n)))))")
         each = values.where("value <> ''").select("cid", F.explode(subs).alias("s")).groupBy("cid", "s").agg(F.count(F.lit(1)).alias("n"))
-        top = each.withColumn("k", F.expr("row_number() OVER (PARTITION BY cid ORDER BY if(length(s) = 1, 0, 1), n DESC, length(s), s)")).where(F.col("k") <= most_substrings)
+        if most_substrings is not None:  # every prefix and suffix of a kept substring is at least as frequent and shorter, so it is kept too
+            each = each.withColumn("k", F.expr("row_number() OVER (PARTITION BY cid ORDER BY n DESC, length(s), s)")).where((F.col("k") <= most_substrings) | (F.length("s") == 1))
         total = {r.cid: float(r.n) for r in values.groupBy("cid").agg(F.count(F.lit(1)).alias("n")).collect()}
         counts: dict[str, dict[str, float]] = defaultdict(dict)
-        for r in top.collect():
+        for r in each.select("cid", "s", "n").toLocalIterator():
             counts[r.cid][r.s] = float(r.n)
-        # every prefix and suffix of a kept substring is at least as frequent and shorter, so it is kept too
         return {c: SubstringTree(counts[c], t, closure) for c, t in total.items()}
-    t = values.select("cid", F.explode(terms(F.col("value"))).alias("term")).groupBy("cid", "term").agg(F.count(F.lit(1)).alias("n"))
+    return _texts(values, head)
+
+
+def _histograms(values: DataFrame, buckets: int) -> dict[str, Digest]:
+    n = values.groupBy("cid", "value").agg(F.count(F.lit(1)).alias("n"))
+    points = ", ".join(f"{i / buckets}D" for i in range(1, buckets))
+    edges = values.groupBy("cid").agg(F.expr(f"percentile_approx(value, array({points}))").alias("cuts"), F.max("value").alias("hi"))
+    k = n.groupBy("cid").agg(F.count(F.lit(1)).alias("k"))
+    cuts = edges.join(k, "cid").select("cid", F.when(F.col("k") > buckets, F.sort_array(F.array_distinct(F.concat("cuts", F.array("hi"))))).alias("cuts"))
+    n = n.join(cuts, "cid")
+    # the first cut that is not below the value; a cluster of few values has a bucket for each
+    b = F.when(F.col("cuts").isNull(), F.col("value")).otherwise(F.array_min(F.filter("cuts", lambda c: c >= F.col("value"))))
+    rows = n.withColumn("b", b).groupBy("cid", "b").agg(F.min("value").alias("lo"), F.max("value").alias("hi"), F.sum("n").alias("n")).collect()
+    out: dict[str, list] = defaultdict(list)
+    for r in rows:
+        out[r.cid].append((r.lo, r.hi, float(r.n)))
+    return {c: Histogram(tuple(sorted(x))) for c, x in out.items()}
+
+
+def _wavelets(values: DataFrame, keep: int) -> dict[str, Digest]:
+    from ..functions.histograms import haar_coefficients
+
+    out: dict[str, dict] = defaultdict(dict)
+    top = haar_coefficients(values, "value", keep, "cid")
+    about: dict = {}
+    for r in top.collect():
+        out[r.cid][r.level, r.idx] = r.coefficient
+        about[r.cid] = (r.low, r.levels)
+    return {c: Haar(coef, about[c][1], about[c][0], coef[0, 0]) for c, coef in out.items()}
+
+
+def _samples(values: DataFrame, keep: int, seed: int) -> dict[str, Digest]:
+    """Values of one cluster have no key here; equal values are told apart by their number, found after counting them."""
+    n = values.groupBy("cid", "value").agg(F.count(F.lit(1)).alias("n"))
+    h = n.select("cid", "value", "n", F.explode(F.sequence(F.lit(1), F.least("n", F.lit(keep)))).alias("i")).withColumn("h", F.xxhash64("value", "i", F.lit(seed)))
+    top = h.withColumn("k", F.expr("row_number() OVER (PARTITION BY cid ORDER BY h, value)")).where(F.col("k") <= keep)
+    total = {r.cid: float(r.n) for r in n.groupBy("cid").agg(F.sum("n").alias("n")).collect()}
+    rows: dict[str, list] = defaultdict(list)
+    for r in top.collect():
+        rows[r.cid].append((r.h, r.value))
+    return {c: Sample(tuple(sorted(x)), total[c], keep) for c, x in rows.items()}
+
+
+def _texts(values: DataFrame, head: int | None) -> dict[str, Digest]:
+    """Head terms and runs of the ids of all terms: the vocabulary itself stays distributed if it is large."""
     sizes = {r.cid: r.n for r in values.groupBy("cid").agg(F.count(F.lit(1)).alias("n")).collect()}
-    ranked = t.withColumn("k", F.expr("row_number() OVER (PARTITION BY cid ORDER BY n DESC, term)"))
-    heads: dict[str, dict[str, float]] = defaultdict(dict)
-    for r in ranked.where(F.col("k") <= head).collect():
-        heads[r.cid][r.term] = r.n / sizes[r.cid]
-    tails = {r.cid: (r.terms, r.mass) for r in ranked.where(F.col("k") > head).groupBy("cid").agg(F.collect_list("term").alias("terms"), F.sum("n").alias("mass")).collect()}
+    n = saved(values.select("cid", F.explode(terms(F.col("value"))).alias("term")).groupBy("cid", "term").agg(F.count(F.lit(1)).alias("n")))
+    words = saved(numbered(n.groupBy("term").agg(F.sum("n").alias("df"))).select("term", "tid"))
+    ids = saved(n.join(words, "term").select("cid", "term", "tid", "n"))
+    ranked = ids if head is None else ids.withColumn("k", F.expr("row_number() OVER (PARTITION BY cid ORDER BY n DESC, tid)")).where(F.col("k") <= head)
+    heads: dict[str, dict[int, float]] = defaultdict(dict)
+    mass: dict[str, float] = defaultdict(float)
+    known: dict[str, int] = {}
+    for r in ranked.select("cid", "term", "tid", "n").collect():
+        heads[r.cid][r.tid] = r.n / sizes[r.cid]
+        mass[r.cid] -= r.n
+        known[r.term] = r.tid
+    for r in ids.groupBy("cid").agg(F.sum("n").alias("n")).collect():
+        mass[r.cid] += r.n
+    spans: dict[str, list] = defaultdict(list)
+    for r in id_runs(ids, "cid").collect():
+        spans[r.cid].append((r.start, r.start + r.len))
+    if words.limit(MOST_TERMS + 1).count() <= MOST_TERMS:
+        vocabulary = Vocabulary({r.term: r.tid for r in words.collect()})
+    else:
+        vocabulary = Vocabulary(known, words)
     out = {}
-    for c, n in sizes.items():
-        ts, mass = tails.get(c, ([], 0))
-        out[c] = HeadTail(heads[c], frozenset(ts), mass / n / len(ts) if ts else 0.0)
+    for c, size in sizes.items():
+        runs = Runs(*(np.array(x, np.int64) for x in zip(*sorted(spans[c]), strict=True))) if spans[c] else Runs()
+        rest = runs.total - len(heads[c])
+        out[c] = HeadTail(heads[c], runs, mass[c] / size / rest if rest else 0.0, vocabulary)
     return out
 
 
@@ -138,12 +208,13 @@ def reference_graph(forest: Forest, *, quantise: str | None = None, kinds: str =
 
     Leaf clusters follow the class of their owner; with kinds='tag' one cluster per leaf tag and type.
     """
-    from .reference import reference
+    from .reference import reference, shape
     from .synopsis import tag_synopsis
 
     g = SynopsisGraph()
     g.depth = 1 + max(len(forest.spec.path(t.name)) for t in forest.spec.tags)
     types = forest.spec.vtypes()
+    members: dict[str, DataFrame] = {}
     if kinds == "tag":
         clusters, edges = (x.collect() for x in tag_synopsis(forest))
         for r in clusters:
@@ -152,6 +223,7 @@ def reference_graph(forest: Forest, *, quantise: str | None = None, kinds: str =
             g.link(r.src, r.dst, r.total)
     else:
         c, e, members = reference(forest, quantise=quantise)
+        c = saved(c)
         if c.limit(most + 1).count() > most:
             raise ValueError(f"the reference has over {most} clusters; use quantise='log2'")
         for r in c.collect():
@@ -160,23 +232,26 @@ def reference_graph(forest: Forest, *, quantise: str | None = None, kinds: str =
             g.link(r.src, r.dst, r.total)
     values: dict[str, list[DataFrame]] = defaultdict(list)
     for t in forest.spec.tags:
+        if not t.leaves:
+            continue
         d = forest.wide(t.name)
-        if kinds != "tag" and t.leaves:
+        if kinds != "tag":
             m = members[t.name].where("cid IS NOT NULL")
             if t.key:
                 d = d.join(m.select(F.col("eid").alias("m_"), "cid"), d["eid"] == F.col("m_"))
-            else:  # elements without a key have one shape per set of present leaves; the parent's class tells the rest
-                shapes = m.select("pid", "cid").distinct()
-                d = d.join(shapes.select(F.col("pid").alias("m_"), "cid"), d["pid"] == F.col("m_"))
+            else:  # elements without a key have no children: the parent and the leaves that are present tell the class
+                m = m.select(F.col("pid").alias("m_"), F.col("cls").alias("c_"), "cid").distinct()
+                d = d.withColumn("cls", F.md5(shape(t)))
+                d = d.join(m, (d["pid"] == m["m_"]) & (d["cls"] == m["c_"]))
+            for r in d.groupBy("cid").agg(*[F.count(x.tag).alias(f"n_{x.tag}") for x in t.leaves]).collect():
+                for x in t.leaves:
+                    if n := r[f"n_{x.tag}"]:
+                        g.add(f"{r.cid}/{x.tag}", x.tag, x.vtype, n)
+                        g.link(r.cid, f"{r.cid}/{x.tag}", n)
         for x in t.leaves:
-            cid = F.lit(x.tag) if kinds == "tag" else F.concat("cid", F.lit("/" + x.tag))
-            v = d.select(cid.alias("cid"), F.col(x.tag).alias("value")).where("value IS NOT NULL")
-            if kinds != "tag":
-                for r in v.groupBy("cid").agg(F.count(F.lit(1)).alias("n")).collect():
-                    g.add(r.cid, x.tag, x.vtype, r.n)
-                    g.link(r.cid.rsplit("/", 1)[0], r.cid, r.n)
             if x.vtype in value_types and (value_paths is None or f"{t.name}/{x.tag}" in value_paths):
-                values[x.vtype].append(v)
+                cid = F.lit(x.tag) if kinds == "tag" else F.concat("cid", F.lit("/" + x.tag))
+                values[x.vtype].append(d.select(cid.alias("cid"), F.col(x.tag).alias("value")).where("value IS NOT NULL"))
     for vtype, frames in values.items():
         v = frames[0]
         for f in frames[1:]:

@@ -2,15 +2,22 @@
 
 Classes are found from the leaves up: an element's signature is the sorted list of its children's classes with their counts, hashed to
 128 bits. Going down again, a class is split by the class of its parent, which keeps it count-stable. Only
-(parent, class) pairs are shuffled, first with counts per pair, so a giant parent costs one row per distinct child class.
+(parent, class) pairs are shuffled, first with counts per pair, so a giant parent costs one row per distinct child class. The classes
+of each tag are saved once: what is above or below a tag reads them and does not find them again.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.forest import ROOT, Forest
+from ..sources.forest import ROOT, Forest, Tag
+from .store import saved
+
+
+def shape(t: Tag) -> Column:
+    """Which leaves of an element are present."""
+    return F.concat_ws("", F.lit(t.name + "|"), *[F.when(F.col(x.tag).isNotNull(), "1").otherwise("0") for x in t.leaves])
 
 
 def _bin(c, quantise: str | None):
@@ -25,8 +32,7 @@ def count_stable(forest: Forest, *, quantise: str | None = None, depth: int | No
         if (tag, k) in memo:
             return memo[tag, k]
         t = forest.spec.tag(tag)
-        shape = F.concat_ws("", F.lit(tag + "|"), *[F.when(F.col(x.tag).isNotNull(), "1").otherwise("0") for x in t.leaves])
-        d = forest.wide(tag).select("eid", "pid", shape.alias("shape"))
+        d = forest.wide(tag).select("eid", "pid", shape(t).alias("shape"))
         kids = [] if k == 0 else forest.spec.children(tag)
         parts = [of(c.name, None if k is None else k - 1).select("pid", "cls") for c in kids]
         if parts:
@@ -40,7 +46,8 @@ def count_stable(forest: Forest, *, quantise: str | None = None, depth: int | No
             cls = F.md5(F.concat_ws("|", "shape", F.coalesce("sig", F.lit("[]"))))
         else:
             cls = F.md5(F.col("shape"))
-        memo[tag, k] = d.select("eid", "pid", cls.alias("cls"))
+        d = d.select("eid", "pid", cls.alias("cls"))
+        memo[tag, k] = saved(d) if parts else d  # without children it is a projection of the table
         return memo[tag, k]
 
     return {t.name: of(t.name, depth) for t in forest.spec.tags}
@@ -58,12 +65,13 @@ def single_path(forest: Forest, classes: dict[str, DataFrame], *, mode: str = "c
             out[t.name] = d.withColumn("path_cls", F.col("cls"))
         else:
             above = out[t.parent].select(F.col("eid").alias("p_"), F.col("path_cls").alias("up"))
-            out[t.name] = d.join(above, d["pid"] == above["p_"]).select("eid", "pid", "cls", F.md5(F.concat_ws("|", "cls", "up")).alias("path_cls"))
+            d = d.join(above, d["pid"] == above["p_"]).select("eid", "pid", "cls", F.md5(F.concat_ws("|", "cls", "up")).alias("path_cls"))
+            out[t.name] = saved(d) if forest.spec.children(t.name) else d
     return out
 
 
 def reference(forest: Forest, *, quantise: str | None = None, mode: str = "class") -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(clusters, edges, membership) with leaves: cid 'tag|hash' or 'tag|hash/leaf'. membership: tag, eid, pid, cid of inner elements."""
+    """(clusters, edges, membership) with leaves: cid 'tag|hash' or 'tag|hash/leaf'. membership: eid, pid, cls, cid of inner elements per tag."""
     paths = single_path(forest, count_stable(forest, quantise=quantise), mode=mode)
     spark = forest.spark
     clusters = spark.createDataFrame([(ROOT, ROOT, "NIL", 1)], "cid string, label string, vtype string, cnt bigint")
@@ -71,7 +79,7 @@ def reference(forest: Forest, *, quantise: str | None = None, mode: str = "class
     members: dict[str, DataFrame] = {}
     for t in forest.spec.tags:
         cid = F.concat(F.lit(t.name + "|"), F.col("path_cls"))
-        m = members[t.name] = paths[t.name].select("eid", "pid", cid.alias("cid"))
+        m = members[t.name] = paths[t.name].select("eid", "pid", "cls", cid.alias("cid"))
         clusters = clusters.unionByName(m.groupBy("cid").agg(F.count(F.lit(1)).alias("cnt")).select("cid", F.lit(t.name).alias("label"), F.lit("NIL").alias("vtype"), "cnt"))
         if t.parent == ROOT:
             edges = edges.unionByName(m.groupBy("cid").agg(F.count(F.lit(1)).alias("total")).select(F.lit(ROOT).alias("src"), F.col("cid").alias("dst"), "total"))

@@ -10,25 +10,50 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.twig import Node, parse
+from ..plans.twig import Node, arrived, climb, edge_path, many_ways, parse
 from .graph import SynopsisGraph, value_digests
 
 
-def _match(e: DataFrame, node: Node, depth: int) -> DataFrame:
-    """(eid, pid, t): tuples of the elements that match a node, t > 0."""
+def _own(e: DataFrame, node: Node) -> DataFrame:
+    """Elements that fit a step's tag and predicates."""
     d = e if node.tag == "*" else e.where(F.col("label") == node.tag)
     for p in node.preds:
         d = d.where((F.col("vtype") == p.vtype) & F.coalesce(p.column(F.col("num" if p.vtype == "NUM" else "str")), F.lit(False)))
-    d = d.select("eid", "pid", F.lit(1).cast("bigint").alias("t"))
+    return d
+
+
+def _threaded(e: DataFrame, way: list[Node], last: Node, depth: int) -> DataFrame:
+    """(pid, s): matches of `last` below each element that the unmarked steps between lead to, each counted once."""
+    steps = [*way, last]
+    up = e.select(F.col("eid").alias("u_"), F.col("pid").alias("up_"))
+    for i, w in enumerate(way):  # which elements a step fits
+        f = _match(e, Node(w.axis, w.tag, w.preds, w.branches), depth).select(F.col("eid").alias("f_"), F.lit(1).alias(f"fit{i}"))
+        up = up.join(f, up["u_"] == f["f_"], "left").drop("f_")
+    level = _match(e, last, depth).groupBy("pid").agg(F.sum("t").alias("s")).withColumn("n", F.lit(1 << 2 * len(way)))
+    parts = []
+    for _ in range(depth):
+        parts.append(level.where(arrived(F.col("n"), steps) == 1).select("pid", "s"))
+        state = climb(F.col("n"), steps, [F.coalesce(f"fit{i}", F.lit(0)) for i in range(len(way))])
+        level = level.join(up, level["pid"] == up["u_"]).groupBy(F.col("up_").alias("pid"), state.alias("n")).agg(F.sum("s").alias("s")).where("pid IS NOT NULL")
+    return reduce(DataFrame.unionByName, parts).groupBy("pid").agg(F.sum("s").alias("s"))
+
+
+def _match(e: DataFrame, node: Node, depth: int) -> DataFrame:
+    """(eid, pid, t): tuples of the elements that match a node, t > 0."""
+    d = _own(e, node).select("eid", "pid", F.lit(1).cast("bigint").alias("t"))
     up = e.select(F.col("eid").alias("u_"), F.col("pid").alias("up_"))
     for child, filters in [*[(b, True) for b in node.branches], *[(c, False) for c in node.children]]:
-        got = _match(e, child, depth).groupBy("pid").agg(F.sum("t").alias("s"))
-        if child.axis == "//":  # what is below an element also is below its parent
-            parts, level = [got], got
-            for _ in range(depth):
-                level = level.join(up, level["pid"] == up["u_"]).groupBy(F.col("up_").alias("pid")).agg(F.sum("s").alias("s")).where("pid IS NOT NULL")
-                parts.append(level)
-            got = reduce(DataFrame.unionByName, parts).groupBy("pid").agg(F.sum("s").alias("s"))
+        way, last = edge_path(child)
+        if many_ways(way, last):
+            got = _threaded(e, way, last, depth)
+        else:
+            got = _match(e, child, depth).groupBy("pid").agg(F.sum("t").alias("s"))
+            if child.axis == "//":  # what is below an element also is below its parent
+                parts, level = [got], got
+                for _ in range(depth):
+                    level = level.join(up, level["pid"] == up["u_"]).groupBy(F.col("up_").alias("pid")).agg(F.sum("s").alias("s")).where("pid IS NOT NULL")
+                    parts.append(level)
+                got = reduce(DataFrame.unionByName, parts).groupBy("pid").agg(F.sum("s").alias("s"))
         got = got.select(F.col("pid").alias("k_"), "s")
         d = d.join(got, d["eid"] == got["k_"], "left_semi") if filters else d.join(got, d["eid"] == got["k_"]).select("eid", "pid", (F.col("t") * F.col("s")).alias("t"))
     return d
@@ -37,7 +62,7 @@ def _match(e: DataFrame, node: Node, depth: int) -> DataFrame:
 def exact_count_tall(elements: DataFrame, twig: Node | str, depth: int) -> DataFrame:
     """One row, tuples. elements holds the root element (pid null); depth bounds the levels below it."""
     node = parse(twig) if isinstance(twig, str) else twig
-    top = Node("/", "db", children=[node])
+    top = Node("/", "db", children=[node], variable=True)
     root = elements.where("pid IS NULL").select(F.first("label")).first()[0]
     top.tag = root
     return _match(elements, top, depth).where("pid IS NULL").agg(F.coalesce(F.sum("t"), F.lit(0)).cast("bigint").alias("tuples"))

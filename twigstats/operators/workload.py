@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import random
 
+import numpy as np
+
 from ..functions.digests import HeadTail, Histogram, SubstringTree
 from ..plans.twig import Node, Pred
 from ..sources.forest import ROOT
@@ -20,9 +22,15 @@ def _predicate(g: SynopsisGraph, c, rng: random.Random) -> Pred | None:
         return Pred("in", [d.buckets[i][0], d.buckets[j][1]])
     if isinstance(d, SubstringTree) and d.counts:
         return Pred("contains", [rng.choice(sorted(s for s in d.counts if len(s) <= 5 and "'" not in s) or sorted(d.counts))])
-    if isinstance(d, HeadTail) and (d.head or d.tail):
-        pool = sorted(d.head) if d.head and (rng.random() < 0.7 or not d.tail) else sorted(d.tail)
-        return Pred("has_terms", [rng.choice(pool)])
+    if isinstance(d, HeadTail) and d.runs.total:
+        if d.head and (rng.random() < 0.7 or not d.tail_n):
+            tid = rng.choice(sorted(d.head))
+        else:
+            i = rng.randrange(d.runs.total)  # the i-th of the terms that occur
+            at = int(np.searchsorted(d.runs._before, i, side="right")) - 1
+            tid = int(d.runs.starts[at]) + i - int(d.runs._before[at])
+        term = d.words.terms.get(tid) if d.words else None
+        return Pred("has_terms", [term]) if term is not None else None
     return None
 
 

@@ -9,7 +9,7 @@ from __future__ import annotations
 from functools import cache
 
 from ..operators.graph import SynopsisGraph
-from .twig import Node, parse
+from .twig import Node, edge_path, many_ways, parse
 
 
 def _fits(g: SynopsisGraph, c, node: Node) -> bool:
@@ -77,16 +77,64 @@ def estimate(g: SynopsisGraph, twig: Node | str, branch_mode: str = "complement"
             for c in q.children:
                 if not s:
                     break
-                s *= sum(n * tuples(c, v) for v, n in reached(u, c.axis).items() if _fits(g, v, c))
+                s *= bound(c, u)
             memo[key] = s
         return memo[key]
 
-    return sum(n * tuples(node, v) for v, n in reached(g.root, node.axis).items() if _fits(g, v, node)) * g.cnt[g.root]
+    def bound(step: Node, u) -> float:
+        """Average number of tuples of the variable that an edge leads to, and of those below, per element of u."""
+        way, last = edge_path(step)
+        if many_ways(way, last):
+            return sum(n * tuples(last, v) for v, n in threaded(u, way, last).items())
+        return sum(n * tuples(step, v) for v, n in reached(u, step.axis).items() if _fits(g, v, step))
+
+    def threaded(u, way: list[Node], last: Node) -> dict:
+        """Average number of elements that fit `last` and that the unmarked steps lead to, over walks: each walk counts once, for the
+        probability that some choice of steps on it fits."""
+        steps, out = [*way, last], {}
+        wave = {(u, 0): 1.0}
+        for _ in range(g.depth):
+            new: dict = {}
+            for (x, state), n in wave.items():
+                for v, t in g.out.get(x, {}).items():
+                    share = n * t / g.cnt[x]
+                    if _fits(g, v, last) and _descend(state, steps, len(way)):
+                        out[v] = out.get(v, 0.0) + share
+                    ends = {0: 1.0}  # which steps fit v, with probabilities
+                    for i, w in enumerate(way):
+                        p = 1.0 if _fits(g, v, w) and not w.preds else 0.0
+                        for b in w.branches if p else []:
+                            p *= exists(b, v)
+                        ends = {e | hit << i: q * y for e, q in ends.items() for hit, y in ((1, p), (0, 1 - p)) if y}
+                    for fits, p in ends.items():
+                        after = 0
+                        for i in range(len(way)):
+                            here, before = state >> 2 * i & 1, state >> 2 * i + 1 & 1
+                            after |= (here | before) << 2 * i + 1 | (fits >> i & 1 and _descend(state, steps, i)) << 2 * i
+                        new[v, after] = new.get((v, after), 0.0) + share * p
+            # the walk's first element is the variable above, behind which every path may begin
+            wave = {(v, s | 1 << 62): n for (v, s), n in new.items()}
+            if not wave:
+                break
+        return out
+
+    return bound(node, g.root) * g.cnt[g.root]
+
+
+def _descend(state: int, steps: list[Node], i: int) -> int:
+    """Whether step i of a path may be taken next on a walk down. Bit 62 of the state: the walk has left its start."""
+    if i == 0:
+        return int(steps[0].axis == "//" or not state >> 62)
+    here, before = state >> 2 * (i - 1) & 1, state >> 2 * (i - 1) + 1 & 1
+    return here if steps[i].axis == "/" else here | before
 
 
 def enumerate_mappings(g: SynopsisGraph, twig: Node | str) -> list[tuple[list, float]]:
-    """Every mapping of variables and steps to clusters with its share of the estimate (twigs without branches)."""
+    """Every mapping of variables and steps to clusters with its share of the estimate (twigs without branches, and without edges whose
+    unmarked steps fit in several ways: their mappings do not add up to tuples)."""
     node = parse(twig) if isinstance(twig, str) else twig
+    if any(many_ways(*edge_path(x)) for x in [node, *[c for y in node.nodes() if y.variable for c in y.children]]):
+        raise ValueError("mark the steps between: they fit in several ways")
     if any(x.branches for x in node.nodes()):
         raise ValueError("mappings are listed for twigs without branches")
 

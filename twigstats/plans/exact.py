@@ -2,7 +2,7 @@
 
 Counting goes bottom-up: tuples(e) = [e fits] * product over child variables of the sum over matched descendants. Each query edge is one
 aggregation by parent key and one join, so tuples are never built. Branches are semi-joins. The descendant axis expands to
-the finite set of tag paths.
+the finite set of tag paths; where unmarked steps can fit in several ways between two variables, the pair still counts once.
 """
 
 from __future__ import annotations
@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.forest import ROOT, Forest
-from .twig import Node, parse
+from .twig import Node, arrived, climb, edge_path, many_ways, parse
 
 
 def _check(preds, vtype: str, tag: str) -> None:
@@ -68,12 +68,57 @@ def _up(forest: Forest, d: DataFrame, path: list[str]) -> DataFrame:
     return d
 
 
-def _fit(forest: Forest, tag: str, node: Node) -> DataFrame:
-    """(eid, pid, t) of the elements of a tag that match a node, t > 0."""
-    steps = [*node.branches, *node.children]
-    d = forest.wide(tag, _needed(forest, tag, steps)).withColumn("__t", F.lit(1).cast("bigint"))
-    for step, filters in [*[(b, True) for b in node.branches], *[(c, False) for c in node.children]]:
-        own, parts = F.lit(0).cast("bigint"), []
+def _walks(forest: Forest, parent: str) -> list[list[str]]:
+    """Tag paths below `parent`, from its child down."""
+    return [[t.name, *w] for t in forest.spec.children(parent) for w in ([], *_walks(forest, t.name))]
+
+
+def _threaded(forest: Forest, parent: str, way: list[Node], last: Node) -> list[DataFrame]:
+    """(pid, t) of the elements of `parent`: matches of `last` below them that the unmarked steps lead to, each counted once.
+
+    Sums per state of the path travel up one tag at a time, so the number of ways plays no part.
+    """
+    steps, m, parts = [*way, last], len(way), []
+
+    def climbed(d: DataFrame, tag: str, state: Column) -> DataFrame:
+        """d: elements of a tag with the columns that conditions need; adds the state behind them."""
+        fits = []
+        for s in way:
+            fit = F.lit(int(s.tag in ("*", tag) and not s.preds))
+            for b in s.branches if s.tag in ("*", tag) and not s.preds else []:
+                d, holds = _flag(forest, tag, d, b)
+                fit = fit * holds.cast("int")
+            fits.append(fit)
+        return d.withColumn("__n", climb(state, steps, fits))
+
+    needed = lambda tag: _needed(forest, tag, [b for s in way if s.tag in ("*", tag) for b in s.branches])
+    total = lambda d: d.groupBy("pid", F.col("__n").alias("__s")).agg(F.sum("__t").alias("__t"))
+    start = F.lit(1 << 2 * m)
+    for walk in _walks(forest, parent):
+        tag, begun = walk[-1], []
+        if last.tag in ("*", tag) and not last.preds:
+            begun.append((_fit(forest, tag, last).withColumn("__n", start), walk[:-1]))
+        for leaf in forest.spec.tag(tag).leaves:
+            if (fits := _leaf_fits(last, leaf, F.col(leaf.tag))) is not None:
+                own = forest.wide(tag, tuple({leaf.tag, *needed(tag)})).where(fits).withColumn("__t", F.lit(1).cast("bigint"))
+                begun.append((climbed(own, tag, start), walk[:-1]))
+        for d, above in begun:
+            for t in reversed(above):
+                d = total(d).withColumnRenamed("pid", "__k")
+                e = forest.wide(t, needed(t))
+                d = total(climbed(e.join(d, e["eid"] == d["__k"]), t, F.col("__s")))
+                d = d.withColumnRenamed("__s", "__n")
+            parts.append(d.where(arrived(F.col("__n"), steps) == 1).groupBy("pid").agg(F.sum("__t").alias("__t")))
+    return parts
+
+
+def _below(forest: Forest, tag: str, d: DataFrame | None, step: Node) -> tuple[Column, DataFrame | None]:
+    """Matches of a step below elements of a tag: a number from the own leaves (columns of d), and a frame (__p, __t2) from other tags."""
+    own, parts = F.lit(0).cast("bigint"), []
+    way, last = edge_path(step)
+    if many_ways(way, last):
+        parts = _threaded(forest, tag, way, last)
+    else:
         for up, owner in _leaf_owners(forest, tag, step):
             for leaf in forest.spec.tag(owner).leaves:
                 if owner == tag and not up:
@@ -83,13 +128,34 @@ def _fit(forest: Forest, tag: str, node: Node) -> DataFrame:
                     below = forest.wide(owner, (leaf.tag,)).where(fits).select("pid", F.lit(1).cast("bigint").alias("__t"))
                     parts.append(_up(forest, below, up))
         parts += [_up(forest, _fit(forest, name, step), up) for up, name in _matches(forest, tag, step)]
-        if not parts:
+    if not parts:
+        return own, None
+    got = parts[0]
+    for p in parts[1:]:
+        got = got.unionByName(p)
+    got = got.groupBy("pid").agg(F.sum("__t").alias("__t")) if len(parts) > 1 else got
+    return own, got.select(F.col("pid").alias("__p"), F.col("__t").alias("__t2"))
+
+
+def _flag(forest: Forest, tag: str, d: DataFrame, branch: Node) -> tuple[DataFrame, Column]:
+    """d with what a branch needs, and the condition that it holds."""
+    own, got = _below(forest, tag, d, branch)
+    if got is None:
+        return d, own > 0
+    name = f"__b{len(d.columns)}"
+    got = got.select(F.col("__p").alias(f"{name}p"), F.lit(1).alias(name))
+    d = d.join(got, d["eid"] == got[f"{name}p"], "left")
+    return d, (own > 0) | F.col(name).isNotNull()
+
+
+def _fit(forest: Forest, tag: str, node: Node) -> DataFrame:
+    """(eid, pid, t) of the elements of a tag that match a node, t > 0."""
+    d = forest.wide(tag, _needed(forest, tag, [*node.branches, *node.children])).withColumn("__t", F.lit(1).cast("bigint"))
+    for step, filters in [*[(b, True) for b in node.branches], *[(c, False) for c in node.children]]:
+        own, got = _below(forest, tag, d, step)
+        if got is None:
             d = d.where(own > 0) if filters else d.withColumn("__t", F.col("__t") * own)
             continue
-        got = parts[0]
-        for p in parts[1:]:
-            got = got.unionByName(p)
-        got = (got.groupBy("pid").agg(F.sum("__t").alias("__t")) if len(parts) > 1 else got).select(F.col("pid").alias("__p"), F.col("__t").alias("__t2"))
         alone = not any(step.tag in ("*", x.tag) for x in forest.spec.tag(tag).leaves)
         if filters and alone:
             d = d.join(got, d["eid"] == got["__p"], "left_semi")
@@ -103,11 +169,15 @@ def _fit(forest: Forest, tag: str, node: Node) -> DataFrame:
 def exact_count(forest: Forest, twig: Node | str) -> DataFrame:
     """One row, tuples: the number of binding tuples of a twig whose first step starts at the document root."""
     node = parse(twig) if isinstance(twig, str) else twig
-    parts = [_fit(forest, name, node) for _, name in _matches(forest, ROOT, node)]
-    for _, owner in _leaf_owners(forest, ROOT, node):
-        for leaf in forest.spec.tag(owner).leaves:
-            if (fits := _leaf_fits(node, leaf, F.col(leaf.tag))) is not None:
-                parts.append(forest.wide(owner, (leaf.tag,)).where(fits).select(F.lit(None).cast("bigint").alias("eid"), "pid", F.lit(1).cast("bigint").alias("__t")))
+    way, last = edge_path(node)
+    if many_ways(way, last):
+        parts = _threaded(forest, ROOT, way, last)
+    else:
+        parts = [_fit(forest, name, node) for _, name in _matches(forest, ROOT, node)]
+        for _, owner in _leaf_owners(forest, ROOT, node):
+            for leaf in forest.spec.tag(owner).leaves:
+                if (fits := _leaf_fits(node, leaf, F.col(leaf.tag))) is not None:
+                    parts.append(forest.wide(owner, (leaf.tag,)).where(fits).select("pid", F.lit(1).cast("bigint").alias("__t")))
     if not parts:
         return forest.spark.createDataFrame([(0,)], "tuples bigint")
     out = parts[0].select("__t")
@@ -116,9 +186,51 @@ def exact_count(forest: Forest, twig: Node | str) -> DataFrame:
     return out.agg(F.coalesce(F.sum("__t"), F.lit(0)).cast("bigint").alias("tuples"))
 
 
-def bindings(forest: Forest, parent: str, child: str, twig_where: str | None = None) -> DataFrame:
-    """Binding tuples of a parent/child pair of tags, by plain join: all leaves of both, the child's prefixed with child_."""
-    p, c = forest.wide(parent), forest.wide(child)
-    c = c.select(F.col("pid").alias("child_pid"), *[F.col(x.tag).alias(f"child_{x.tag}") for x in forest.spec.tag(child).leaves])
-    out = p.join(c, p["eid"] == c["child_pid"])
-    return out.where(twig_where) if twig_where else out
+def bindings(forest: Forest, twig: Node | str) -> DataFrame:
+    """The binding tuples of a twig, by plain joins: a row per tuple.
+
+    Variable i, in order of writing, gives columns v<i>_<leaf> of the bound element's leaves and v<i>_eid, or v<i> if a leaf is bound.
+    Each variable must have one tag; an edge whose unmarked steps fit in several ways is refused.
+    """
+    node = parse(twig) if isinstance(twig, str) else twig
+    order = {id(x): i for i, x in enumerate(x for x in node.nodes() if x.variable)}
+
+    def below(owner: str, step: Node) -> DataFrame:
+        """Tuples of the variables at and below a step, with the key __p of the element of `owner` above."""
+        way, last = edge_path(step)
+        if many_ways(way, last):
+            raise ValueError("mark the steps between: they fit in several ways")
+        found = [_bound(owner, step, up, name) for up, name in _matches(forest, owner, step)]
+        for up, name in _leaf_owners(forest, owner, step):
+            for leaf in forest.spec.tag(name).leaves:
+                if (fits := _leaf_fits(step, leaf, F.col(leaf.tag))) is not None:
+                    d = forest.wide(name, (leaf.tag,)).where(fits).select(F.col("eid" if name == owner and not up else "pid").alias("__p"), F.col(leaf.tag).alias(f"v{order[id(step)]}"))
+                    found.append(_lifted(d, up))
+        if len(found) != 1:
+            raise ValueError(f"{step.tag} is no single tag here")
+        return found[0]
+
+    def _lifted(d: DataFrame, path: list[str]) -> DataFrame:
+        for tag in path[1:]:
+            above = forest.wide(tag, ()).select(F.col("eid").alias("__e"), F.col("pid").alias("__q"))
+            d = d.join(above, d["__p"] == above["__e"]).drop("__p", "__e").withColumnRenamed("__q", "__p")
+        return d
+
+    def _bound(owner: str, step: Node, up: list[str], tag: str) -> DataFrame:
+        d = forest.wide(tag)
+        for b in step.branches:
+            d, holds = _flag(forest, tag, d, b)
+            d = d.where(holds)
+        keep = [F.col(x.tag) for x in forest.spec.tag(tag).leaves]
+        d = d.select("eid", F.col("pid").alias("__p"), *keep)
+        if step.variable:
+            i = order[id(step)]
+            d = d.withColumnsRenamed({x.tag: f"v{i}_{x.tag}" for x in forest.spec.tag(tag).leaves}).withColumn(f"v{i}_eid", F.col("eid"))
+        else:
+            d = d.select("eid", "__p")
+        for c in step.children:
+            got = below(tag, c).withColumnRenamed("__p", "__c")
+            d = d.join(got, d["eid"] == got["__c"]).drop("__c")
+        return _lifted(d.drop("eid"), up)
+
+    return below(ROOT, node).drop("__p")

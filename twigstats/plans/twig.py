@@ -6,7 +6,8 @@
     pred  := 'in' l '..' h | ('>' | '>=' | '<' | '<=' | '=') n | contains 's' | has_terms('t', ..) | any_terms(..) | no_terms(..)
              | jaccard('t', .., x)
 
-The last step of a path, and a step before a group, are variables; so is a step marked with $. Conditions only filter.
+The last step of a path, and a step before a group, are variables; so is a step marked with $. Conditions only filter, and
+so do the unmarked steps between two variables: elements are bound to variables alone, so a pair that several middle steps join counts once.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ from pyspark.sql import functions as F
 
 from ..functions.terms import terms
 
-_TOKEN = re.compile(r"\s*(//|/|\[|\]|\{|\}|,|\(|\)|\.\.|>=|<=|>|<|=|'[^']*'|-?\d+(?:\.\d+)?(?!\.\d)|[A-Za-z_][\w-]*(?:\$\w+)?|\*)")
+_TOKEN = re.compile(r"\s*(//|/|\[|\]|\{|\}|,|\(|\)|\.\.|>=|<=|>|<|=|'[^']*'|-?\d+(?:\.\d+)?(?!\.\d)|(?:[A-Za-z_][\w-]*|\*)(?:\$\w+)?)")
 _TYPE_OF = {"in": "NUM", "contains": "STR", "has_terms": "TXT", "any_terms": "TXT", "no_terms": "TXT", "jaccard": "TXT"}
 
 
@@ -90,6 +91,48 @@ class Node:
         return Node.from_dict(json.loads(s))
 
 
+def edge_path(step: Node) -> tuple[list[Node], Node]:
+    """The unmarked steps from a step on, and the variable that they lead to."""
+    way = []
+    while not step.variable and step.children:
+        way.append(step)
+        step = step.children[0]
+    return way, step
+
+
+def many_ways(way: list[Node], last: Node) -> bool:
+    """Whether the unmarked steps of an edge can fit in more than one way between the same two elements."""
+    return bool(way) and sum(s.axis == "//" for s in [*way, last]) > 1
+
+
+# An edge path is followed from one end to the other as an automaton over the elements on the way. Bit 2i of its state: step i
+# fits the last element; bit 2i + 1: it fits an earlier one.
+
+
+def climb(state, steps: list[Node], fits: list):
+    """The state after the next element towards the root. fits[i]: whether step i fits it; ints, or columns of 0 and 1."""
+    out = 0
+    for i, s in enumerate(steps):
+        here, before = _bit(state, 2 * i), _bit(state, 2 * i + 1)
+        seen = here | before if isinstance(here, int) else here.bitwiseOR(before)
+        out = out + seen * (2 << 2 * i)
+        if i:
+            out = out + fits[i - 1] * (here if s.axis == "/" else seen) * (1 << 2 * (i - 1))
+    return out
+
+
+def arrived(state, steps: list[Node]):
+    """Whether the whole path fits up to the element behind the last one climbed."""
+    here, before = _bit(state, 0), _bit(state, 1)
+    if steps[0].axis == "/":
+        return here
+    return here | before if isinstance(here, int) else here.bitwiseOR(before)
+
+
+def _bit(state, i: int):
+    return state >> i & 1 if isinstance(state, int) else F.shiftright(state, i).bitwiseAND(F.lit(1))
+
+
 class _Parser:
     def __init__(self, text: str):
         self.tokens, at = [], 0
