@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
+from functools import lru_cache, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -16,13 +17,15 @@ from .functions.terms import boolean_vectors, dictionary, postings
 from .operators import baselines, measure, reference, synopsis
 from .operators import build as building
 from .operators import workload as workloads
-from .operators.graph import SynopsisGraph, reference_graph
+from .operators.graph import SynopsisGraph, reference_graph, value_digests
 from .operators.loss import merge_loss
+from .operators.store import ensure_folder, saved
 from .plans.estimate import estimate, fragments
 from .plans.exact import bindings, exact_count
+from .plans.surface import register
 from .plans.twig import Pred, parse
-from .sources.forest import FORESTS, Forest, infer_vtypes
-from .operators.tall import exact_count_tall, reference_tall, tightness
+from .sources.forest import FORESTS, Forest, ForestSpec, Leaf, Tag, infer_vtypes
+from .operators.tall import exact_count_tall, probe_tightness, reference_tall, tightness
 from .sources.markup import page_elements, parse_pages
 from .streaming import clicks as streaming
 
@@ -131,20 +134,51 @@ TWIGS: dict[str, tuple[str, str, str]] = {
     "T10": ("trade", "//order[priority contains '~']", "SELECT count(*) FROM orders WHERE contains(o_orderpriority, '~')"),
     "T11": ("trade", "//region/*/customer", "SELECT count(*) FROM customer JOIN nation ON c_nationkey = n_nationkey"),
     "T12": ("trade", "//order[total > 25000000][priority contains 'URG']/line[qty in 10..20]", f"SELECT count(*) FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE {_URG} AND round(o_totalprice * 100) > 25000000 AND l_quantity BETWEEN 10 AND 20"),
+    "T13": ("corpus", "//doc[chars > 2000][body has_terms('the', 'of')]/source[contains 'src1']", f"SELECT count(*) FROM documents WHERE n_chars > 2000 AND list_has_all({TERMS.format('text')}, ['the', 'of']) AND contains(source, 'src1')"),
+    "wild_chain": ("trade", "//*//line", "SELECT count(*) FROM lineitem JOIN orders ON l_orderkey = o_orderkey"),
+    "wild_variable": ("trade", "//*$m//line", "SELECT 4 * count(*) FROM lineitem JOIN orders ON l_orderkey = o_orderkey"),
+    "wild_condition": ("catalog", "//*[size in 1..10]//qty", "SELECT count(*) FROM lineitem JOIN part ON p_partkey = l_partkey WHERE p_size BETWEEN 1 AND 10"),
 }
 for _k, (_f, _t, _sql) in TWIGS.items():
     query(f"twig_{_k}", f"SELECT coalesce(({_sql}), 0)::BIGINT AS tuples")(lambda s, d, f=_f, t=_t: exact_count(Forest(f, s, d), t))
 
 
-@query("twig_bindings_T1", f"SELECT o_orderkey, l_partkey, l_suppkey, l_quantity::BIGINT AS l_quantity FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE {_URG} AND l_quantity BETWEEN 10 AND 20")
+_LISTS = "VALUES (1, NULL), (2, 1), (3, 2), (4, 3), (5, 4)"
+
+
+@query("twig_nested_lists", f"WITH RECURSIVE e(id, up) AS ({_LISTS}), a AS (SELECT id, up AS above FROM e WHERE up IS NOT NULL UNION ALL SELECT a.id, e.up FROM a JOIN e ON e.id = a.above WHERE e.up IS NOT NULL) SELECT '//list//list' AS twig, count(DISTINCT id)::BIGINT AS tuples, count(DISTINCT id)::DOUBLE AS est FROM a UNION ALL SELECT '//list$a//list', count(*), count(*) FROM a")
+def _(s, d):
+    """Five lists, one inside the other: a middle step that is no variable does not multiply."""
+    rows = [("r", None, "db", 0), *((f"l{i}", f"l{i - 1}" if i else "r", "list", i + 1) for i in range(5))]
+    e = s.createDataFrame([(a, b, c, "NIL", None, None, n) for a, b, c, n in rows], "eid string, pid string, label string, vtype string, num bigint, str string, depth int")
+    g = reference_tall(e, 5)
+    return s.createDataFrame([(t, exact_count_tall(e, t, 5).first()[0], round(estimate(g, t), 6)) for t in ("//list//list", "//list$a//list")], "twig string, tuples bigint, est double")
+
+
+@query("reference_null_leaves", "WITH d(up, x) AS (VALUES (1, 5), (1, NULL), (2, NULL)) SELECT count(x)::BIGINT AS tuples, count(x)::DOUBLE AS est FROM d")
+def _(s, d):
+    """Rows without a key, some of whose leaves are null: the reference counts the leaves that are there."""
+    spec = ForestSpec("nulls", (Tag("a", "a", "db", key="id"), Tag("d", "d", "a", "up", leaves=(Leaf("x", "x", "NUM"),))))
+    f = Forest(spec, s, tables={"a": s.createDataFrame([(1,), (2,)], "id bigint"), "d": s.createDataFrame([(1, 5), (1, None), (2, None)], "up bigint, x bigint")})
+    return s.createDataFrame([(exact_count(f, "/a/d/x").first()[0], round(estimate(reference_graph(f), "/a/d/x"), 6))], "tuples bigint, est double")
+
+
+_T1B = "//order$o[priority contains 'URG']/line[qty in 10..20]"
+
+
+@query("twig_bindings_T1", f"SELECT o_orderkey, round(o_totalprice * 100)::BIGINT AS total, round(l_quantity)::BIGINT AS qty, round(l_extendedprice * 100)::BIGINT AS price FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE {_URG} AND l_quantity BETWEEN 10 AND 20")
 def _(s, d):
-    o, x = read(s, d, "orders").where("contains(o_orderpriority, 'URG')"), read(s, d, "lineitem").where("l_quantity BETWEEN 10 AND 20")
-    return o.join(x, F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "l_partkey", "l_suppkey", F.col("l_quantity").cast("bigint").alias("l_quantity"))
+    return bindings(Forest("trade", s, d), _T1B).select(F.col("v0_eid").alias("o_orderkey"), F.col("v0_total").alias("total"), F.col("v1_qty").alias("qty"), F.col("v1_price").alias("price"))
 
 
 @query("twig_bindings_count_T1", f"SELECT count(*)::BIGINT AS n FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE {_URG} AND l_quantity BETWEEN 10 AND 20")
 def _(s, d):
-    return bindings(Forest("trade", s, d), "order", "line", "contains(priority, 'URG') AND child_qty BETWEEN 10 AND 20").agg(F.count(F.lit(1)).alias("n"))
+    return bindings(Forest("trade", s, d), _T1B).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("twig_bindings_T5", "SELECT c_custkey, round(s_acctbal * 100 + 100000)::BIGINT AS supplier_balance FROM nation JOIN customer ON c_nationkey = n_nationkey JOIN supplier ON s_nationkey = n_nationkey WHERE round(c_acctbal * 100 + 100000) > 600000")
+def _(s, d):
+    return bindings(Forest("trade", s, d), TWIGS["T5"][1]).select(F.col("v1_eid").alias("c_custkey"), F.col("v2_balance").alias("supplier_balance"))
 
 
 for _name, _how, _not in (("twig_semi_branch", "left_semi", ""), ("twig_anti_branch", "left_anti", "NOT ")):
@@ -161,16 +195,19 @@ def _(s, d):
     return read(s, d, "documents").where(Pred("any_terms", ["the", "und"]).column(F.col("text"))).groupBy("lang").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query(
-    "text_jaccard",
-    f"WITH b AS (SELECT list_distinct({TERMS.format('text')}) AS q FROM benchmark WHERE item_id = 0), t AS (SELECT item_id, list_distinct({TERMS.format('text')}) AS ts FROM benchmark) SELECT item_id, len(list_intersect(ts, q))::BIGINT AS both, len(list_distinct(list_concat(ts, q)))::BIGINT AS either FROM t, b WHERE len(list_intersect(ts, q)) >= 0.05 * len(list_distinct(list_concat(ts, q)))",
-)
+query("text_no_terms", f"SELECT lang, count(*)::BIGINT AS n FROM documents WHERE NOT list_has_any({TERMS.format('text')}, ['the', 'und']) GROUP BY 1")(lambda s, d: read(s, d, "documents").where(Pred("no_terms", ["the", "und"]).column(F.col("text"))).groupBy("lang").agg(F.count(F.lit(1)).alias("n")))
+
+
+@query("text_jaccard", f"WITH t AS (SELECT item_id, list_distinct({TERMS.format('text')}) AS ts FROM benchmark) SELECT a.item_id AS a, b.item_id AS b, len(list_intersect(a.ts, b.ts))::BIGINT AS both, len(list_distinct(list_concat(a.ts, b.ts)))::BIGINT AS either FROM t a JOIN t b ON a.item_id < b.item_id WHERE len(list_intersect(a.ts, b.ts)) > 0 AND len(list_intersect(a.ts, b.ts)) >= 0.05 * len(list_distinct(list_concat(a.ts, b.ts)))")
 def _(s, d):
-    b = read(s, d, "benchmark")
-    q = [r.term for r in postings(b.where("item_id = 0"), [], "text").collect()]  # the terms of one item
-    own, words = X.terms(F.col("text")), F.array(*map(F.lit, q))
-    t = b.where(Pred("jaccard", [*q, 0.05]).column(F.col("text")))
-    return t.select("item_id", F.size(F.array_intersect(own, words)).cast("bigint").alias("both"), F.size(F.array_union(own, words)).cast("bigint").alias("either"))
+    """Every item as query text against all others: pairs meet in their terms, so texts without a common term never do."""
+    p = saved(postings(read(s, d, "benchmark"), ["item_id"], "text"))
+    size = p.groupBy("item_id").agg(F.count(F.lit(1)).alias("k"))
+    a, b = p.select(F.col("item_id").alias("a"), "term"), p.select(F.col("item_id").alias("b"), "term")
+    both = a.join(b, "term").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("both"))
+    x = both.join(size.withColumnsRenamed({"item_id": "a", "k": "ka"}), "a").join(size.withColumnsRenamed({"item_id": "b", "k": "kb"}), "b")
+    either = F.col("ka") + F.col("kb") - F.col("both")
+    return x.where(F.col("both") >= 0.05 * either).select("a", "b", "both", either.alias("either"))
 
 
 # ---------------------------------------------------------------- texts
@@ -214,6 +251,18 @@ query("term_range_histogram", f"{_DIC}, c AS (SELECT tid, f FROM cen WHERE lang
 )
 query("fuse_centroids_langs", f"{_DIC}, t AS (SELECT sum(k) AS k FROM sz WHERE lang IN ('en', 'fr')) SELECT term, round(sum(n) / any_value(t.k), 6) AS f FROM cen, t WHERE lang IN ('en', 'fr') GROUP BY term")(lambda s, d: X.fused(_cen(s, d), "lang", "en", "fr"))
 query("demote_terms_loss", f"{_DIC}, t AS (SELECT lang, count(*) AS k, sum(f) AS mass FROM cen WHERE r > 50 GROUP BY 1), dm AS (SELECT lang, f FROM cen WHERE r = 50), m AS (SELECT t.lang, k, mass / k AS mu, dm.f, (mass + dm.f) / (k + 1) AS mu2 FROM t JOIN dm USING (lang)) SELECT m.lang, round(mu2, 9) AS mu_new, round(sz.k * (m.k * (mu - mu2) * (mu - mu2) + (f - mu2) * (f - mu2)), 6) AS loss FROM m JOIN sz USING (lang)")(lambda s, d: X.demotion_loss(_cen(s, d), "lang", 50))
+query("fuse_head_tail_langs", f"{_DIC}, t AS (SELECT lang, sum(n) / any_value(k) / count(*) AS a FROM cen JOIN sz USING (lang) WHERE r > 50 GROUP BY 1), h AS (SELECT DISTINCT term FROM cen WHERE r <= 50 AND lang IN ('en', 'fr')) SELECT h.term, round(sum(sz.k * CASE WHEN c.term IS NULL THEN 0 WHEN c.r <= 50 THEN c.f ELSE t.a END) / sum(sz.k), 6)::DOUBLE AS f FROM h CROSS JOIN sz JOIN t ON t.lang = sz.lang LEFT JOIN cen c ON c.term = h.term AND c.lang = sz.lang WHERE sz.lang IN ('en', 'fr') GROUP BY h.term")(lambda s, d: X.fuse_head_tail(_cen(s, d), "lang", 50, "en", "fr"))
+query("term_bitmap_pages", f"{_DIC} SELECT lang, ((tid - 1) // 32768 + 1)::BIGINT AS bucket, count(*)::BIGINT AS n FROM cen GROUP BY 1, 2")(lambda s, d: X.bitmaps(_cen(s, d), dictionary(read(s, d, "documents"), "text"), "lang").select("lang", "bucket", "n"))
+_TEXT_BYTES = f"{_DIC}, runs AS (SELECT lang, count(*) AS runs FROM (SELECT DISTINCT lang, tid - row_number() OVER (PARTITION BY lang ORDER BY tid) AS g FROM cen) GROUP BY 1) SELECT lang, terms::BIGINT AS terms, (8 * 50 + 8 + 8 * runs)::BIGINT AS bytes FROM runs JOIN (SELECT lang, count(*) AS terms FROM cen GROUP BY 1) USING (lang)"
+
+
+@query("head_tail_bytes", _TEXT_BYTES)
+def _(s, d):
+    """Bytes of the head/tail digest of each language: 50 head terms, the average, and the true runs."""
+    v = read(s, d, "documents").select(F.col("lang").alias("cid"), F.col("text").alias("value"))
+    return s.createDataFrame([(c, x.runs.total, x.nbytes()) for c, x in value_digests(v, "TXT", head=50).items()], "lang string, terms bigint, bytes bigint")
+
+
 query("top_terms_per_source", f"WITH p AS (SELECT DISTINCT doc_id, source, term FROM (SELECT doc_id, source, unnest({TERMS.format('text')}) AS term FROM documents)) SELECT source, term, df FROM (SELECT source, term, count(*)::BIGINT AS df, row_number() OVER (PARTITION BY source ORDER BY count(*) DESC, term) AS r FROM p GROUP BY 1, 2) WHERE r <= 3")(
     lambda s, d: postings(read(s, d, "documents"), ["source"], "text").groupBy("source", "term").agg(F.count(F.lit(1)).alias("df")).withColumn("r", F.row_number().over(W.partitionBy("source").orderBy(F.desc("df"), "term"))).where("r <= 3").drop("r")
 )
@@ -239,10 +288,40 @@ query(
     "markov_substring_estimate",
     f"WITH t AS ({_SUB.format('')}), c AS (SELECT * FROM t WHERE length(s) <= 2), q AS (SELECT unnest(['rin', 'ing']) AS qs) SELECT qs, round(coalesce(a.n * b.n / m.n, 0), 6)::DOUBLE AS est FROM q LEFT JOIN c a ON a.s = substring(qs, 1, 2) LEFT JOIN c b ON b.s = substring(qs, 2, 2) LEFT JOIN c m ON m.s = substring(qs, 2, 1)",
 )(lambda s, d: s.createDataFrame([(q, round(SubstringTree({r.s: float(r.n) for r in baselines.substrings(_part_names(s, d), 2).collect()}, float(read(s, d, "part").count())).count(q), 6)) for q in ("rin", "ing")], "qs string, est double"))
-query("fuse_substrings_kinds", _SUB.format(" AND p_type IN (SELECT DISTINCT p_type FROM part ORDER BY 1 LIMIT 2)"))(lambda s, d: X.fuse_counts(s, d))
-_AB = "WITH k AS (SELECT p_type, row_number() OVER (ORDER BY p_type) AS r FROM (SELECT DISTINCT p_type FROM part)), b AS (SELECT DISTINCT r, substring(p_name, i, l) AS s FROM part JOIN k USING (p_type), range(1, 9) AS x(l), range(1, 200) AS y(i) WHERE i + l - 1 <= length(p_name) AND r <= 2)"
-query("synopsis_diff_except", f"{_AB} SELECT s FROM b WHERE r = 1 EXCEPT SELECT s FROM b WHERE r = 2")(lambda s, d: X.kind_substrings(s, d, 0).exceptAll(X.kind_substrings(s, d, 1)))
-query("synopsis_common_intersect", f"{_AB} SELECT s FROM b WHERE r = 1 INTERSECT SELECT s FROM b WHERE r = 2")(lambda s, d: X.kind_substrings(s, d, 0).intersect(X.kind_substrings(s, d, 1)))
+
+
+def _kind_trees(s, d, **options):
+    v = read(s, d, "part").select(F.col("p_type").alias("cid"), F.col("p_name").alias("value"))
+    return value_digests(v, "STR", **options)
+
+
+@query("fuse_substrings_kinds", _SUB.format(" AND p_type IS NOT NULL"))
+def _(s, d):
+    """The substring trees of all part kinds, fused one after the other."""
+    trees = _kind_trees(s, d)
+    one = reduce(lambda a, b: a.fuse(0, b, 0), (trees[k] for k in sorted(trees)))
+    return s.createDataFrame([(k, int(n)) for k, n in one.counts.items()], "s string, n bigint")
+
+
+_AB = "WITH b AS (SELECT DISTINCT 1 AS r, substring(r_name, i, l) AS s FROM region, range(1, 9) AS x(l), range(1, 200) AS y(i) WHERE i + l - 1 <= length(r_name) UNION SELECT DISTINCT 2, substring(n_name, i, l) FROM nation, range(1, 9) AS x(l), range(1, 200) AS y(i) WHERE i + l - 1 <= length(n_name))"
+
+
+def _name_substrings(s, d, tag: str) -> DataFrame:
+    f = Forest("trade", s, d)
+    return baselines.substrings(f.wide(tag, ("name",)).select(F.lit(tag).alias("cid"), F.col("name").alias("value"))).select("s")
+
+
+query("synopsis_diff_except", f"{_AB} SELECT s FROM b WHERE r = 1 EXCEPT SELECT s FROM b WHERE r = 2")(lambda s, d: _name_substrings(s, d, "region").exceptAll(_name_substrings(s, d, "nation")))
+query("synopsis_common_intersect", f"{_AB} SELECT s FROM b WHERE r = 1 INTERSECT SELECT s FROM b WHERE r = 2")(lambda s, d: _name_substrings(s, d, "region").intersect(_name_substrings(s, d, "nation")))
+_PRUNE = f"WITH t AS ({_SUB.format('')}), k AS (SELECT count(p_name) AS k FROM part), p AS (SELECT t.s, t.n FROM t WHERE length(t.s) > 1 AND NOT EXISTS (SELECT 1 FROM t x WHERE length(x.s) = length(t.s) + 1 AND (x.s[:-2] = t.s OR x.s[2:] = t.s))) SELECT p.s, round(abs(p.n - a.n * b.n / coalesce(m.n, k.k)), 6)::DOUBLE AS err FROM p CROSS JOIN k JOIN t a ON a.s = p.s[:-2] JOIN t b ON b.s = p.s[2:] LEFT JOIN t m ON m.s = p.s[2:-2]"
+
+
+@query("prune_error_ranking", _PRUNE)
+def _(s, d):
+    """Pruning errors of all substrings that may go first."""
+    t = value_digests(_part_names(s, d), "STR")["part/name"]
+    return s.createDataFrame([(k, round(t.prune_error(k), 6)) for k in t.prunable()], "s string, err double")
+
 
 # ---------------------------------------------------------------- numbers
 
@@ -254,13 +333,15 @@ query("hist_range_selectivity", "WITH v AS (SELECT round(o_totalprice * 100)::BI
     lambda s, d: H.range_selectivity(Forest("trade", s, d).wide("order", ("total",)), "total", 32, [(1000000, 2000000), (5000000, 30000000), (20000000, 25000000)])
 )
 query("sample_digest_balance", "SELECT x AS value, h AS hash FROM (SELECT round(c_acctbal * 100 + 100000)::BIGINT AS x, md5(c_custkey::VARCHAR || '|7') AS h FROM customer) ORDER BY h LIMIT 64")(lambda s, d: H.sample(Forest("trade", s, d).wide("customer", ("balance",)), "balance", 64, 7))
-query("haar_digest_size")(lambda s, d: H.haar(Forest("catalog", s, d).wide("part", ("size",)), "size", 16))
+query("haar_digest_size", "WITH v AS (SELECT p_size::BIGINT - (SELECT min(p_size) FROM part) AS i, count(*) AS n FROM part GROUP BY 1), m AS (SELECT greatest(1, length(bin(max(i)))) AS ls FROM v), c AS (SELECT l AS level, CASE WHEN l = 0 THEN 0 ELSE i >> (ls - l + 1) END AS idx, any_value(ls) AS ls, sum(CASE WHEN l > 0 AND (i >> (ls - l)) % 2 = 1 THEN -n ELSE n END) AS x FROM v, m, range(0, ls + 1) AS r(l) GROUP BY 1, 2), t AS (SELECT *, row_number() OVER (ORDER BY level > 0, round(abs(x) / pow(2, (ls - level) / 2), 9) DESC, level, idx) AS k FROM c WHERE x <> 0 OR level = 0) SELECT level::INTEGER AS level, idx::BIGINT AS idx, x::DOUBLE AS coefficient FROM t WHERE k <= 16")(lambda s, d: H.haar(Forest("catalog", s, d).wide("part", ("size",)), "size", 16))
 query(
     "fuse_hist_flags",
     "WITH v AS (SELECT l_returnflag AS f, round(l_extendedprice * 100)::BIGINT AS x FROM lineitem WHERE l_returnflag IN ('A', 'N')), m AS (SELECT f, min(x) AS lo, (max(x) - min(x)) // 8 + 1 AS w FROM v GROUP BY 1), h AS (SELECT f, m.lo + ((x - m.lo) // w) * w AS a, m.lo + ((x - m.lo) // w + 1) * w - 1 AS z, count(*) AS n FROM v JOIN m USING (f) GROUP BY 1, 2, 3), c AS (SELECT a AS x FROM h UNION SELECT z + 1 FROM h), s AS (SELECT x AS lo, lead(x) OVER (ORDER BY x) - 1 AS hi FROM c) SELECT s.lo::BIGINT AS lo, s.hi::BIGINT AS hi, round(sum(n * (s.hi - s.lo + 1) / (z - a + 1)), 6)::DOUBLE AS mass FROM s JOIN h ON a <= s.lo AND s.hi <= z GROUP BY 1, 2",
 )(lambda s, d: H.fuse(*[H.equi_width(Forest("trade", s, d).wide("line", ("price", "flag")).where(F.col("flag") == f), "price", 8) for f in ("A", "N")]))
 query("range_join_buckets", "SELECT b::BIGINT AS b, count(*)::BIGINT AS n FROM (SELECT unnest(range(0, 10)) AS b) JOIN orders ON o_totalprice >= b * 50000 AND o_totalprice < (b + 1) * 50000 GROUP BY 1")(lambda s, d: H.range_join(read(s, d, "orders"), "o_totalprice", 50000, 10))
-query("coarsen_hist_best_pair")(lambda s, d: H.best_pair(Forest("catalog", s, d).wide("part", ("size",)), "size"))
+_EXACT = "WITH v AS (SELECT p_size::BIGINT AS v, count(*) AS n FROM part GROUP BY 1), a AS (SELECT v, lag(v) OVER (ORDER BY v) AS u, n / (SELECT sum(n) FROM v) AS q, lag(n) OVER (ORDER BY v) / (SELECT sum(n) FROM v) AS p FROM v), l AS (SELECT u, (SELECT count(*) FROM v x WHERE x.v < a.u) AS b, (v - u) * p * p - p * (p + q) * (v - u) + (p + q) * (p + q) * (v - u) * (2 * (v - u) + 1) / (6 * (v - u + 1)) AS loss FROM a WHERE u IS NOT NULL)"
+query("coarsen_hist_best_pair", f"{_EXACT} SELECT b::BIGINT AS b, round(loss, 9)::DOUBLE AS loss FROM l ORDER BY round(loss, 12), u LIMIT 1")(lambda s, d: H.best_pair(Forest("catalog", s, d).wide("part", ("size",)), "size"))
+query("rebuilt_hist_qty", "WITH v AS (SELECT round(l_quantity)::BIGINT AS x, count(*) AS n FROM lineitem GROUP BY 1), c AS (SELECT x, n, sum(n) OVER (ORDER BY x) - n AS before, sum(n) OVER () AS t FROM v) SELECT (before * 7 // t)::BIGINT AS b, min(x) AS lo, max(x) AS hi, sum(n)::BIGINT AS n FROM c GROUP BY before * 7 // t")(lambda s, d: H.rebuilt(Forest("trade", s, d).wide("line", ("qty",)), "qty", 10, 3))
 query("digest_curve_hist")(lambda s, d: H.curve(Forest("catalog", s, d).wide("part", ("size",)), "size"))
 
 # ---------------------------------------------------------------- reference, merges, losses
@@ -305,18 +386,11 @@ def _(s, d):
 
 @query("synopsis_levels", f"WITH RECURSIVE e AS (SELECT DISTINCT src, dst FROM ({_count_sql('trade')}) WHERE src <> ''), n AS (SELECT DISTINCT dst AS label FROM ({_count_sql('trade')})), l AS (SELECT label, 0 AS level FROM n WHERE label NOT IN (SELECT src FROM e) UNION SELECT e.src, l.level + 1 FROM e JOIN l ON e.dst = l.label) SELECT label, min(level)::INTEGER AS level FROM l GROUP BY 1")
 def _(s, d):
-    _ckpt(s)
+    ensure_folder(s)
     c, e = synopsis.tag_synopsis(Forest("trade", s, d))
     return synopsis.levels(e.select("src", "dst"), c.select(F.col("label").alias("cid")).distinct()).select(F.col("cid").alias("label"), "level")
 
 
-def _ckpt(s) -> None:
-    import tempfile
-
-    if s.sparkContext.getCheckpointDir() is None:
-        s.sparkContext.setCheckpointDir(s.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="twigstats-"))
-
-
 query("synopsis_size_bytes", f"WITH c AS ({_count_sql('trade')}) SELECT 'nodes' AS part, (8 * count(DISTINCT dst || vtype))::BIGINT AS bytes FROM c UNION ALL SELECT 'edges', (8 * count(DISTINCT src || '>' || dst))::BIGINT FROM c WHERE src <> ''")(lambda s, d: synopsis.structure_bytes(*synopsis.tag_synopsis(Forest("trade", s, d))))
 
 
@@ -351,16 +425,48 @@ def _order_graph(s, d) -> SynopsisGraph:
     return g
 
 
-def _order_losses(s, d) -> DataFrame:
-    c = _order_classes(s, d).groupBy("n_lines").agg(F.count(F.lit(1)).alias("cnt"))
-    a, b = c.select(F.col("n_lines").alias("a"), F.col("cnt").alias("na")), c.select(F.col("n_lines").alias("b"), F.col("cnt").alias("nb"))
-    # classes of one tag, pairwise: a candidate block
-    p = a.join(b, F.col("a") < F.col("b"))
-    return p.select("a", "b", (F.col("na") * F.col("nb") / (F.col("na") + F.col("nb")) * F.pow(F.col("a") - F.col("b"), 2)).alias("loss"))
+query("merge_loss_structural", f"{_PAIRS} SELECT a, b, round(loss, 4) AS loss FROM p")(lambda s, d: _pairs(s, _order_graph(s, d), lambda g, u, v: round(merge_loss(g, u, v), 4)))
 
 
-query("merge_loss_structural", f"{_PAIRS} SELECT a, b, round(loss, 4) AS loss FROM p")(lambda s, d: _order_losses(s, d).withColumn("loss", F.round("loss", 4)))
-query("candidate_pool_top", f"{_PAIRS} SELECT a, b, round(loss, 4) AS loss FROM p WHERE a > 0 ORDER BY loss, a, b LIMIT 5")(lambda s, d: _order_losses(s, d).where("a > 0").orderBy("loss", "a", "b").limit(5).withColumn("loss", F.round("loss", 4)))
+def _pairs(s, g: SynopsisGraph, value: Callable) -> DataFrame:
+    cs = sorted(c for c in g.label if g.label[c] == "order")
+    return s.createDataFrame([(a, b, value(g, a, b)) for i, a in enumerate(cs) for b in cs[i + 1 :]], "a bigint, b bigint, loss double")
+
+
+@query("candidate_pool_top", f"{_PAIRS} SELECT a, b, round(loss / CASE WHEN a = 0 THEN 16 ELSE 24 END, 6)::DOUBLE AS price FROM p ORDER BY loss / CASE WHEN a = 0 THEN 16 ELSE 24 END, a, b LIMIT 5")
+def _(s, d):
+    """A merge saves a node and the edges that become one: from the root, and to the lines if both classes have lines."""
+    pool = building.candidates(_order_graph(s, d), 1, 5, merge_loss)
+    return s.createDataFrame([(*sorted((u, v)), round(p, 6)) for p, u, v in pool], "a bigint, b bigint, price double")
+
+
+_LANGS = f"{_DIC}, x AS (SELECT a.lang AS a, b.lang AS b, any_value(a.k) AS na, any_value(b.k) AS nb FROM sz a JOIN sz b ON a.lang < b.lang GROUP BY 1, 2), y AS (SELECT x.*, t.term FROM x JOIN (SELECT DISTINCT lang, term FROM cen) t ON t.lang = x.a OR t.lang = x.b GROUP BY ALL) SELECT y.a, y.b, round(any_value(na) * any_value(nb) / (any_value(na) + any_value(nb)) * sum(pow(coalesce(p.f, 0) - coalesce(q.f, 0), 2)), 4)::DOUBLE AS loss FROM y LEFT JOIN cen p ON p.lang = y.a AND p.term = y.term LEFT JOIN cen q ON q.lang = y.b AND q.term = y.term GROUP BY 1, 2"
+
+
+def _leaf_losses(s, digests: dict, sizes: dict, vtype: str) -> DataFrame:
+    g = SynopsisGraph()
+    for c, x in digests.items():
+        g.add(c, "leaf", vtype, sizes[c], x)
+    cs = sorted(digests)
+    return s.createDataFrame([(a, b, round(merge_loss(g, a, b), 4)) for i, a in enumerate(cs) for b in cs[i + 1 :]], "a string, b string, loss double")
+
+
+@query("merge_loss_text", _LANGS)
+def _(s, d):
+    """Merging the texts of two languages, with exact centroids."""
+    v = read(s, d, "documents").select(F.col("lang").alias("cid"), F.col("text").alias("value")).where("value IS NOT NULL")
+    sizes = {r.cid: r.n for r in v.groupBy("cid").agg(F.count(F.lit(1)).alias("n")).collect()}
+    return _leaf_losses(s, value_digests(v, "TXT", head=None), sizes, "TXT")
+
+
+_KINDS = "WITH t AS (SELECT p_type AS c, substring(p_name, i, l) AS s, count(DISTINCT p_partkey) AS n FROM part, range(1, 3) AS x(l), range(1, 200) AS y(i) WHERE i + l - 1 <= length(p_name) GROUP BY 1, 2), k AS (SELECT p_type AS c, count(p_name) AS k FROM part GROUP BY 1), pr AS (SELECT a.c AS a, b.c AS b, a.k AS ka, b.k AS kb FROM k a JOIN k b ON a.c < b.c), u AS (SELECT DISTINCT pr.*, t.s FROM pr JOIN t ON t.c = pr.a OR t.c = pr.b), e AS (SELECT u.*, coalesce(x.n, CASE WHEN length(u.s) = 2 THEN x1.n * x2.n / u.ka END, 0) / u.ka AS sa, coalesce(y.n, CASE WHEN length(u.s) = 2 THEN y1.n * y2.n / u.kb END, 0) / u.kb AS sb, (coalesce(x.n, 0) + coalesce(y.n, 0)) / (u.ka + u.kb) AS sw FROM u LEFT JOIN t x ON x.c = u.a AND x.s = u.s LEFT JOIN t y ON y.c = u.b AND y.s = u.s LEFT JOIN t x1 ON x1.c = u.a AND x1.s = u.s[1:1] LEFT JOIN t x2 ON x2.c = u.a AND x2.s = u.s[2:2] LEFT JOIN t y1 ON y1.c = u.b AND y1.s = u.s[1:1] LEFT JOIN t y2 ON y2.c = u.b AND y2.s = u.s[2:2]) SELECT a, b, round(sum(ka * pow(sa - sw, 2) + kb * pow(sb - sw, 2)), 4)::DOUBLE AS loss FROM e GROUP BY 1, 2"
+
+
+@query("merge_loss_string", _KINDS)
+def _(s, d):
+    """Merging the names of two part kinds, with substrings of two characters; what one side lacks it estimates from its symbols."""
+    sizes = {r.p_type: r.n for r in read(s, d, "part").where("p_name IS NOT NULL").groupBy("p_type").agg(F.count(F.lit(1)).alias("n")).collect()}
+    return _leaf_losses(s, _kind_trees(s, d, q=2), sizes, "STR")
 
 
 @query("first_merge", f"{_PAIRS} SELECT a, b FROM p WHERE a > 0 ORDER BY loss, a, b LIMIT 1")
@@ -390,9 +496,22 @@ def _tag_graph(s, d, forest: str, **options) -> SynopsisGraph:
     return reference_graph(Forest(forest, s, d), kinds="tag", **options)
 
 
+_QTY = "(SELECT count(*) FILTER (l_quantity BETWEEN 10 AND 20) / count(*) FROM lineitem)"
+query("estimate_tag_T1", f"SELECT round((SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER ({_URG}) / count(*) FROM orders) * {_QTY}, 4)::DOUBLE AS est")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "trade", value_paths=["order/priority", "line/qty"]), TWIGS["T1"][1]), 4),)], "est double"))
+_NAMES = "SELECT r_name AS x FROM region UNION ALL SELECT n_name FROM nation UNION ALL SELECT c_name FROM customer UNION ALL SELECT s_name FROM supplier"
+query("estimate_tag_T3", f"SELECT round((SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER (contains(x, 'ASIA')) / count(x) FROM ({_NAMES})), 4)::DOUBLE AS est")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "trade", value_types=("STR",), value_paths=["region/name", "nation/name", "customer/name", "supplier/name"], q=4), TWIGS["T3"][1]), 4),)], "est double"))
+
+
+@query("udtf_estimate", f"SELECT round((SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER (p_size BETWEEN 1 AND 10) / count(*) FROM part), 4)::DOUBLE AS est, round((SELECT count(*) FILTER (l_quantity BETWEEN 10 AND 20) / count(*) FROM lineitem), 6)::DOUBLE AS sel")
+def _(s, d):
+    """The table function and the scalar function of the SQL surface."""
+    register(s, {"cat": _tag_graph(s, d, "catalog", value_types=("NUM",))})
+    return s.sql("SELECT round(est, 4) AS est, round(value_sel('cat', 'qty', 'in 10..20'), 6) AS sel FROM twig_estimate('cat', '//part[size in 1..10]/sale')")
+
+
 query("estimate_tag_T2", "WITH a AS (SELECT (SELECT count(*) FROM lineitem) / (SELECT count(*) FROM orders) AS x) SELECT round((SELECT count(*) FROM orders) * x * x, 6)::DOUBLE AS est FROM a")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "trade", value_types=()), TWIGS["T2"][1]), 6),)], "est double"))
 query("estimate_tag_T7", "SELECT round(sum(u) * sum(a) / count(*), 6)::DOUBLE AS est FROM (SELECT count(*) FILTER (role = 'user') AS u, count(*) FILTER (role = 'assistant') AS a FROM conversations GROUP BY conv_id)")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "chat", value_types=()), TWIGS["T7"][1]), 6),)], "est double"))
-query("estimate_tag_T9", "SELECT round((SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER (contains(p_name, 'ring')) / count(*) FROM part) * (SELECT count(*) FILTER (p_size BETWEEN 1 AND 10) / count(*) FROM part), 4)::DOUBLE AS est")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "catalog", q=4, most_substrings=2000), "//part[name contains 'ring'][size in 1..10]/sale"), 4),)], "est double"))
+query("estimate_tag_T9", "SELECT round((SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER (contains(p_name, 'ring')) / count(*) FROM part) * (SELECT count(*) FILTER (p_size BETWEEN 1 AND 10) / count(*) FROM part), 4)::DOUBLE AS est")(lambda s, d: s.createDataFrame([(round(estimate(_tag_graph(s, d, "catalog", value_paths=["part/name", "part/size"], q=4), "//part[name contains 'ring'][size in 1..10]/sale"), 4),)], "est double"))
 query("estimate_reference_struct", "SELECT sum(k * k)::DOUBLE AS est FROM (SELECT count(*) AS k FROM lineitem GROUP BY l_partkey)")(lambda s, d: s.createDataFrame([(round(estimate(reference_graph(Forest("catalog", s, d), value_types=()), "//part{/sale, /sale}"), 3),)], "est double"))
 
 
@@ -407,44 +526,65 @@ def _(s, d):
     return s.createDataFrame([(round(estimate(g, "/a{/b/c[in 0..0], /d/e}"), 6),)], "est double")
 
 
-@query("branch_probability_modes")
+_LINES = "WITH o AS (SELECT count(*) AS o FROM orders), l AS (SELECT count(*) AS l, count(*) FILTER (round(l_discount * 100) >= 9) / count(*) AS s FROM lineitem), t AS (SELECT count(DISTINCT l_orderkey) AS truth FROM lineitem WHERE round(l_discount * 100) >= 9)"
+
+
+@query("branch_probability_modes", f"{_LINES} SELECT 'complement' AS mode, round(o * CASE WHEN l / o <= 1 THEN l / o * s ELSE 1 - pow(1 - s, l / o) END, 4)::DOUBLE AS est, truth::BIGINT AS truth FROM o, l, t UNION ALL SELECT 'capped', round(o * least(1, l / o * s), 4), truth FROM o, l, t")
 def _(s, d):
     f = Forest("trade", s, d)
-    g, truth = _tag_graph(s, d, "trade"), exact_count(f, TWIGS["T4"][1]).first()[0]
-    return s.createDataFrame([(m, float(estimate(g, TWIGS["T4"][1], m)), truth) for m in ("complement", "capped")], "mode string, est double, truth bigint")
+    g, truth = _tag_graph(s, d, "trade", value_paths=["line/discount"]), exact_count(f, TWIGS["T4"][1]).first()[0]
+    return s.createDataFrame([(m, round(float(estimate(g, TWIGS["T4"][1], m)), 4), truth) for m in ("complement", "capped")], "mode string, est double, truth bigint")
+
+
+_FRAGMENTED = "//order{/line[qty in 10..20], /line}"
 
 
-@query("optimizer_fragments")
+@query("optimizer_fragments", f"WITH o AS (SELECT count(*) AS o FROM orders), l AS (SELECT count(*) AS l, {_QTY} AS s FROM lineitem), k AS (SELECT count(l_orderkey) AS n, count(*) FILTER (l_quantity BETWEEN 10 AND 20) AS q FROM orders LEFT JOIN lineitem ON l_orderkey = o_orderkey GROUP BY o_orderkey) SELECT '' AS fragment, o::DOUBLE AS est, o::BIGINT AS truth FROM o UNION ALL SELECT 'line?', round(l * s, 4), (SELECT sum(q) FROM k)::BIGINT FROM l UNION ALL SELECT 'line', l, (SELECT sum(n) FROM k)::BIGINT FROM l UNION ALL SELECT 'line? line', round(l * l / o * s, 4), (SELECT sum(n * q) FROM k)::BIGINT FROM o, l")
 def _(s, d):
+    """Every connected part of a twig that an optimizer may ask for; `?` marks a child with a condition."""
     f = Forest("trade", s, d)
-    g = _tag_graph(s, d, "trade")
-    fs = fragments(parse(TWIGS["T5"][1]))
-    return s.createDataFrame([(x.to_json(), float(estimate(g, x)), exact_count(f, x).first()[0]) for x in fs], "fragment string, est double, truth bigint")
+    g = _tag_graph(s, d, "trade", value_paths=["line/qty"])
+    name = lambda x: " ".join(c.tag + "?" * bool(c.branches) for c in x.children)
+    return s.createDataFrame([(name(x), round(float(estimate(g, x)), 4), exact_count(f, x).first()[0]) for x in fragments(parse(_FRAGMENTED))], "fragment string, est double, truth bigint")
 
 
 #: A fixed workload of structural twigs with tag-synopsis estimates, whose errors SQL can follow.
-_W = ("WITH w AS (SELECT 1 AS qid, 'Struct' AS qclass, (SELECT count(*) FROM lineitem)::BIGINT AS truth, (SELECT count(*) FROM lineitem)::DOUBLE AS est "
+_W = ("WITH w1 AS (SELECT 1 AS qid, 'Struct' AS qclass, (SELECT count(*) FROM lineitem)::BIGINT AS truth, (SELECT count(*) FROM lineitem)::DOUBLE AS est "
       "UNION ALL SELECT 2, 'Struct', (SELECT sum(k * k) FROM (SELECT count(*) AS k FROM lineitem GROUP BY l_partkey))::BIGINT, ((SELECT count(*) FROM lineitem)::DOUBLE * (SELECT count(*) FROM lineitem) / (SELECT count(*) FROM part)) "
       "UNION ALL SELECT 3, 'Numeric', (SELECT count(*) FROM part WHERE p_size BETWEEN 1 AND 10)::BIGINT, (SELECT count(*) FROM part WHERE p_size BETWEEN 1 AND 10)::DOUBLE "
       "UNION ALL SELECT 4, 'Numeric', (SELECT count(*) FROM part JOIN lineitem ON l_partkey = p_partkey WHERE p_size BETWEEN 3 AND 4)::BIGINT, (SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER (p_size BETWEEN 3 AND 4) / count(*) FROM part)), "
+      "w2 AS (SELECT 4 + k AS qid, 'Numeric' AS qclass, (SELECT count(*) FROM part JOIN lineitem ON l_partkey = p_partkey WHERE p_size = k AND round(l_quantity) = 1)::BIGINT AS truth, (SELECT count(*) FROM lineitem) * (SELECT count(*) FILTER (p_size = k) / count(*) FROM part) * (SELECT count(*) FILTER (round(l_quantity) = 1) / count(*) FROM lineitem) AS est FROM range(1, 21) AS r(k)), "
+      "w AS (SELECT * FROM w1 UNION ALL SELECT * FROM w2), "
       "sb AS (SELECT min(truth) AS s FROM (SELECT truth, row_number() OVER (ORDER BY truth) AS r, count(*) OVER () AS n FROM w) WHERE r >= ceil(0.1 * n)), e AS (SELECT *, abs(truth - est) / greatest(truth, s, 1) AS err FROM w, sb)")
 
 
 def _workload(s, d) -> DataFrame:
     f, g = Forest("catalog", s, d), _tag_graph(s, d, "catalog", value_types=("NUM",))
     twigs = [("Struct", "//part/sale"), ("Struct", "//part{/sale, /sale}"), ("Numeric", "//part[size in 1..10]"), ("Numeric", "//part[size in 3..4]/sale")]
-    rows = [(i, c, exact_count(f, t).first()[0], float(estimate(g, t))) for i, (c, t) in enumerate(twigs, 1)]
+    twigs += [("Numeric", f"//part[size = {k}]/sale[qty = 1]") for k in range(1, 21)]  # small counts
+    rows = [(i, c, n, float(estimate(g, t))) for i, ((c, t), n) in enumerate(zip(twigs, _truths(twigs, lambda t: exact_count(f, t)), strict=True), 1)]
     return s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double")
 
 
 query("sanity_bound", f"{_W} SELECT s FROM sb")(lambda s, d: measure.sanity_bound(_workload(s, d)))
 query("relative_error_by_class", f"{_W} SELECT coalesce(qclass, 'Overall') AS qclass, count(*)::BIGINT AS n, round(avg(err), 6) AS err FROM e GROUP BY ROLLUP (qclass)")(lambda s, d: measure.error_report(_workload(s, d)).withColumn("err", F.round("err", 6)))
-query("workload_profile", f"{_W} SELECT CASE WHEN qclass = 'Struct' THEN 'structural' ELSE 'predicates' END AS kind, count(*)::BIGINT AS n, avg(truth)::DOUBLE AS mean_truth FROM w GROUP BY 1")(lambda s, d: measure.workload_profile(_workload(s, d)))
-query("low_count_error", f"{_W} SELECT qclass, count(*)::BIGINT AS n, avg(abs(truth - est)) AS err FROM e WHERE truth < s GROUP BY 1")(lambda s, d: measure.low_count_error(_workload(s, d)))
+query("workload_profile", f"{_W} SELECT CASE WHEN qclass = 'Struct' THEN 'structural' ELSE 'predicates' END AS kind, count(*)::BIGINT AS n, round(avg(truth), 6)::DOUBLE AS mean_truth FROM w GROUP BY 1")(lambda s, d: measure.workload_profile(_workload(s, d)).withColumn("mean_truth", F.round("mean_truth", 6)))
+query("low_count_error", f"{_W} SELECT qclass, count(*)::BIGINT AS n, round(avg(abs(truth - est)), 6) AS err FROM e WHERE truth < s GROUP BY 1")(lambda s, d: measure.low_count_error(_workload(s, d)).withColumn("err", F.round("err", 6)))
 
 
-#: Positive twigs of an accuracy experiment.
-_TWIGS = 200
+#: Twigs of an accuracy experiment, and the steps in which the structural budget falls to the tag synopsis.
+_TWIGS, _NEGATIVE, _STEPS = 200, 50, 5
+_STRUCTURE, _VALUES = 50_000, 150_000  # bytes of the largest budgets
+
+#: Digests of an experiment: paths with at least one of each type, and how detailed the reference is.
+_PATHS: dict[str, dict] = {
+    "trade": {"quantise": "log2", "paths": "label", "value_paths": ["nation/name", "customer/segment", "supplier/balance", "order/total", "order/date", "order/priority", "line/qty", "line/price", "line/flag"]},
+    "catalog": {"value_paths": ["part/name", "part/kind", "part/size", "part/price", "sale/qty", "sale/price", "sale/ship"]},
+    "corpus": {"value_paths": ["doc/body", "doc/source", "doc/lang", "doc/chars", "mark/quality"]},
+    "chat": {"value_paths": ["user/text", "assistant/text", "user/seq", "assistant/seq"]},
+    "web": {"value_tags": ["title", "h1", "a", "p", "footer"]},
+    "clicks": {"value_paths": ["purchase/value", "click/k", "view/when", "click/value"]},
+}
 
 
 def _truths(twigs, count: Callable) -> list[int]:
@@ -453,38 +593,109 @@ def _truths(twigs, count: Callable) -> list[int]:
         return list(pool.map(lambda x: count(x[1]).first()[0], twigs))
 
 
-def _curve(s, d, forest: str, shares, loss="local") -> DataFrame:
-    """(share, structure_bytes, value_bytes, qclass, n, err) of builds at shares of the reference's structure bytes, at half its value bytes."""
-    f = Forest(forest, s, d)
-    ref = reference_graph(f)
+def _subject(s, d, forest: str):
+    """The reference of an experiment, a function for exact counts, and the number of elements."""
+    if forest != "web":
+        f = Forest(forest, s, d)
+        return reference_graph(f, **_PATHS[forest]), lambda t: exact_count(f, t)
+    ensure_folder(s)
+    e, depth = _web(s, d)
+    return reference_tall(e, depth, **_PATHS[forest]), lambda t: exact_count_tall(e, t, depth)
+
+
+def _budgets(ref: SynopsisGraph) -> list[tuple[int, int]]:
+    """Structure from 50 KB, or the whole reference if that is less, down to 0. Values: 150 KB, or half of what can be saved if that is less, beside the
+    0/1 vectors of text digests, which no step makes smaller."""
+    top, fixed = min(_STRUCTURE, ref.structure_bytes()), ref.lossless_bytes()
+    return [(top * i // _STEPS, fixed + min(_VALUES, (ref.value_bytes() - fixed) // 2)) for i in range(_STEPS + 1)]
+
+
+@lru_cache(maxsize=32)
+def _measured(forest: str, d: str, loss: str = "local") -> dict:
+    """One experiment, kept for the queries that report on it: its twigs with true counts, and per budget sizes and estimates."""
+    s = SparkSession.getActiveSession()
+    ref, count = _subject(s, d, forest)
     twigs = workloads.positive(ref, _TWIGS)
-    truth = _truths(twigs, lambda t: exact_count(f, t))
-    out = None
-    for share in shares:
-        g, report = building.build(ref, int(ref.structure_bytes() * share), ref.value_bytes() // 2, loss=loss)
-        rows = [(i, c, truth[i], float(estimate(g, t))) for i, (c, t) in enumerate(twigs)]
-        one = measure.error_report(s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double"))
-        one = one.select(F.lit(float(share)).alias("share"), F.lit(report["structure_bytes"]).cast("bigint").alias("structure_bytes"), F.lit(report["value_bytes"]).cast("bigint").alias("value_bytes"), "qclass", "n", F.round("err", 6).alias("err"))
+    truth = _truths(twigs, count)
+    out: dict = {"twigs": [(i, c, n) for i, ((c, _), n) in enumerate(zip(twigs, truth, strict=True))], "reference": (len(ref.label), sum(v != "NIL" for v in ref.vtype.values()), ref.structure_bytes(), ref.value_bytes(), sum(ref.cnt.values())), "builds": []}
+    negative = workloads.negative(ref, _NEGATIVE)
+    for b_struct, b_value, g, report in building.series(ref, _budgets(ref), loss=loss):
+        buckets = sum(len(x.buckets) for x in g.digest.values() if isinstance(x, Histogram))
+        out["builds"].append((b_struct, b_value, report, len(g.label), buckets, [float(estimate(g, t)) for _, t in twigs], [(c, float(estimate(g, t))) for c, t in negative]))
+    return out
+
+
+def _estimates(s, m: dict, build: tuple) -> DataFrame:
+    return s.createDataFrame([(*row, e) for row, e in zip(m["twigs"], build[5], strict=True)], "qid int, qclass string, truth bigint, est double")
+
+
+def _curve(s, d, forest: str, loss="local") -> DataFrame:
+    """(b_struct, structure_bytes, value_bytes, clusters, buckets, qclass, n, err): mean relative errors per class at falling structural budgets."""
+    m, out = _measured(forest, d, loss), None
+    for b in m["builds"]:
+        lits = {"b_struct": b[0], "structure_bytes": b[2]["structure_bytes"], "value_bytes": b[2]["value_bytes"], "clusters": b[3], "buckets": b[4]}
+        one = measure.error_report(_estimates(s, m, b)).select(*[F.lit(v).cast("bigint").alias(k) for k, v in lits.items()], "qclass", "n", F.round("err", 6).alias("err"))
         out = one if out is None else out.unionByName(one)
     return out
 
 
-query("error_curve_catalog")(lambda s, d: _curve(s, d, "catalog", (0.0, 0.5, 1.0)))
-query("error_curve_catalog_global")(lambda s, d: _curve(s, d, "catalog", (0.0, 0.5), loss="global"))
-query("error_curve_chat")(lambda s, d: _curve(s, d, "chat", (0.0, 0.5, 1.0)))
+for _f in _PATHS:
+    query(f"error_curve_{_f}")(lambda s, d, f=_f: _curve(s, d, f))
+    query(f"low_count_error_{_f}")(lambda s, d, f=_f: measure.low_count_error(_estimates(s, m := _measured(f, d, "local"), m["builds"][0])))
+    query(f"workload_profile_{_f}")(lambda s, d, f=_f: measure.workload_profile(s.createDataFrame(_measured(f, d, "local")["twigs"], "qid int, qclass string, truth bigint")))
+    query(f"forest_profile_{_f}")(lambda s, d, f=_f: s.createDataFrame([_measured(f, d, "local")["reference"]], "clusters bigint, valued bigint, structure_bytes bigint, value_bytes bigint, elements bigint"))
+    query(f"negative_estimates_{_f}")(lambda s, d, f=_f: measure.negative_report(s.createDataFrame([(b[0], i, c, e) for b in _measured(f, d, "local")["builds"] for i, (c, e) in enumerate(b[6])], "b_struct bigint, qid int, qclass string, est double")))
+    query(f"build_{_f}")(lambda s, d, f=_f: s.createDataFrame([(b[0], b[1], b[2]["phase_a"]["merges"], b[2]["phase_b"]["steps"], b[2]["structure_bytes"], b[2]["value_bytes"], b[3]) for b in _measured(f, d, "local")["builds"]], "b_struct bigint, b_value bigint, merges bigint, steps bigint, structure_bytes bigint, value_bytes bigint, clusters bigint"))
+for _f in ("catalog", "web", "trade"):
+    query(f"error_curve_{_f}_global")(lambda s, d, f=_f: _curve(s, d, f, "global"))
+
+
+@query("budget_interaction_catalog")
+def _(s, d):
+    """(b_struct, buckets, err): fewer clusters leave more buckets to each histogram, so the numeric error may fall with the structure."""
+    return _curve(s, d, "catalog").where("qclass = 'Numeric'").select("b_struct", "clusters", "buckets", "err")
+
+
+@query("rare_term_errors", f"{_DIC}, n AS (SELECT count(text) AS k FROM documents), r AS (SELECT term, df, row_number() OVER (ORDER BY df DESC, term) AS r FROM dic), a AS (SELECT avg(df) FILTER (r > 200) AS a FROM r), w AS (SELECT df, a FROM r, a WHERE df <= 3 AND r > 200) SELECT count(*)::BIGINT AS terms, round(avg(abs(df - a) / df), 6)::DOUBLE AS relative, round(avg(abs(df - a)), 6)::DOUBLE AS absolute FROM w")
+def _(s, d):
+    """Keyword twigs //body[has_terms(t)] of all terms in at most 3 texts: a large relative error of a small absolute one."""
+    docs = read(s, d, "documents")
+    v = docs.select(F.lit("body").alias("cid"), F.col("text").alias("value"))
+    digest = value_digests(v, "TXT")["body"]
+    est = digest.average * docs.where("text IS NOT NULL").count()  # what the digest answers for any term outside its head
+    w = dictionary(docs, "text").where((F.col("df") <= 3) & (F.col("tid") > len(digest.head)))
+    off = F.abs(F.col("df") - F.lit(est))
+    return w.agg(F.count(F.lit(1)).alias("terms"), F.round(F.avg(off / F.col("df")), 6).alias("relative"), F.round(F.avg(off), 6).alias("absolute"))
 
 
-@query("negative_estimates")
+@query("ablations_catalog")
 def _(s, d):
-    ref = reference_graph(Forest("catalog", s, d))
-    rows = [(i, c, 0, float(estimate(ref, t))) for i, (c, t) in enumerate(workloads.negative(ref, 20))]
-    return measure.negative_report(s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double"))
+    """(variant, err): overall error at half of the structure and of the values under each loss, order, closure, branch rule, pool size and value digest."""
+    f = Forest("catalog", s, d)
+    plain = reference_graph(f, **_PATHS["catalog"])
+    twigs = workloads.positive(plain, 100)
+    truth = _truths(twigs, lambda t: exact_count(f, t))
+    bound = sorted(truth)[max(0, -(-len(truth) // 10) - 1)]
+    error = lambda g, mode="complement": sum(abs(n - estimate(g, t, mode)) / max(n, bound, 1) for (_, t), n in zip(twigs, truth, strict=True)) / len(twigs)
+    b_struct, b_value = plain.structure_bytes() // 2, plain.value_bytes() // 2
+    rows = []
+    for name, options in {"local": {}, "global": {"loss": "global"}, "structure": {"loss": "structure"}, "value": {"loss": "value"}, "mean": {"loss": "mean"}, "random": {"order": "random"}, "pool 200 / 100": {"pool_max": 200, "pool_min": 100}, "b = 8": {"step": 8}}.items():
+        g, _ = building.build(plain, b_struct, b_value, **options)
+        rows.append((name, round(error(g), 6)))
+        if name == "local":
+            rows.append(("branches capped", round(error(g, "capped"), 6)))
+    for name, options in {"closure prefix": {"closure": "prefix"}, "wavelets": {"numbers": "wavelet"}, "samples": {"numbers": "sample"}}.items():
+        g, _ = building.build(reference_graph(f, **_PATHS["catalog"], **options), b_struct, b_value)
+        rows.append((name, round(error(g), 6)))
+    rows.append(("tags only", round(error(baselines.tag_only(f, b_value, value_paths=_PATHS["catalog"]["value_paths"])), 6)))
+    rows.append(("reference", round(error(plain), 6)))
+    return s.createDataFrame(rows, "variant string, err double")
 
 
 @query("build_auto_catalog")
 def _(s, d):
     f = Forest("catalog", s, d)
-    ref = reference_graph(f)
+    ref = reference_graph(f, **_PATHS["catalog"])
     twigs = workloads.positive(ref, _TWIGS)
     twigs = list(zip((t for _, t in twigs), _truths(twigs, lambda t: exact_count(f, t)), strict=True))
     error = lambda g: sum(abs(estimate(g, t) - n) / max(n, 1) for t, n in twigs) / len(twigs)
@@ -492,6 +703,16 @@ def _(s, d):
     return s.createDataFrame([(share, g.structure_bytes(), g.value_bytes(), float(error(g)))], "share double, structure_bytes bigint, value_bytes bigint, err double")
 
 
+_ALL = ("trade", "catalog", "corpus", "chat", "clicks", "quiz")
+
+
+@query("forest_elements", " UNION ALL ".join(f"SELECT '{f}' AS forest, sum(n)::BIGINT AS elements, (sum(n) FILTER (vtype <> 'NIL'))::BIGINT AS valued, count(DISTINCT lpath)::BIGINT AS paths FROM ({_count_sql(f)})" for f in _ALL))
+def _(s, d):
+    """Elements, valued elements and label paths of every forest."""
+    one = lambda f: synopsis.tag_counts(Forest(f, s, d)).agg(F.lit(f).alias("forest"), F.sum("n").alias("elements"), F.sum(F.when(F.col("vtype") != "NIL", F.col("n"))).alias("valued"), F.count_distinct("lpath").alias("paths"))
+    return reduce(DataFrame.unionByName, map(one, _ALL))
+
+
 # ---------------------------------------------------------------- aggregates, as-of, streams
 
 for _name, _spark, _clause in (("cube_elements", "cube", "CUBE"), ("rollup_elements", "rollup", "ROLLUP")):
@@ -543,26 +764,47 @@ def _web(s, d):
     return e, e.agg(F.max("depth")).first()[0]
 
 
-@query("forest_profile_web")
+@query("tightness_probes", "WITH k AS (SELECT p_size AS v, (SELECT count(*) FROM lineitem WHERE l_partkey = p_partkey) AS n FROM part), a AS (SELECT count(*) AS m FROM k), h AS (SELECT DISTINCT v AS h FROM k), x AS (SELECT h, sum(CASE WHEN v <= h THEN n ELSE 0 END) AS s, sum(CASE WHEN v <= h THEN n * n ELSE 0 END) AS ss FROM k, h GROUP BY 1) SELECT count(*)::BIGINT AS probes, round(sum(ss / m - (s / m) * (s / m)), 3)::DOUBLE AS variance FROM x, a")
 def _(s, d):
-    _ckpt(s)
-    e, depth = _web(s, d)
-    g = reference_tall(e, depth)
-    return s.createDataFrame([(e.count(), len(g.label), sum(v != "NIL" for v in g.vtype.values()), g.structure_bytes(), g.value_bytes())], "elements bigint, clusters bigint, valued bigint, structure_bytes bigint, value_bytes bigint")
+    """How far the answers of part[size <= h]/sale differ among parts, over all h."""
+    f = Forest("catalog", s, d)
+    n = f.wide("sale", ()).groupBy("pid").agg(F.count(F.lit(1)).alias("k"))
+    p = f.wide("part", ("size",))
+    x = p.join(n, p["eid"] == n["pid"], "left").select("size", F.coalesce("k", F.lit(0)).alias("n"))
+    return probe_tightness(x, "size", "n").withColumn("variance", F.round("variance", 3))
 
 
-@query("error_curve_web")
+@query("lateral_top_sales", "SELECT p_partkey, rank, price FROM (SELECT p_partkey, row_number() OVER (PARTITION BY p_partkey ORDER BY l_extendedprice DESC)::INTEGER AS rank, round(l_extendedprice * 100)::BIGINT AS price FROM part JOIN lineitem ON l_partkey = p_partkey) WHERE rank <= 3")
 def _(s, d):
-    _ckpt(s)
-    e, depth = _web(s, d)
-    ref = reference_tall(e, depth)
-    twigs = workloads.positive(ref, _TWIGS)
-    truth = _truths(twigs, lambda t: exact_count_tall(e, t, depth))
-    out = None
-    for share in (0.0, 0.25, 1.0):
-        g, report = building.build(ref, int(ref.structure_bytes() * share), 150_000)
-        rows = [(i, c, truth[i], float(estimate(g, t))) for i, (c, t) in enumerate(twigs)]
-        one = measure.error_report(s.createDataFrame(rows, "qid int, qclass string, truth bigint, est double"))
-        one = one.select(F.lit(share).alias("share"), F.lit(report["structure_bytes"]).cast("bigint").alias("structure_bytes"), F.lit(report["value_bytes"]).cast("bigint").alias("value_bytes"), "qclass", "n", F.round("err", 6).alias("err"))
-        out = one if out is None else out.unionByName(one)
-    return out
+    f = Forest("catalog", s, d)
+    x = f.wide("sale", ("price",)).withColumn("rank", F.row_number().over(W.partitionBy("pid").orderBy(F.desc("price")))).where("rank <= 3")
+    p = f.wide("part", ())
+    return p.join(x, p["eid"] == x["pid"]).select(p["eid"].alias("p_partkey"), "rank", "price")
+
+
+@query("sketch_bounds", "SELECT unnest(['distinct terms', 'median price']) AS sketch, true AS within")
+def _(s, d):
+    """Sketches against exact answers: HyperLogLog within 5 %, a quantile sketch within 2 % of rank."""
+    terms_ = postings(read(s, d, "documents"), [], "text")
+    a = terms_.agg(F.approx_count_distinct("term", 0.02).alias("e"), F.count_distinct("term").alias("t")).select(F.lit("distinct terms").alias("sketch"), (F.abs(F.col("e") - F.col("t")) <= 0.05 * F.col("t")).alias("within"))
+    line = Forest("trade", s, d).wide("line", ("price", "qty"))
+    m = line.agg(F.expr("kll_sketch_get_quantile_bigint(kll_sketch_agg_bigint(price), 0.5D)")).first()[0]
+    b = line.agg(F.avg((F.col("price") <= m).cast("double")).alias("r")).select(F.lit("median price").alias("sketch"), (F.abs(F.col("r") - 0.5) <= 0.02).alias("within"))
+    return a.unionByName(b)
+
+
+@query("fused_digest_udaf", "SELECT CASE WHEN p_size <= 25 THEN 'small' ELSE 'large' END AS grp, count(*)::BIGINT AS n, round(count(*) FILTER (p_retailprice < 950) / count(*), 6)::DOUBLE AS sel FROM part GROUP BY 1")
+def _(s, d):
+    """Digests of part sizes, one a size, fused within groups by an aggregate over Arrow batches: mass and a selectivity of the fused histograms."""
+    import pandas as pd
+
+    f = Forest("catalog", s, d)
+    v = f.wide("part", ("size", "price")).groupBy("size", "price").agg(F.count(F.lit(1)).alias("n"))
+    v = v.withColumn("grp", F.when(F.col("size") <= 25, "small").otherwise("large"))
+
+    def fuse(part: pd.DataFrame) -> pd.DataFrame:
+        trees = [Histogram(tuple((int(p), int(p), float(n)) for p, n in sorted(zip(x["price"], x["n"], strict=True)))) for _, x in part.groupby("size")]
+        one = reduce(lambda a, b: a.fuse(a.total, b, b.total), trees)
+        return pd.DataFrame({"grp": [part["grp"].iloc[0]], "n": [int(one.total)], "sel": [round(one.selectivity(Pred("in", [None, 94_999])), 6)]})
+
+    return v.groupBy("grp").applyInPandas(fuse, "grp string, n bigint, sel double")

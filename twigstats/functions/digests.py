@@ -54,6 +54,10 @@ class Digest:
     def nbytes(self) -> int:
         return 0
 
+    def lossless_bytes(self) -> int:
+        """Bytes that no step can save."""
+        return 0
+
     def products(self, other: Digest) -> tuple[float, float, float]:
         """Sums over the probes of both of sigma_x^2, sigma_x sigma_y and sigma_y^2."""
         raise NotImplementedError
@@ -63,13 +67,13 @@ class Digest:
 
 
 class Empty(Digest):
-    """No values: one trivial probe, always true."""
+    """No values, or none summarised: one trivial probe, always true. Fused with a digest, that digest stands for both."""
 
     def selectivity(self, pred) -> float:
         return 0.0
 
     def fuse(self, n, other, m):
-        return self
+        return other
 
     def products(self, other):
         return 1.0, 1.0, 1.0
@@ -131,6 +135,8 @@ class Histogram(Digest):
         return cuts, np.interp(cuts, *self._line), np.interp(cuts, *other._line)
 
     def fuse(self, n, other, m):
+        if isinstance(other, Empty):
+            return self
         if not self.buckets or not other.buckets:
             return self if self.buckets else other
         cuts, x, y = self._aligned(other)
@@ -207,6 +213,10 @@ class SubstringTree(Digest):
     def _memo(self) -> dict[str, float]:
         return {}
 
+    @cached_property
+    def symbols(self) -> frozenset[str]:
+        return frozenset(k for k in self.counts if len(k) == 1)
+
     def count(self, s: str, skip: str | None = None) -> float:
         """Stored count, or the maximal-overlap Markov estimate; 0 for an unseen symbol. skip: a substring treated as not stored."""
         c = self.counts
@@ -246,6 +256,8 @@ class SubstringTree(Digest):
         return min(1.0, self.count(pred.args[0]) / self.total) if self.total else 0.0
 
     def fuse(self, n, other, m):
+        if isinstance(other, Empty):
+            return self
         keys = {*self.counts, *other.counts}
         return SubstringTree({k: self.counts.get(k, 0.0) + other.counts.get(k, 0.0) for k in keys}, self.total + other.total, self.closure, self.mode)
 
@@ -352,6 +364,8 @@ class HeadTail(Digest):
         return out if pred.op == "no_terms" else 1 - out
 
     def fuse(self, n, other, m):
+        if isinstance(other, Empty):
+            return self
         ids = np.union1d(self._head[0], other._head[0])
         f = (n * self._of(ids) + m * other._of(ids)) / (n + m)
         runs = self.runs | other.runs
@@ -369,6 +383,9 @@ class HeadTail(Digest):
         bits = {"runs": RUN * len(self.runs), "bitmap": self.runs.bitmap_bytes()}
         return HEAD * len(self.head) + TAIL + bits.get(self.encoding, min(bits.values()))
 
+    def lossless_bytes(self):
+        return self.nbytes() - HEAD * len(self.head)
+
     def probes(self):
         return max(1, self.runs.total)
 
@@ -475,6 +492,8 @@ class Haar(Digest):
         return {self.low + (a + b) // 2: m for a, b in zip(edges, edges[1:], strict=False) if (m := self._prefix(self.low + b - 1) - self._prefix(self.low + a - 1))}
 
     def fuse(self, n, other, m):
+        if isinstance(other, Empty):
+            return self
         low = min(self.low, other.low)
         levels = max(1, (max(self.low + (1 << self.levels), other.low + (1 << other.levels)) - 1 - low).bit_length())
         if (self.low, self.levels) != (other.low, other.levels):
@@ -528,6 +547,8 @@ class Sample(Digest):
         return max(0, b - a) / len(self.values) if self.values else 0.0
 
     def fuse(self, n, other, m):
+        if isinstance(other, Empty):
+            return self
         return Sample(tuple(sorted({*self.rows, *other.rows})[: max(self.size, other.size)]), self.total + other.total, max(self.size, other.size))
 
     def nbytes(self):

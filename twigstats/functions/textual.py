@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from .terms import postings, terms
 
-__all__ = ["bitmaps", "centroid", "contains_exact", "demotion_loss", "fuse_counts", "fuse_head_tail", "fused", "head", "id_runs", "kind_substrings", "lookup", "runs", "tail", "terms"]
+__all__ = ["bitmaps", "centroid", "contains_exact", "demotion_loss", "fuse_head_tail", "fused", "head", "id_runs", "lookup", "runs", "tail", "terms"]
 
 
 def centroid(df: DataFrame, cid: str, text: str) -> DataFrame:
@@ -118,25 +118,3 @@ def contains_exact(values: DataFrame, patterns: list[str]) -> DataFrame:
     w = values.sparkSession.createDataFrame([(p,) for p in patterns], "qs string")
     s = substrings(values, max(map(len, patterns))).where(F.col("s").isin(patterns))
     return w.join(s, w["qs"] == s["s"], "left").select("qs", F.round(F.coalesce("n", F.lit(0)) / F.lit(float(n)), 9).alias("est"), F.coalesce("n", F.lit(0)).cast("bigint").alias("truth"))
-
-
-def _kinds(spark, sf: str) -> DataFrame:
-    return spark.read.parquet(f"{sf}/part.parquet").select(F.col("p_type").alias("cid"), F.col("p_name").alias("value"))
-
-
-def kind_substrings(spark, sf: str, i: int) -> DataFrame:
-    """(s) of the i-th part kind."""
-    from ..operators.baselines import substrings
-
-    v = _kinds(spark, sf)
-    kind = [r.cid for r in v.select("cid").distinct().orderBy("cid").limit(i + 1).collect()][i]
-    return substrings(v.where(F.col("cid") == kind)).select("s")
-
-
-def fuse_counts(spark, sf: str) -> DataFrame:
-    """(s, n) of the first two part kinds: substring counts of both trees added."""
-    from ..operators.baselines import substrings
-
-    v = _kinds(spark, sf)
-    two = [r.cid for r in v.select("cid").distinct().orderBy("cid").limit(2).collect()]
-    return substrings(v.where(F.col("cid").isin(two))).groupBy("s").agg(F.sum("n").alias("n"))

@@ -69,6 +69,10 @@ class SynopsisGraph:
     def value_bytes(self) -> int:
         return sum(d.nbytes() for d in self.digest.values())
 
+    def lossless_bytes(self) -> int:
+        """The part of value_bytes that coarsening cannot save: which terms occur."""
+        return sum(d.lossless_bytes() for d in self.digest.values())
+
     def merge(self, u, v) -> None:
         """v joins u. Totals add up on both sides; edges between the two become self-edges."""
         if (self.label[u], self.vtype[u]) != (self.label[v], self.vtype[v]) or u == v:
@@ -203,10 +207,11 @@ def _texts(values: DataFrame, head: int | None) -> dict[str, Digest]:
     return out
 
 
-def reference_graph(forest: Forest, *, quantise: str | None = None, kinds: str = "class", value_paths: list[str] | None = None, value_types=("NUM", "STR", "TXT"), most: int = MOST_CLUSTERS, **digest_options) -> SynopsisGraph:
+def reference_graph(forest: Forest, *, quantise: str | None = None, kinds: str = "class", paths: str = "class", value_paths: list[str] | None = None, value_types=("NUM", "STR", "TXT"), most: int = MOST_CLUSTERS, **digest_options) -> SynopsisGraph:
     """Reference synopsis with leaves and digests. kinds='tag' starts from tags only. value_paths ('tag/leaf') limits digests.
 
-    Leaf clusters follow the class of their owner; with kinds='tag' one cluster per leaf tag and type.
+    Leaf clusters follow the class of their owner; with kinds='tag' one cluster per leaf tag and type. paths: 'class' gives each
+    cluster one incoming path of clusters, 'label' one of labels only.
     """
     from .reference import reference, shape
     from .synopsis import tag_synopsis
@@ -222,7 +227,7 @@ def reference_graph(forest: Forest, *, quantise: str | None = None, kinds: str =
         for r in edges:
             g.link(r.src, r.dst, r.total)
     else:
-        c, e, members = reference(forest, quantise=quantise)
+        c, e, members = reference(forest, quantise=quantise, mode=paths)
         c = saved(c)
         if c.limit(most + 1).count() > most:
             raise ValueError(f"the reference has over {most} clusters; use quantise='log2'")
@@ -231,6 +236,7 @@ def reference_graph(forest: Forest, *, quantise: str | None = None, kinds: str =
         for r in e.collect():
             g.link(r.src, r.dst, r.total)
     values: dict[str, list[DataFrame]] = defaultdict(list)
+    digested = lambda t, x: x.vtype in value_types and (value_paths is None or f"{t.name}/{x.tag}" in value_paths)
     for t in forest.spec.tags:
         if not t.leaves:
             continue
@@ -246,10 +252,10 @@ def reference_graph(forest: Forest, *, quantise: str | None = None, kinds: str =
             for r in d.groupBy("cid").agg(*[F.count(x.tag).alias(f"n_{x.tag}") for x in t.leaves]).collect():
                 for x in t.leaves:
                     if n := r[f"n_{x.tag}"]:
-                        g.add(f"{r.cid}/{x.tag}", x.tag, x.vtype, n)
+                        g.add(f"{r.cid}/{x.tag}", x.tag, x.vtype if digested(t, x) else "NIL", n)  # values not summarised count as none
                         g.link(r.cid, f"{r.cid}/{x.tag}", n)
         for x in t.leaves:
-            if x.vtype in value_types and (value_paths is None or f"{t.name}/{x.tag}" in value_paths):
+            if digested(t, x):
                 cid = F.lit(x.tag) if kinds == "tag" else F.concat("cid", F.lit("/" + x.tag))
                 values[x.vtype].append(d.select(cid.alias("cid"), F.col(x.tag).alias("value")).where("value IS NOT NULL"))
     for vtype, frames in values.items():

@@ -54,13 +54,13 @@ def count_stable(forest: Forest, *, quantise: str | None = None, depth: int | No
 
 
 def single_path(forest: Forest, classes: dict[str, DataFrame], *, mode: str = "class") -> dict[str, DataFrame]:
-    """Per tag: (eid, pid, cls, path_cls), path_cls telling elements apart by their parent's path_cls too. mode='label' uses label
-    paths only, which a tag of a spec has one of."""
+    """Per tag: (eid, pid, cls, path_cls), path_cls telling elements apart by their parent's path_cls too. mode='label' tells classes
+    apart by their label path only; a tag of a spec has one."""
     out: dict[str, DataFrame] = {}
     for t in forest.spec.tags:
         d = classes[t.name]
         if mode == "label":
-            out[t.name] = d.withColumn("path_cls", F.lit("/".join(forest.spec.path(t.name))))
+            out[t.name] = d.withColumn("path_cls", F.md5(F.concat_ws("|", "cls", F.lit("/".join(forest.spec.path(t.name))))))
         elif t.parent == ROOT:
             out[t.name] = d.withColumn("path_cls", F.col("cls"))
         else:

@@ -7,6 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..sources.forest import ROOT, Forest
+from .store import saved
 
 #: Bytes charged for parts of a synopsis.
 NODE, EDGE, BUCKET, SUBSTRING, HEAD, RUN, TAIL = 8, 8, 8, 9, 8, 8, 8
@@ -30,7 +31,7 @@ def from_partition(elements: DataFrame, cid: str = "cid") -> tuple[DataFrame, Da
     return clusters, edges
 
 
-def _tag_counts(forest: Forest) -> DataFrame:
+def tag_counts(forest: Forest) -> DataFrame:
     """(src, lpath, dst, vtype, n, leaf): elements below each tag, one aggregation of each table."""
     out = forest.spark.createDataFrame([("", ROOT, ROOT, "NIL", 1, False)], "src string, lpath string, dst string, vtype string, n bigint, leaf boolean")
     for t in forest.spec.tags:
@@ -49,7 +50,7 @@ def _tag_counts(forest: Forest) -> DataFrame:
 
 def tag_synopsis(forest: Forest) -> tuple[DataFrame, DataFrame]:
     """The smallest synopsis: clusters (label, vtype, cnt) per tag and type, edges (src, dst, total, avg)."""
-    counts = _tag_counts(forest)
+    counts = tag_counts(forest)
     clusters = counts.groupBy(F.col("dst").alias("label"), "vtype").agg(F.sum("n").alias("cnt"))
     edges = counts.where("src <> ''").groupBy("src", "dst").agg(F.sum("n").alias("total"))
     own = clusters.where("vtype = 'NIL'").select(F.col("label").alias("src"), "cnt")
@@ -58,7 +59,7 @@ def tag_synopsis(forest: Forest) -> tuple[DataFrame, DataFrame]:
 
 def path_synopsis(forest: Forest) -> DataFrame:
     """(lpath, cnt): clusters by label path."""
-    return _tag_counts(forest).select("lpath", F.col("n").alias("cnt"))
+    return tag_counts(forest).select("lpath", F.col("n").alias("cnt"))
 
 
 def levels(edges: DataFrame, leaves_of: DataFrame, rounds: int = 64) -> DataFrame:
@@ -67,7 +68,7 @@ def levels(edges: DataFrame, leaves_of: DataFrame, rounds: int = 64) -> DataFram
     everything = done
     for n in range(1, rounds + 1):
         up = edges.join(done.select(F.col("cid").alias("dst")), "dst").select(F.col("src").alias("cid")).distinct()
-        new = up.join(everything, "cid", "left_anti").withColumn("level", F.lit(n)).checkpoint()
+        new = saved(up.join(everything, "cid", "left_anti").withColumn("level", F.lit(n)))
         if not new.limit(1).count():
             break
         everything, done = everything.unionByName(new), new
@@ -91,8 +92,12 @@ def structure_bytes(clusters: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def densify(clusters: DataFrame, edges: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """The same with consecutive ids, ordered by label, type and old id."""
-    ids = clusters.select("cid", F.row_number().over(W.orderBy("label", "vtype", "cid")).cast("bigint").alias("new"))
+    """The same with consecutive ids from 1, in order of label, type and old id: numbers within a label and type follow the sizes of those before."""
+    kinds = clusters.groupBy("label", "vtype").agg(F.count(F.lit(1)).alias("k"))
+    base = F.coalesce(F.sum("k").over(W.orderBy("label", "vtype").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    kinds = kinds.select(F.col("label").alias("l_"), F.col("vtype").alias("t_"), base.alias("base"))  # a row per tag and type
+    own = clusters.withColumn("i", F.row_number().over(W.partitionBy("label", "vtype").orderBy("cid")))
+    ids = own.join(F.broadcast(kinds), (own["label"] == kinds["l_"]) & (own["vtype"] == kinds["t_"])).select("cid", (F.col("base") + F.col("i")).cast("bigint").alias("new"))
     pick = lambda d, c: d.join(ids.withColumnsRenamed({"cid": "o_", "new": "n_"}), F.col(c) == F.col("o_")).drop(c, "o_").withColumnRenamed("n_", c)
     return pick(clusters, "cid"), pick(pick(edges, "src"), "dst")
 

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from ..plans.twig import Node, arrived, climb, edge_path, many_ways, parse
 from .graph import SynopsisGraph, value_digests
+from .store import saved
 
 
 def _own(e: DataFrame, node: Node) -> DataFrame:
@@ -78,21 +79,24 @@ def count_stable_tall(elements: DataFrame, depth: int, quantise: str | None = No
             n = F.floor(F.log2("n")).cast("bigint") if quantise == "log2" else F.col("n")
             k = below.groupBy("pid", "cls").agg(F.count(F.lit(1)).alias("n")).groupBy(F.col("pid").alias("k_")).agg(F.to_json(F.array_sort(F.collect_list(F.struct("cls", n.alias("n"))))).alias("sig"))
             d, sig = d.join(k, d["eid"] == k["k_"], "left").drop("k_"), F.coalesce("sig", F.lit(""))
-        below = d.withColumn("cls", F.md5(F.concat_ws("|", "label", "vtype", sig))).select("eid", "pid", "label", "vtype", "num", "str", "depth", "cls").checkpoint()
+        below = saved(d.withColumn("cls", F.md5(F.concat_ws("|", "label", "vtype", sig))).select("eid", "pid", "label", "vtype", "num", "str", "depth", "cls"))
         done.append(below)
     return reduce(DataFrame.unionByName, done)
 
 
-def reference_tall(elements: DataFrame, depth: int, *, single_path: bool = True, quantise: str | None = None, **digest_options) -> SynopsisGraph:
-    """Count-stable reference of a tall tree, classes split by the class of their parent, with digests of all values."""
+def reference_tall(elements: DataFrame, depth: int, *, single_path: bool = True, quantise: str | None = None, value_tags: list[str] | None = None, **digest_options) -> SynopsisGraph:
+    """Count-stable reference of a tall tree, classes split by the class of their parent, with digests of the values of value_tags
+    (None: all); other values count as none."""
+    if value_tags is not None:
+        elements = elements.withColumn("vtype", F.when(F.col("label").isin(*value_tags), F.col("vtype")).otherwise("NIL"))
     c = count_stable_tall(elements, depth, quantise)
     if single_path:
-        above = c.where("depth = 0").withColumn("cid", F.col("cls")).checkpoint()
+        above = saved(c.where("depth = 0").withColumn("cid", F.col("cls")))
         parts = [above]
         for level in range(1, depth + 1):
             d = c.where(F.col("depth") == level)
             a = above.select(F.col("eid").alias("a_"), F.col("cid").alias("p_"))
-            above = d.join(a, d["pid"] == a["a_"]).withColumn("cid", F.md5(F.concat_ws("|", "cls", "p_"))).select(*parts[0].columns).checkpoint()
+            above = saved(d.join(a, d["pid"] == a["a_"]).withColumn("cid", F.md5(F.concat_ws("|", "cls", "p_"))).select(*parts[0].columns))
             parts.append(above)
         c = reduce(DataFrame.unionByName, parts)
     else:
@@ -124,3 +128,17 @@ def tightness(elements: DataFrame, cid: str = "cid") -> DataFrame:
     x = x.join(size.withColumnRenamed("cid", "src"), "src")
     mean = F.col("s") / F.col("n_src")
     return x.select("src", "dst", (F.col("ss") / F.col("n_src") - mean * mean).alias("variance"))
+
+
+def probe_tightness(df: DataFrame, value: str, n: str) -> DataFrame:
+    """(probes, variance): over all prefix probes value <= h, h a value that occurs, the variance among the elements of df of the probe's answer,
+    which is n if the probe holds and else 0, summed. 0 where path-value independence is safe for the cluster of these elements."""
+    from ..functions.histograms import running
+
+    size = df.count()
+    v = saved(df.groupBy(F.col(value).alias("v")).agg(F.sum(n).alias("s"), F.sum(F.col(n) * F.col(n)).alias("ss")))
+    first, _ = running(v.select("v", F.col("s").alias("n")))
+    second, _ = running(v.select("v", F.col("ss").alias("n")))
+    x = first.select("v", (F.col("before") + F.col("n")).alias("s")).join(second.select("v", (F.col("before") + F.col("n")).alias("ss")), "v")
+    mean = F.col("s") / F.lit(float(max(1, size)))
+    return x.agg(F.count(F.lit(1)).alias("probes"), F.sum(F.col("ss") / F.lit(float(max(1, size))) - mean * mean).alias("variance"))

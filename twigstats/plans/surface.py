@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import SparkSession
-from pyspark.sql.functions import udf, udtf
+from pyspark.sql.functions import pandas_udf, udf, udtf
 
 from ..operators.graph import SynopsisGraph
 from .estimate import enumerate_mappings, estimate, pickled
@@ -11,7 +12,8 @@ from .twig import Node, parse
 
 
 def register(spark: SparkSession, synopses: dict[str, SynopsisGraph]) -> None:
-    """Adds twig_estimate(name, twig), one row (est); twig_mappings(name, twig), rows (mapping, est); and the scalar twig_est(name, twig).
+    """Adds twig_estimate(name, twig), one row (est); twig_mappings(name, twig), rows (mapping, est); and the scalars
+    twig_est(name, twig) and value_sel(name, tag, condition), the selectivity of a value predicate from the tag's digests.
 
     Synopses travel with the functions; their size is their byte budget.
     """
@@ -37,9 +39,18 @@ def register(spark: SparkSession, synopses: dict[str, SynopsisGraph]) -> None:
 
     spark.udtf.register("twig_estimate", TwigEstimate)
     spark.udtf.register("twig_mappings", TwigMappings)
+    spark.udf.register("value_sel", pandas_udf(lambda names, labels, twigs: pd.Series([_selectivity(graph(n), x, t) for n, x, t in zip(names, labels, twigs, strict=True)], dtype=float), "double"))
     spark.udf.register("twig_est", udf(lambda name, twig: float(estimate(graph(name), twig)), "double"))
 
 
+def _selectivity(g: SynopsisGraph, label: str, condition: str) -> float:
+    """Share of the elements of a tag that a condition like `in 1..10` holds for, over all clusters of the tag, by size."""
+    pred = parse(f"/{label}[{condition}]").preds[0]
+    own = [c for c in g.label if g.label[c] == label and g.vtype[c] == pred.vtype]
+    total = sum(g.cnt[c] for c in own)
+    return sum(g.cnt[c] * g.digest[c].selectivity(pred) for c in own) / total if total else 0.0
+
+
 def edge_order(g: SynopsisGraph, twig: Node | str) -> list[tuple[str, float]]:
     """Child variables of a twig's first step with the estimated size of the twig cut down to each, smallest first: the order in which
     an engine should join them."""
