@@ -1,31 +1,37 @@
-"""Operator 2: stupid-backoff language-model scores.
+"""Operator 2: stupid-backoff language-model scores, computed relationally.
 
 A document's words are scored by the n-gram counts of all other documents: log of count(n-gram) / count(its context) at
 the longest n-gram that another document holds, times BACKOFF for each word of context given up.
 
-Blocks of documents explode into hashed n-grams. Each block's distinct n-grams and their counts go to count tables
-partitioned by hash (one bucket holds a range of hashes); the table sums them, and the join of table and n-grams sends each block the
-totals of what it asked for, in the order asked. The block's word sequences meet these totals, and log scores are summed per
-document. Only distinct n-grams of a block travel, packed as sorted differences; no n-gram has a row of its own, so a frequent one costs a
-bucket no more than one entry a block.
+Blocks of documents explode into hashed n-grams. The count tables are partitioned by hash: a bucket holds a range of hashes, sums the
+counts of its n-grams over all blocks and joins the totals back to the n-grams that each block asked for. A block then joins
+its exploded n-grams, one row a position and order, with these totals, and sums log scores per document. Both joins and both
+aggregations are SQL over relations, run by DuckDB inside the task that holds the bucket or the block. Between tasks, a block's distinct n-grams of
+one bucket travel as one row of sorted differences, so a frequent n-gram costs a bucket one entry a block, and there
+are never more rows than n-grams.
 """
 
 from __future__ import annotations
 
+import math
+import tempfile
+
+import duckdb
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import n_words, table, worker_state
 
 ORDER = 3
 BACKOFF = 0.4
-AT_ONCE = 300_000  # words compared with their own document at once
+AT_ONCE = 1_000_000  # words joined with the totals at once, in whole documents
 HASH_BYTES = 1_000_000  # text hashed at once, if it has a space
 BLOCK_BYTES = 12_000_000  # text of a block; a longer document is a block of its own
 SHIFT = np.uint64(8)  # n-gram keys have 56 bits
+MEMORY = "700MB"  # of DuckDB in a task; beyond it, DuckDB spills
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _SPACE = np.zeros(256, bool)
@@ -171,8 +177,7 @@ def _requests(ids: pa.Array, texts: list[bytes], order: int, bits: int):
         keys, counts = np.unique(keys, return_counts=True)
         cuts = np.searchsorted(keys, np.arange(1, 1 << bits, dtype=np.uint64) << np.uint64(56 - bits))
         parts = enumerate(zip(np.split(keys, cuts), np.split(counts, cuts), strict=True))
-        # every bucket of single words is asked: it tells its share of the corpus size
-        yield _rows([(b, block, n, b, join_parts([pack(k), pack_small(c)])) for b, (k, c) in parts if len(k) or n == 1])
+        yield _rows([(b, block, n, b, join_parts([pack(k), pack_small(c)])) for b, (k, c) in parts if len(k)])
 
 
 def _blocks(batches):
@@ -191,66 +196,112 @@ def _blocks(batches):
         yield pa.concat_arrays(ids), texts
 
 
+class Tables:
+    """Relations of one task in DuckDB, which spills into a folder of its own beyond MEMORY; the folder goes with it."""
+
+    def __init__(self) -> None:
+        self.spill = tempfile.TemporaryDirectory(prefix="twigstats-spill-")
+        self.con = duckdb.connect(config={"threads": 1, "memory_limit": MEMORY, "temp_directory": self.spill.name})
+
+    def ask(self, sql: str, **relations) -> dict[str, np.ndarray]:
+        for name, columns in relations.items():
+            self.con.register(name, pa.table(columns))
+        try:
+            return {k: v for k, v in self.con.execute(sql).fetchnumpy().items()}
+        finally:
+            for name in relations:
+                self.con.unregister(name)
+
+
+def _tables() -> Tables:
+    return worker_state(("lm_score",), Tables)
+
+
+# The count table of a bucket, joined to the n-grams that blocks ask for: their totals in the order asked.
+_TOTALS = """
+WITH counts AS (SELECT key, sum(n)::BIGINT AS total FROM asked GROUP BY key)
+SELECT total FROM asked JOIN counts USING (key) ORDER BY pos
+"""
+
+
 def _answer(rows: pa.Table) -> pa.Table:
     """One bucket: totals of its n-grams, to each block in the order it asked."""
-    out = []
+    out, tables = [], _tables()
     blocks, kinds, payloads = rows["block"].to_pylist(), rows["kind"].to_numpy(), rows["payload"].to_pylist()
     bucket = rows["bucket"][0].as_py()
     for n in np.unique(kinds):
         mine = np.flatnonzero(kinds == n)
-        asked = [split_parts(payloads[i]) for i in mine]
-        keys = [unpack(k) for k, _ in asked]
-        counts = np.concatenate([unpack_small(c) for _, c in asked])
-        _, at = np.unique(np.concatenate(keys), return_inverse=True)
-        total = np.bincount(at, weights=counts).astype(np.int64)
-        mass = np.array([counts.sum()], "<i8").tobytes()
+        parts = [split_parts(payloads[i]) for i in mine]
+        keys = [unpack(k) for k, _ in parts]
+        asked = {"key": np.concatenate(keys), "n": np.concatenate([unpack_small(c) for _, c in parts])}
+        asked["pos"] = np.arange(len(asked["key"]), dtype=np.int64)
+        total = tables.ask(_TOTALS, asked=asked)["total"]
         ends = np.cumsum([len(k) for k in keys])
-        for i, part in zip(mine, np.split(total[at], ends[:-1]), strict=True):
-            out.append((blocks[i], blocks[i], int(n), bucket, join_parts([pack_small(part), mass])))
+        for i, part in zip(mine, np.split(total, ends[:-1]), strict=True):
+            out.append((blocks[i], blocks[i], int(n), bucket, join_parts([pack_small(part)])))
     return pa.Table.from_batches([_rows(out)])
 
 
+def _score_sql(order: int) -> str:
+    """Per document: words, log score and words by the order of the longest n-gram known elsewhere.
+
+    grams(doc, pos, n, key): the n-gram of order n that ends at word `pos`; totals(n, key, total). others: counts outside the document.
+    The word's score uses the largest n with a count; its context is the n-gram of order n - 1 that ends one word before.
+    """
+    longest = ", ".join(f"max(others) FILTER (n = {n}) AS o{n}" for n in range(1, order + 1))
+    level = " ".join(f"WHEN o{n} > 0 THEN {n}" for n in range(order, 0, -1))
+    log = " ".join(f"WHEN o{n} > 0 THEN ln(o{n}::DOUBLE / c{n - 1}) + {'+'.join(['0'] + [f'(o{k} IS NOT NULL)::INT' for k in range(n + 1, order + 1)])} * {math.log(BACKOFF)}" for n in range(order, 1, -1))
+    context = ", ".join(f"lag(o{n}) OVER w AS c{n}" for n in range(1, order))
+    given_up = "+".join(["0"] + [f"(o{k} IS NOT NULL)::INT" for k in range(2, order + 1)])
+    return f"""
+WITH own AS (SELECT doc, n, key, count(*) AS own FROM grams GROUP BY doc, n, key),
+     rest AS (SELECT doc, n, key, total - own AS others FROM own JOIN totals USING (n, key)),
+     word AS (SELECT doc, pos, {longest} FROM grams JOIN rest USING (doc, n, key) GROUP BY doc, pos),
+     near AS (SELECT *{', ' + context if context else ''} FROM word WINDOW w AS (PARTITION BY doc ORDER BY pos)),
+     scored AS (SELECT doc, CASE {level} ELSE 0 END AS level,
+        CASE WHEN o1 IS NULL THEN 0 {log} ELSE ln(greatest(o1, 1)::DOUBLE / (greatest($mass - length, 1) + 1)) + ({given_up}) * {math.log(BACKOFF)} END AS log
+        FROM near JOIN lengths USING (doc))
+SELECT doc, sum(log) AS log_score, {', '.join(f'count(*) FILTER (level = {n}) AS n_order_{n}' for n in range(order + 1))} FROM scored GROUP BY doc
+"""
+
+
 def score_block(h: np.ndarray, lengths: np.ndarray, totals: list[np.ndarray], mass: int, order: int) -> dict[str, np.ndarray]:
     """Sums per document. totals: corpus counts of the block's distinct n-grams, by ascending key, for each order."""
     doc = np.repeat(np.arange(len(lengths), dtype=np.int32), lengths)
-    others = []  # counts outside the document, at the n-gram's last word
-    for n, (at, keys) in enumerate(ngram_keys(h, doc, order)):
-        distinct, c, mine = np.unique(keys), np.zeros(len(h), np.int64), doc[at]
-        i = 0
-        while i < len(at):  # whole documents, about AT_ONCE words
-            j = np.searchsorted(mine, mine[min(i + AT_ONCE, len(at)) - 1], side="right")
-            inv = np.searchsorted(distinct, keys[i:j])
-            _, pair, own = np.unique(mine[i:j].astype(np.int64) * len(distinct) + inv, return_inverse=True, return_counts=True)
-            c[at[i:j]] = totals[n][inv] - own[pair]
-            i = int(j)
-        others.append(c)
-    rest = np.maximum(mass - lengths[doc], 1)
-    log, level = np.log(np.maximum(others[0], 1) / (rest + 1.0)), np.where(others[0] > 0, 1, 0)
-    place = np.arange(len(h)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
-    for n in range(2, order + 1):
-        seen = others[n - 1] > 0
-        before = np.concatenate([[1], others[n - 2][:-1]]) if len(h) else others[n - 2]
-        with np.errstate(divide="ignore", invalid="ignore"):
-            own = np.log(others[n - 1] / before)
-        log = np.where(seen, own, log + np.where(place >= n - 1, np.log(BACKOFF), 0.0))
-        level = np.where(seen, n, level)
-    add = lambda w: np.bincount(doc, weights=w, minlength=len(lengths))
-    return {"log_score": add(log).astype(np.float64)} | {f"n_order_{n}": add(level == n).astype(np.int64) for n in range(order + 1)}
+    names = ["log_score", *[f"n_order_{n}" for n in range(order + 1)]]
+    out = {k: np.zeros(len(lengths), np.float64 if k == "log_score" else np.int64) for k in names}
+    if not len(h):
+        return out
+    each = [(n, at, keys) for n, (at, keys) in enumerate(ngram_keys(h, doc, order), 1)]
+    distinct = [np.unique(k) for _, _, k in each]
+    known = {"n": np.repeat(np.arange(1, order + 1, dtype=np.int8), [len(k) for k in distinct]), "key": np.concatenate(distinct), "total": np.concatenate(totals)}
+    cuts, start = np.cumsum(lengths), 0
+    while start < len(lengths):  # whole documents, about AT_ONCE words
+        before = int(cuts[start - 1]) if start else 0
+        stop = max(start + 1, int(np.searchsorted(cuts, before + AT_ONCE, side="right")))
+        end = int(cuts[stop - 1])
+        mine = [(n, at[a:b], keys[a:b]) for n, at, keys in each for a, b in [np.searchsorted(at, [before, end])]]
+        at = np.concatenate([x for _, x, _ in mine])
+        grams = {"doc": doc[at], "pos": at, "n": np.repeat(np.arange(1, order + 1, dtype=np.int8), [len(x) for _, x, _ in mine]), "key": np.concatenate([k for *_, k in mine])}
+        sizes = {"doc": np.arange(start, stop, dtype=np.int32), "length": lengths[start:stop].astype(np.int64)}
+        got = _tables().ask(_score_sql(order).replace("$mass", str(mass)), grams=grams, totals=known, lengths=sizes)
+        for k in names:
+            out[k][got["doc"]] = got[k]
+        start = stop
+    return out
 
 
-def _score(rows: pa.Table, order: int) -> pa.Table:
+def _score(rows: pa.Table, order: int, mass: int) -> pa.Table:
     """A block's sequences meet its answers. Blocks of equal content share a name, and their answers are equal."""
     kinds, buckets, payloads = rows["kind"].to_numpy(), rows["bucket"].to_numpy(), rows["payload"].to_pylist()
     blocks = [split_parts(payloads[i]) for i in np.flatnonzero(kinds == 0)]
     if not blocks:
         raise RuntimeError("the documents' partitions changed between two readings; score a stored table")
-    totals, mass = [], 0
+    totals = []
     for n in range(1, order + 1):
         mine = np.flatnonzero(kinds == n)
         got = [split_parts(payloads[mine[i]]) for i in np.unique(buckets[mine], return_index=True)[1]]
-        totals.append(np.concatenate([unpack_small(t) for t, _ in got]) if got else np.zeros(0, np.int64))
-        if n == 1:
-            mass = sum(int(np.frombuffer(m, "<i8")[0]) for _, m in got)
+        totals.append(np.concatenate([unpack_small(t) for (t,) in got]) if got else np.zeros(0, np.int64))
     out = []
     for ids, words, seq in blocks:
         docs = pa.ipc.open_stream(ids).read_all()
@@ -266,18 +317,42 @@ def score(docs: DataFrame, *, order: int = ORDER, id_col="doc_id", text_col="tex
     log_score is the sum over words of the natural log of the stupid-backoff score under the counts of all other rows;
     n_order_n counts the words whose longest n-gram known elsewhere has n words (0: the word itself is unknown; it scores as if seen
     once). Null and empty texts have no words and score 0. Repeated rows count as other documents. An empty table
-    gives no rows; extra columns are ignored. Counts are exact up to collisions of 56-bit hashes. docs is read twice and must be a
-    stored table or a saved frame, whose partitions stay the same; if they do not, an error is raised.
+    gives no rows; extra columns are ignored. Counts are exact up to collisions of 56-bit hashes. docs is read twice, and once more for the
+    number of words, and must be a stored table or a saved frame, whose partitions stay the same; if they do not, an error is raised.
     """
     bits = max(3, (4 * docs.rdd.getNumPartitions() - 1).bit_length())
     key = docs.schema[id_col].dataType.simpleString()
     d = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    mass = d.agg(F.sum(n_words(F.col("text"))).alias("n")).first()["n"] or 0
     asked = d.mapInArrow(lambda bs: (r for ids, texts in _blocks(bs) for r in _requests(ids, texts, order, bits)), _SCHEMA)
     words = d.mapInArrow(lambda bs: (_sequence(*b) for b in _blocks(bs)), _SCHEMA)
     answered = asked.groupBy("slot").applyInArrow(_answer, _SCHEMA).unionAll(words)
     orders = ", ".join(f"n_order_{n} bigint" for n in range(order + 1))
-    return answered.groupBy("slot").applyInArrow(lambda t: _score(t, order), f"doc_id {key}, n_words bigint, log_score double, {orders}")
+    return answered.groupBy("slot").applyInArrow(lambda t: _score(t, order, mass), f"doc_id {key}, n_words bigint, log_score double, {orders}")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    return score(table(spark, sf_dir, "documents"))
+    """Scores of all documents by the trigram counts of all others; log_score is rounded to 4 digits."""
+    return score(table(spark, sf_dir, "documents")).withColumn("log_score", F.round("log_score", 4))
+
+
+SQL = r"""
+WITH d AS (SELECT row_number() OVER () AS doc, doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-
+]+'), lambda x: x <> '') AS ws FROM documents),
+p AS (SELECT doc, unnest(ws) AS w, generate_subscripts(ws, 1) AS i FROM d),
+g AS (SELECT doc, i, w AS w1, lag(w) OVER o AS w2, lag(w, 2) OVER o AS w3 FROM p WINDOW o AS (PARTITION BY doc ORDER BY i)),
+a1 AS (SELECT doc, w1, count(*) AS own, sum(count(*)) OVER (PARTITION BY w1) AS total FROM g GROUP BY 1, 2),
+a2 AS (SELECT doc, w1, w2, count(*) AS own, sum(count(*)) OVER (PARTITION BY w1, w2) AS total FROM g WHERE w2 IS NOT NULL GROUP BY 1, 2, 3),
+a3 AS (SELECT doc, w1, w2, w3, count(*) AS own, sum(count(*)) OVER (PARTITION BY w1, w2, w3) AS total FROM g WHERE w3 IS NOT NULL GROUP BY 1, 2, 3, 4),
+o AS (SELECT g.doc, i, (a1.total - a1.own)::BIGINT AS o1, (a2.total - a2.own)::BIGINT AS o2, (a3.total - a3.own)::BIGINT AS o3
+      FROM g JOIN a1 USING (doc, w1) LEFT JOIN a2 USING (doc, w1, w2) LEFT JOIN a3 USING (doc, w1, w2, w3)),
+c AS (SELECT *, lag(o1) OVER w AS c1, lag(o2) OVER w AS c2 FROM o WINDOW w AS (PARTITION BY doc ORDER BY i)),
+m AS (SELECT sum(len(ws)) AS mass FROM d),
+s AS (SELECT c.doc, CASE WHEN o3 > 0 THEN 3 WHEN o2 > 0 THEN 2 WHEN o1 > 0 THEN 1 ELSE 0 END AS level,
+        CASE WHEN o3 > 0 THEN ln(o3::DOUBLE / c2) WHEN o2 > 0 THEN ln(o2::DOUBLE / c1) + (o3 IS NOT NULL)::INT * ln(0.4)
+        ELSE ln(greatest(o1, 1)::DOUBLE / (greatest(mass - len(ws), 1) + 1)) + ((o2 IS NOT NULL)::INT + (o3 IS NOT NULL)::INT) * ln(0.4) END AS log
+      FROM c JOIN d ON d.doc = c.doc CROSS JOIN m)
+SELECT doc_id, len(ws)::BIGINT AS n_words, round(coalesce(sum(log), 0), 4)::DOUBLE AS log_score, count(*) FILTER (level = 0)::BIGINT AS n_order_0, count(*) FILTER (level = 1)::BIGINT AS n_order_1,
+  count(*) FILTER (level = 2)::BIGINT AS n_order_2, count(*) FILTER (level = 3)::BIGINT AS n_order_3
+FROM d LEFT JOIN s ON s.doc = d.doc GROUP BY d.doc, doc_id, ws
+"""

@@ -17,4 +17,4 @@ QUERIES = {
     "op10_source_mix": mixing.query,
 }
 
-SQL = {"op3_tool_call_links": chat.SQL, "op4_quality_ledger": quality.SQL, "op8_mtree_top_k": mtree.SQL, "op10_source_mix": mixing.SQL}
+SQL = {"op2_backoff_scores": lm_score.SQL, "op3_tool_call_links": chat.SQL, "op4_quality_ledger": quality.SQL, "op8_mtree_top_k": mtree.SQL, "op10_source_mix": mixing.SQL}
