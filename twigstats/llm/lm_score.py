@@ -23,15 +23,15 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import n_words, table, worker_state
+from .common import table, worker_state
 
 ORDER = 3
 BACKOFF = 0.4
-AT_ONCE = 1_000_000  # words joined with the totals at once, in whole documents
+AT_ONCE = 800_000  # words joined with the totals at once, in whole documents
 HASH_BYTES = 1_000_000  # text hashed at once, if it has a space
 BLOCK_BYTES = 12_000_000  # text of a block; a longer document is a block of its own
 SHIFT = np.uint64(8)  # n-gram keys have 56 bits
-MEMORY = "700MB"  # of DuckDB in a task; beyond it, DuckDB spills
+MEMORY = "300MB"  # of DuckDB in a task; beyond it, DuckDB spills
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _SPACE = np.zeros(256, bool)
@@ -94,6 +94,11 @@ def ngram_keys(h: np.ndarray, doc: np.ndarray, order: int):
         yield at, x >> SHIFT
 
 
+def distinct(keys: np.ndarray) -> np.ndarray:
+    s = np.sort(keys)
+    return s[np.concatenate([[True], s[1:] != s[:-1]])] if len(s) else s
+
+
 def pack(sorted_keys: np.ndarray) -> bytes:
     """The first key, and differences in as few bytes each as the widest needs."""
     d = np.diff(sorted_keys)
@@ -205,7 +210,7 @@ class Tables:
 
     def ask(self, sql: str, **relations) -> dict[str, np.ndarray]:
         for name, columns in relations.items():
-            self.con.register(name, pa.table(columns))
+            self.con.register(name, columns if isinstance(columns, pa.Table) else pa.table(columns))
         try:
             return {k: v for k, v in self.con.execute(sql).fetchnumpy().items()}
         finally:
@@ -217,13 +222,22 @@ def _tables() -> Tables:
     return worker_state(("lm_score",), Tables)
 
 
-# The count table of a bucket, joined to the n-grams that blocks ask for: their totals in the order asked.
+# The count table of a bucket, joined to the n-grams that blocks ask for, by their place in what was asked.
 _TOTALS = """
 WITH counts AS (SELECT key, sum(n)::BIGINT AS total FROM asked GROUP BY key)
-SELECT total FROM asked JOIN counts USING (key) ORDER BY pos
+SELECT pos, total FROM asked JOIN counts USING (key)
 """
 
 
+def _count_words(batches):
+    for b in batches:
+        n = 0
+        for t in b.column(0).to_pylist():
+            space = _SPACE[np.frombuffer((t or "").encode() + b" ", np.uint8)]
+            n += int((space[1:] & ~space[:-1]).sum())
+        yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64())], names=["n"])
+
+
 def _answer(rows: pa.Table) -> pa.Table:
     """One bucket: totals of its n-grams, to each block in the order it asked."""
     out, tables = [], _tables()
@@ -234,8 +248,10 @@ def _answer(rows: pa.Table) -> pa.Table:
         parts = [split_parts(payloads[i]) for i in mine]
         keys = [unpack(k) for k, _ in parts]
         asked = {"key": np.concatenate(keys), "n": np.concatenate([unpack_small(c) for _, c in parts])}
-        asked["pos"] = np.arange(len(asked["key"]), dtype=np.int64)
-        total = tables.ask(_TOTALS, asked=asked)["total"]
+        asked["pos"] = np.arange(len(asked["key"]), dtype=np.int32 if len(asked["key"]) < 1 << 31 else np.int64)
+        got = tables.ask(_TOTALS, asked=asked)
+        total = np.empty(len(asked["key"]), np.int64)
+        total[got["pos"]] = got["total"]
         ends = np.cumsum([len(k) for k in keys])
         for i, part in zip(mine, np.split(total, ends[:-1]), strict=True):
             out.append((blocks[i], blocks[i], int(n), bucket, join_parts([pack_small(part)])))
@@ -243,24 +259,27 @@ def _answer(rows: pa.Table) -> pa.Table:
 
 
 def _score_sql(order: int) -> str:
-    """Per document: words, log score and words by the order of the longest n-gram known elsewhere.
+    """Per document: log score and words by the order of the longest n-gram known elsewhere.
 
-    grams(doc, pos, n, key): the n-gram of order n that ends at word `pos`; totals(n, key, total). others: counts outside the document.
-    The word's score uses the largest n with a count; its context is the n-gram of order n - 1 that ends one word before.
+    words(doc, k1 .., p1 ..): the n-grams that end at a word and at the word before it; t1(key, total) and on: corpus counts of each order. A
+    word's score uses the longest n-gram with a count outside the document; its context is the next shorter n-gram that ends one word before.
     """
-    longest = ", ".join(f"max(others) FILTER (n = {n}) AS o{n}" for n in range(1, order + 1))
-    level = " ".join(f"WHEN o{n} > 0 THEN {n}" for n in range(order, 0, -1))
-    log = " ".join(f"WHEN o{n} > 0 THEN ln(o{n}::DOUBLE / c{n - 1}) + {'+'.join(['0'] + [f'(o{k} IS NOT NULL)::INT' for k in range(n + 1, order + 1)])} * {math.log(BACKOFF)}" for n in range(order, 1, -1))
-    context = ", ".join(f"lag(o{n}) OVER w AS c{n}" for n in range(1, order))
-    given_up = "+".join(["0"] + [f"(o{k} IS NOT NULL)::INT" for k in range(2, order + 1)])
+    backoff, ns = math.log(BACKOFF), range(1, order + 1)
+    context = lambda n: f", any_value(p{n - 1}) AS before" if n > 1 else ""
+    steps = []
+    for n in ns:
+        own = f"(SELECT doc, k{n} AS key, count(*) AS own{context(n)} FROM words WHERE k{n} IS NOT NULL GROUP BY doc, k{n})"
+        kept = " WHERE total > own" if n > 1 else ""  # the order 1 keeps words that no other document has
+        steps.append(f"r{n} AS MATERIALIZED (SELECT doc, key, total - own AS o{', before' if n > 1 else ''} FROM {own} JOIN t{n} USING (key){kept})")
+        log = f"ln(r.o::DOUBLE / b.o) AS log FROM r{n} AS r JOIN r{n - 1} AS b ON b.doc = r.doc AND b.key = r.before" if n > 1 else "ln(greatest(o, 1)::DOUBLE / (greatest($mass - length, 1) + 1)) AS log FROM r1 AS r JOIN lengths ON lengths.doc = r.doc"
+        steps.append(f"s{n} AS (SELECT r.doc, r.key, r.o > 0 AS known, {log})")
+    joins = " ".join(f"LEFT JOIN s{n} ON s{n}.doc = words.doc AND s{n}.key = k{n}" for n in ns)
+    lost = lambda n: "+".join(["0"] + [f"(k{k} IS NOT NULL)::INT" for k in range(n + 1, order + 1)])
+    level = " ".join(f"WHEN s{n}.known THEN {n}" for n in ns[::-1])
+    log = " ".join(f"WHEN s{n}.known THEN s{n}.log + ({lost(n)}) * {backoff}" for n in ns[:0:-1])
     return f"""
-WITH own AS (SELECT doc, n, key, count(*) AS own FROM grams GROUP BY doc, n, key),
-     rest AS (SELECT doc, n, key, total - own AS others FROM own JOIN totals USING (n, key)),
-     word AS (SELECT doc, pos, {longest} FROM grams JOIN rest USING (doc, n, key) GROUP BY doc, pos),
-     near AS (SELECT *{', ' + context if context else ''} FROM word WINDOW w AS (PARTITION BY doc ORDER BY pos)),
-     scored AS (SELECT doc, CASE {level} ELSE 0 END AS level,
-        CASE WHEN o1 IS NULL THEN 0 {log} ELSE ln(greatest(o1, 1)::DOUBLE / (greatest($mass - length, 1) + 1)) + ({given_up}) * {math.log(BACKOFF)} END AS log
-        FROM near JOIN lengths USING (doc))
+WITH {", ".join(steps)},
+     scored AS (SELECT words.doc, CASE {level} ELSE 0 END AS level, CASE WHEN k1 IS NULL THEN 0 {log} ELSE s1.log + ({lost(1)}) * {backoff} END AS log FROM words {joins})
 SELECT doc, sum(log) AS log_score, {', '.join(f'count(*) FILTER (level = {n}) AS n_order_{n}' for n in range(order + 1))} FROM scored GROUP BY doc
 """
 
@@ -272,19 +291,22 @@ def score_block(h: np.ndarray, lengths: np.ndarray, totals: list[np.ndarray], ma
     out = {k: np.zeros(len(lengths), np.float64 if k == "log_score" else np.int64) for k in names}
     if not len(h):
         return out
-    each = [(n, at, keys) for n, (at, keys) in enumerate(ngram_keys(h, doc, order), 1)]
-    distinct = [np.unique(k) for _, _, k in each]
-    known = {"n": np.repeat(np.arange(1, order + 1, dtype=np.int8), [len(k) for k in distinct]), "key": np.concatenate(distinct), "total": np.concatenate(totals)}
+    words, known = {"doc": pa.array(doc)}, {}
+    first = np.concatenate([[True], doc[1:] != doc[:-1]])
+    for n, (at, keys) in enumerate(ngram_keys(h, doc, order), 1):
+        full, none = np.zeros(len(h), np.uint64), np.ones(len(h), bool)
+        full[at], none[at] = keys, False
+        words[f"k{n}"] = pa.array(full, mask=none)
+        if n < order:
+            words[f"p{n}"] = pa.array(np.concatenate([full[:1], full[:-1]]), mask=first | np.concatenate([[True], none[:-1]]))
+        known[f"t{n}"] = pa.table({"key": distinct(keys), "total": totals[n - 1]})
+    words, sql = pa.table(words), _score_sql(order).replace("$mass", str(mass))
     cuts, start = np.cumsum(lengths), 0
     while start < len(lengths):  # whole documents, about AT_ONCE words
         before = int(cuts[start - 1]) if start else 0
         stop = max(start + 1, int(np.searchsorted(cuts, before + AT_ONCE, side="right")))
-        end = int(cuts[stop - 1])
-        mine = [(n, at[a:b], keys[a:b]) for n, at, keys in each for a, b in [np.searchsorted(at, [before, end])]]
-        at = np.concatenate([x for _, x, _ in mine])
-        grams = {"doc": doc[at], "pos": at, "n": np.repeat(np.arange(1, order + 1, dtype=np.int8), [len(x) for _, x, _ in mine]), "key": np.concatenate([k for *_, k in mine])}
-        sizes = {"doc": np.arange(start, stop, dtype=np.int32), "length": lengths[start:stop].astype(np.int64)}
-        got = _tables().ask(_score_sql(order).replace("$mass", str(mass)), grams=grams, totals=known, lengths=sizes)
+        sizes = pa.table({"doc": np.arange(start, stop, dtype=np.int32), "length": lengths[start:stop].astype(np.int64)})
+        got = _tables().ask(sql, words=words.slice(before, int(cuts[stop - 1]) - before), lengths=sizes, **known)
         for k in names:
             out[k][got["doc"]] = got[k]
         start = stop
@@ -323,7 +345,7 @@ def score(docs: DataFrame, *, order: int = ORDER, id_col="doc_id", text_col="tex
     bits = max(3, (4 * docs.rdd.getNumPartitions() - 1).bit_length())
     key = docs.schema[id_col].dataType.simpleString()
     d = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    mass = d.agg(F.sum(n_words(F.col("text"))).alias("n")).first()["n"] or 0
+    mass = d.select("text").mapInArrow(_count_words, "n bigint").agg(F.sum("n")).first()[0] or 0
     asked = d.mapInArrow(lambda bs: (r for ids, texts in _blocks(bs) for r in _requests(ids, texts, order, bits)), _SCHEMA)
     words = d.mapInArrow(lambda bs: (_sequence(*b) for b in _blocks(bs)), _SCHEMA)
     answered = asked.groupBy("slot").applyInArrow(_answer, _SCHEMA).unionAll(words)
