@@ -51,3 +51,14 @@ def test_frames(spark, tools):
     assert sha[2].decoded_sha256 == hashlib.sha256(b"").hexdigest() == sha[3].ids_sha256
     assert sha[1].decoded_sha256 == hashlib.sha256(b"Hello  world").hexdigest()
     assert bpe.round_trip(d.limit(0), ranks, pattern).count() == 0
+
+
+def test_very_long_pieces(tools):
+    """Pieces without a break: cut where no token reaches across, else contracted in steps, with what does not fit spilled."""
+    own, lib = tools
+    rng = random.Random(8)
+    texts = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(60_000)), "".join(chr(rng.randrange(0x4E00, 0x9FFF)) for _ in range(100_000)), "".join(rng.choice("ACGT") for _ in range(20_000)), "-=" * 20_000 + "x"]
+    assert [ids(g) for g in own.encode(texts)] == [lib.encode_ordinary(t) for t in texts]
+    text = "a" * 5_000_000
+    got = own.encode([text])
+    assert set(ids(got[0])) == set(lib.encode_ordinary("a" * 64)) and own.decode(got)[0] == text.encode()

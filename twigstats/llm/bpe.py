@@ -4,14 +4,20 @@ A text is cut by the tokenizer's pattern; every distinct piece is encoded once p
 token start as one row per byte; a recursive query joins neighbouring rows to the merge table and contracts the leftmost pair of
 least rank of every piece per step, until no pair merges. Decoding joins ids to the vocabulary and aggregates the
 bytes in order of position.
+
+A long piece is first cut wherever no token of the vocabulary reaches across: no contraction can join what lies on both sides, so
+the parts encode alone. What stays long, such as a run of one character, contracts all equal pairs of a step. DuckDB spills
+beyond its memory into a folder that goes with it.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
+import tempfile
 from collections.abc import Iterator
 
+import ahocorasick
 import duckdb
 import numpy as np
 import pyarrow as pa
@@ -24,8 +30,10 @@ from .common import table, worker_state
 CHUNK_CHARS = 2_000_000  # texts handled at once
 PIECES = 40_000  # distinct pieces in one recursive query
 LONG = 200  # bytes above which a piece takes the query that contracts all equal pairs of a step
-ROWS = 3_000_000  # rows that one recursive query may build
+ROWS = 3_000_000  # rows that one recursive query may build, unless two steps of one piece build more
+WINDOW = 1 << 18  # bytes searched for tokens at once
 CACHE = 600_000  # pieces remembered by a Python worker
+CACHE_BYTES = 64_000_000  # of pieces and their ids
 
 # One contraction a piece and step. Rows are (key, key of the next token, id); a key is the piece's number and the position in it.
 _SHORT = """
@@ -73,8 +81,12 @@ class Bpe:
         self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, rank_file.splitlines()) if a}
         self.split = regex.compile(pattern).findall
         self.known: dict[str, bytes] = {}
+        self.longest = max(map(len, self.ranks))
         self.byte_id = np.array([self.ranks[bytes([i])] for i in range(256)], dtype=np.int32)
-        self.con = duckdb.connect(config={"threads": 1, "memory_limit": "400MB", "temp_directory": ""})
+        self.spill = tempfile.TemporaryDirectory(prefix="twigstats-spill-")
+        self.con = duckdb.connect(config={"threads": 1, "memory_limit": "400MB", "temp_directory": self.spill.name, "preserve_insertion_order": False})
+        self.known_bytes = 0
+        self._finder: ahocorasick.Automaton | None = None
         pairs = [(l * 65536 + r, q) for w, q in self.ranks.items() for i in range(1, len(w)) if (l := self.ranks.get(w[:i])) is not None and (r := self.ranks.get(w[i:])) is not None]
         self._put("merges", pa.table({"pair": pa.array([p for p, _ in pairs], pa.int64()), "id": pa.array([q for _, q in pairs], pa.int32())}))
         self._put("vocab", pa.table({"id": pa.array(list(self.ranks.values()), pa.int32()), "bytes": [w.decode("latin-1") for w in self.ranks]}))
@@ -94,9 +106,9 @@ class Bpe:
     def _merge(self, pieces: list[bytes]) -> list[bytes]:
         """Ids of each piece as little-endian 32-bit integers."""
         self._put("toks", self._byte_rows(pieces))
-        steps = None if max(map(len, pieces)) <= LONG else 2
+        steps = None if max(map(len, pieces)) <= LONG else 1
         while steps:
-            steps = max(2, ROWS // self.con.sql("SELECT count(*) FROM toks").fetchall()[0][0])
+            steps = max(1, ROWS // self.con.sql("SELECT count(*) FROM toks").fetchall()[0][0])
             got = self.con.sql(_LONG.format(steps=steps)).to_arrow_table()
             if int(np.max(got["step"].to_numpy())) < steps:
                 break
@@ -107,28 +119,55 @@ class Bpe:
         ends = np.searchsorted(w, np.arange(len(pieces) + 1))
         return [ids[ends[i] : ends[i + 1]].tobytes() for i in range(len(pieces))]
 
+    def _parts(self, piece: bytes) -> list[bytes]:
+        """A piece cut between neighbouring bytes that no token covers both of."""
+        if self._finder is None:
+            self._finder = ahocorasick.Automaton()
+            for w in self.ranks:
+                if len(w) > 1:
+                    self._finder.add_word(w.decode("latin-1"), len(w))
+            self._finder.make_automaton()
+        # a token over bytes a to b covers the gaps before a + 1 to b
+        cover = np.zeros(len(piece) + 1, np.int32)
+        for i in range(0, len(piece), WINDOW):  # windows overlap by more than a token
+            text = piece[max(0, i - self.longest) : i + WINDOW].decode("latin-1")
+            found = np.array([(end, n) for end, n in self._finder.iter(text)], np.int64).reshape(-1, 2) + [max(0, i - self.longest), 0]
+            np.add.at(cover, found[:, 0] - found[:, 1] + 2, 1)
+            np.add.at(cover, found[:, 0] + 1, -1)
+        cuts = [0, *(np.flatnonzero(np.cumsum(cover)[1 : len(piece)] == 0) + 1).tolist(), len(piece)]
+        return [piece[a:b] for a, b in zip(cuts, cuts[1:], strict=False)]
+
     def _learn(self, pieces: set[str]) -> None:
-        rest: list[tuple[str, bytes]] = []
+        whole: dict[str, list[bytes]] = {}
+        found: dict[bytes, bytes] = {}
         for p in pieces:
             b = p.encode()
+            whole[p] = [b] if len(b) <= LONG or b in self.ranks else self._parts(b)
+        for b in {b for parts in whole.values() for b in parts}:
             q = self.ranks.get(b)
-            if q is None:
-                rest.append((p, b))
-            else:
-                self.known[p] = q.to_bytes(4, "little")
-        rest.sort(key=lambda x: len(x[1]))
+            if q is not None:
+                found[b] = q.to_bytes(4, "little")
+        rest = sorted({b for parts in whole.values() for b in parts}.difference(found), key=len)
+        self._contract(rest, found)
+        for p, parts in whole.items():
+            self.known[p] = ids = b"".join(map(found.__getitem__, parts))
+            self.known_bytes += len(p) + len(ids)
+
+    def _contract(self, rest: list[bytes], found: dict[bytes, bytes]) -> None:
+        """Adds the ids of parts that are no single token, shortest first."""
         while rest:
-            n = int(np.searchsorted(np.cumsum([len(b) for _, b in rest[:PIECES]]), PIECES * 12)) or 1
-            if len(rest[0][1]) <= LONG < len(rest[min(n, len(rest)) - 1][1]):
-                n = sum(len(b) <= LONG for _, b in rest[:n])
+            n = int(np.searchsorted(np.cumsum([len(b) for b in rest[:PIECES]]), PIECES * 12)) or 1
+            if len(rest[0]) <= LONG < len(rest[min(n, len(rest)) - 1]):
+                n = sum(len(b) <= LONG for b in rest[:n])
             batch, rest = rest[:n], rest[n:]
-            self.known.update(zip((p for p, _ in batch), self._merge([b for _, b in batch]), strict=True))
+            found.update(zip(batch, self._merge(batch), strict=True))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text, little-endian unsigned 32-bit."""
         cut = [self.split(t) for t in texts]
-        if len(self.known) > CACHE:
+        if len(self.known) > CACHE or self.known_bytes > CACHE_BYTES:
             self.known.clear()
+            self.known_bytes = 0
         self._learn(set().union(*cut).difference(self.known))
         get = self.known.__getitem__
         return [b"".join(map(get, c)) for c in cut]
