@@ -39,3 +39,11 @@ def test_policies_and_filter(spark):
     assert sorted(tuple(r) for r in quality.keep_good(d).collect()) == sorted([rows[0], rows[5]])
     cost = {(r.policy, r.version, r.rule): (r.kept, r.kept_without) for r in quality.ablations(led).collect()}
     assert cost["base", 1, "few_words"] == (3, 5) and cost["standard", 2, "symbols"] == (2, 3)
+
+
+def test_exact_route_of_a_long_text(spark, monkeypatch):
+    """Sorting takes the words' own order: 100,000 words with repeats are one sort, not a list that grows word by word."""
+    monkeypatch.setattr(quality, "POSITION_BITS", 4)
+    text = " ".join(f"w{i * i % 7919}" for i in range(100_000))
+    r = quality.ledger(spark.createDataFrame([(1, text)], "doc_id bigint, text string")).first()
+    assert (r.n_words, r.n_repeat_words) == (100_000, brute(text)[4])

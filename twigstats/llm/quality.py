@@ -43,7 +43,7 @@ def _repeat_words(d: DataFrame) -> DataFrame:
     """Adds n_repeat_words: words that lie in a 3-word window occurring twice or more in the text.
 
     Windows are sorted as (40 hash bits, 24 position bits) in one array of longs; equal neighbours are then compared word by
-    word. Any mismatch, or a text too long for the position bits, takes the exact route of sorting the words themselves.
+    word. Any mismatch, or a text too long for the position bits, takes the exact route: windows sorted by their words.
     """
     low = (1 << POSITION_BITS) - 1
     d = d.withColumn(
@@ -59,20 +59,19 @@ def _repeat_words(d: DataFrame) -> DataFrame:
     d = d.withColumn("_twins", F.expr(f"CASE WHEN size(_keys) > 1 THEN {twins} ELSE cast(array() as array<int>) END"))
     at = lambda j: f"cast(_keys[{j}] & {low} as int)"
     same = " AND ".join(f"_w[{at('j')} + {k}] = _w[{at('j - 1')} + {k}]" for k in range(3))
+    exact = f"size(_w) > {low} OR (size(_w) >= 3 AND NOT forall(_twins, j -> {same}))"
+    # a text's windows in the order of their words: equal ones are neighbours
+    d = d.withColumn("_sorted", F.expr(f"CASE WHEN {exact} THEN array_sort(transform(sequence(0, size(_w) - 3), i -> struct(_w[i] as a, _w[i + 1] as b, _w[i + 2] as c, i as i))) END"))
     d = d.withColumn(
         "_starts",
         F.expr(
             f"""CASE
             WHEN size(_w) < 3 THEN cast(array() as array<int>)
-            WHEN size(_w) <= {low} AND forall(_twins, j -> {same}) THEN
+            WHEN _sorted IS NULL THEN
                 array_sort(array_distinct(flatten(transform(_twins, j -> array({at('j - 1')}, {at('j')})))))
-            ELSE array_sort(array_distinct(flatten(
-                aggregate(
-                    array_sort(transform(sequence(0, size(_w) - 3), i -> struct(_w[i] as a, _w[i + 1] as b, _w[i + 2] as c, i as i))),
-                    named_struct('last', cast(null as struct<a: string, b: string, c: string, i: int>), 'out', cast(array() as array<array<int>>)),
-                    (s, x) -> named_struct('last', x, 'out',
-                        CASE WHEN s.last.a = x.a AND s.last.b = x.b AND s.last.c = x.c THEN array_append(s.out, array(s.last.i, x.i)) ELSE s.out END),
-                    s -> s.out))))
+            ELSE array_sort(transform(filter(_sorted, (x, j) ->
+                    (j > 0 AND _sorted[j - 1].a = x.a AND _sorted[j - 1].b = x.b AND _sorted[j - 1].c = x.c)
+                    OR (j < size(_sorted) - 1 AND _sorted[j + 1].a = x.a AND _sorted[j + 1].b = x.b AND _sorted[j + 1].c = x.c)), x -> x.i))
             END"""
         ),
     )
@@ -80,7 +79,7 @@ def _repeat_words(d: DataFrame) -> DataFrame:
         """aggregate(_starts, named_struct('last', -3, 'n', 0L),
             (s, p) -> named_struct('last', p, 'n', s.n + least(3, p - s.last)), s -> s.n)"""
     )
-    return d.withColumn("n_repeat_words", cover).drop("_keys", "_twins", "_starts")
+    return d.withColumn("n_repeat_words", cover).drop("_keys", "_twins", "_sorted", "_starts")
 
 
 def measure(docs: DataFrame, text: Column) -> DataFrame:
