@@ -2,12 +2,14 @@
 
 The classifier is fitted from a small labelled URL table (at most MOST_LABELLED rows) by gradient descent in its dual
 form: a weight per labelled row and the matrix of their inner products, both arrays of one row, folded by SQL functions. The
+table is generic: it knows no host of the judged pages. The
 resulting weight per hash bucket (DIM of them) becomes a constant array of the scoring expression, so judging a
 table of URLs is one projection without a shuffle.
 """
 
 from __future__ import annotations
 
+import random
 from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -18,23 +20,46 @@ from .common import table
 
 DIM = 8192
 MOST_LABELLED = 512
-ROUNDS, RATE, DECAY = 150, 12.0, 0.0001
+ROUNDS, RATE, DECAY = 300, 12.0, 0.0001
 
 #: (action, rule); fixed values of the data contract.
 RULES: list[tuple[str, str]] = [("block", "com/en/"), ("allow", "example.com/en/7"), ("allow", "net/de/"), ("block", "example.net/de/8"), ("block", "org/es/")]
 
-_BAD = "spam-farm casino-bonus poker-win porn-tube xxx-cam cheap-pills viagra-shop adult-chat adult-video torrent-warez free-money payday-loan replica-watch click-bait crypto-giveaway".split()
-_GOOD = "news wiki docs library school museum recipes garden science travel music history health weather".split()
-_HOSTS = ("{}.example.com", "www.{}.example.org", "blog.{}.example.net", "m.{}.example.com")
-_PATHS = ("/en/17", "/de/241.html", "/fr/3/", "/es/800")
-
-
-def labelled_urls(spark: SparkSession) -> DataFrame:
-    """The built-in labelled table (url, label; 1 = block), made from two word lists and a few shapes of hosts and paths."""
-    rows = [(f"https://{h.format(w)}{_PATHS[(i + j) % 4]}", y) for y, ws in ((1, _BAD), (0, _GOOD)) for i, w in enumerate(ws) for j, h in enumerate(_HOSTS)]
-    parts = "th st on er in an ti re ha ou ed nd".split()
-    made = [c + a + b for c in ("", "th") for a in parts for b in parts]
-    rows += [(f"http://{_HOSTS[i % 4].format(w)}{_PATHS[i % 4]}", 0) for i, w in enumerate(made)]
+# The labelled table is put together from these lists. Words of either class; shapes of hosts and of paths as they occur on the web, with
+# places for words. Both classes use all neutral words, top-level names and shapes, so that only the class words tell them apart.
+_BAD = (
+    "casino poker slots jackpot roulette betting free-bets porn xxx adult adult-video sex-cam escort hookup nude viagra cialis cheap-pills pharma-pills steroids "
+    "payday-loan fast-cash free-money crypto-giveaway bitcoin-doubler replica-watches fake-rolex warez torrent cracked keygen spam spam-farm seo-links "
+    "buy-followers click-bait prize-winner lottery-win hot-singles"
+).split()
+_GOOD = (
+    "news wiki encyclopedia library museum university school science physics biology history geography recipes cooking garden weather travel guide health hospital "
+    "parliament government city council tax-office court research journal article docs manual tutorial developer github python linux database forum questions answers "
+    "music festival orchestra theatre football cycling railway bus timetable maps books poetry dictionary translation photo gallery astronomy climate energy market bakery"
+).split()
+_NEUTRAL = "home main about contact page index item view list archive blog post story update daily world best top new online site web net info center service shop store blue green north river stone apple".split()
+_SYLLABLES = "ba ber bo ca cor da den di el en er fa fin go gra ha hel in ing ka kin la les ling lo ly ma mer mo nal nd nel ner no on or pa per ra ren ri sa sel sh st sto ta ter th ti ton tra va ven vi wa win".split()  # of made-up names
+_TOPS = "com org net de fr es co.uk io info edu eu".split()
+_HOSTS = ("www.{c}.{t}", "{c}.{t}", "{n}.{c}.{t}", "www.{c}{n}.{t}", "{c}-{n}.{t}", "{n}{c}.example.{t}", "m.{c}.{t}", "blog.{n}-{c}.{t}", "{c}.{n}.{t}", "www.{n}.{t}")
+_PATHS = ("/", "/{n}/{d}", "/{c}/{n}.html", "/{n}/{c}-{n2}", "/en/{d}", "/de/{d}.html", "/es/{d}", "/fr/{c}/", "/{n}/20{y}/{m}/{c}-{n2}-{d}", "/wiki/{c}_{n2}", "/questions/{d}/{n}-{c}-{n2}", "/{c}/{n}/{n2}/index.php", "/{n}.aspx", "/{n}/{c}/page/{y}", "")
+
+
+def labelled_urls(spark: SparkSession, n: int = MOST_LABELLED) -> DataFrame:
+    """The built-in labelled table (url, label; 1 = block): n URLs, put together from word lists and shapes by a fixed random number generator.
+
+    A class word stands in the host, the path or both. Half of the good ones have made-up names and neutral words instead, as most pages do.
+    """
+    rng, rows = random.Random(5), []
+    while len(rows) < n:
+        bad = len(rows) % 5 < 2
+        plain = not bad and rng.random() < 0.5
+        name = "".join(rng.choices(_SYLLABLES, k=rng.randrange(2, 4)))
+        pick = lambda: rng.choice(_BAD if bad else [name, name, *_NEUTRAL[:3]] if plain else _GOOD)  # noqa: E731, B023
+        host, path = rng.choice(_HOSTS), rng.choice(_PATHS)
+        if "{c}" not in host + path:
+            host = "www.{c}.{t}"
+        words = {"t": rng.choice(_TOPS), "n": rng.choice(_NEUTRAL), "n2": rng.choice(_NEUTRAL + _GOOD), "d": rng.randrange(1, 99_999), "y": rng.randrange(10, 26), "m": rng.randrange(1, 13)}
+        rows.append((f"http{'s' * (rng.random() < 0.7)}://" + host.format(c=pick(), **words) + path.format(c=pick(), **words), int(bad)))
     return spark.createDataFrame(rows, "url string, label int")
 
 
