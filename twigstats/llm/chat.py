@@ -168,7 +168,28 @@ def turns_as_calls(conversations: DataFrame) -> tuple[DataFrame, DataFrame]:
     return calls, results
 
 
+def chains_query(spark, sf_dir: str) -> DataFrame:
+    """Where every call stands after its dependencies in the text order turned round: a user's call waits for the user's next one, two turns
+    on. Each run of such calls then stands at the turn of its last, in order of hops."""
+    calls, results = turns_as_calls(table(spark, sf_dir, "conversations"))
+    calls = calls.withColumn("after", F.array(F.concat(F.lit("turn-"), (F.col("turn") + 2).cast("string"))))
+    return link(calls, results, REPLY).select("conv_id", "call_id", "turn", "hop", "status")
+
+
+CHAINS_SQL = """
+WITH c AS (SELECT conv_id, turn, min({'text': text}) AS x FROM conversations WHERE role = 'user' AND turn IS NOT NULL GROUP BY 1, 2),
+r AS (SELECT conv_id, turn - 1 AS turn, min(turn) AS rturn FROM conversations WHERE role = 'assistant' AND turn IS NOT NULL GROUP BY 1, 2),
+k AS (SELECT *, sum(new) OVER (PARTITION BY conv_id, turn % 2 ORDER BY turn) AS run FROM
+      (SELECT *, CASE WHEN turn - 2 = lag(turn) OVER (PARTITION BY conv_id, turn % 2 ORDER BY turn) THEN 0 ELSE 1 END AS new FROM c)),
+p AS (SELECT *, max(turn) OVER (PARTITION BY conv_id, turn % 2, run) AS last FROM k)
+SELECT coalesce(p.conv_id, r.conv_id) AS conv_id, 'turn-' || coalesce(p.turn, r.turn) AS call_id, coalesce(p.last, r.rturn) AS turn, coalesce((p.last - p.turn) // 2, 0)::INTEGER AS hop,
+  CASE WHEN p.turn IS NULL THEN 'orphan' WHEN p.x.text IS NULL OR p.x.text = '' THEN 'invalid' WHEN r.turn IS NULL THEN 'pending' ELSE 'linked' END AS status
+FROM p FULL JOIN r ON p.conv_id = r.conv_id AND p.turn = r.turn
+"""
+
+
 def query(spark, sf_dir: str) -> DataFrame:
+    """Links of the conversation table's calls of `reply`, each a user's turn, with their results."""
     return link(*turns_as_calls(table(spark, sf_dir, "conversations")), REPLY).drop("errors")
 
 
