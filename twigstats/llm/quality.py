@@ -143,7 +143,13 @@ def keep_good(docs: DataFrame, *, text_col="text", policy="standard", version=2)
     return judge(d, policy, version).where("kept").select("_row.*")
 
 
+def ablation_query(spark, sf_dir: str) -> DataFrame:
+    """What each rule of each policy costs, over all documents."""
+    return ablations(ledger(table(spark, sf_dir, "documents")))
+
+
 def query(spark, sf_dir: str) -> DataFrame:
+    """Measurements and verdicts of all documents under the current policy."""
     cols = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "failures"]
     return judge(ledger(table(spark, sf_dir, "documents"))).select(*cols)
 
@@ -167,3 +173,9 @@ f AS (SELECT *, (CASE WHEN n_words < 50 THEN 1 ELSE 0 END + CASE WHEN 100 * n_re
         + CASE WHEN 2 * n_letters < word_chars THEN 64 ELSE 0 END)::BIGINT AS failures FROM m)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (failures & 3) <> 0 AS base_failed, failures = 0 AS kept, failures FROM f
 """
+
+ABLATION_SQL = SQL.rsplit("SELECT", 1)[0] + ", p(policy, version, rule, every, bit) AS (VALUES " + ", ".join(f"('{p}', {v}, '{r}', {mask(rs)}, {mask([r])})" for (p, v), rs in POLICIES.items() for r in rs) + """)
+SELECT policy, version, rule, count(*) FILTER (failures & every = 0)::BIGINT AS kept, count(*) FILTER (failures & (every - bit) = 0)::BIGINT AS kept_without,
+  coalesce(sum(n_words) FILTER (failures & every = bit), 0)::BIGINT AS words_lost_to_rule, count(*) FILTER (failures & bit <> 0)::BIGINT AS failed
+FROM f, p GROUP BY 1, 2, 3
+"""

@@ -15,6 +15,8 @@ QUERIES = {
     "op8_mtree_top_k": mtree.query,
     "op9_interleaved_shards": sharding.query,
     "op10_source_mix": mixing.query,
+    "tool_call_chains": chat.chains_query,
+    "quality_rule_ablations": quality.ablation_query,
 }
 
-SQL = {"op2_backoff_scores": lm_score.SQL, "op3_tool_call_links": chat.SQL, "op4_quality_ledger": quality.SQL, "op8_mtree_top_k": mtree.SQL, "op10_source_mix": mixing.SQL}
+SQL = {"op2_backoff_scores": lm_score.SQL, "op3_tool_call_links": chat.SQL, "op4_quality_ledger": quality.SQL, "op8_mtree_top_k": mtree.SQL, "op10_source_mix": mixing.SQL, "tool_call_chains": chat.CHAINS_SQL, "quality_rule_ablations": quality.ABLATION_SQL}
