@@ -53,3 +53,9 @@ def test_frames(spark):
     known = langid.Model(["a", "b"], langid.start(2))
     assert langid.keep_known(d, known).collect() == [r for r in d.collect() if r.text]
     assert langid.predict(d.limit(0), known).count() == 0
+
+
+def test_long_runs_are_cut_between_characters():
+    text = "日本語" * 40 + " " + "é" * 100
+    got = langid.pieces(text.encode())
+    assert b"".join(got) == text.replace(" ", "").encode() and all(p.decode() and len(p) <= langid.WIDTH for p in got)

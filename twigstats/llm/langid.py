@@ -36,13 +36,24 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
 
 
 def pieces(text: bytes) -> list[bytes]:
-    """Words, A-Z lower-cased, cut into runs of WIDTH bytes at most."""
+    """Words, A-Z lower-cased, cut into runs of WIDTH bytes at most, between characters."""
     ws = text.translate(_FOLD).split()
     if ws and max(map(len, ws)) > WIDTH:
-        ws = [w[i : i + WIDTH] for w in ws for i in range(0, len(w), WIDTH)]
+        ws = [p for w in ws for p in ([w] if len(w) <= WIDTH else _cut(w))]
     return ws
 
 
+def _cut(word: bytes) -> list[bytes]:
+    out, at = [], 0
+    while at < len(word):
+        end = at + WIDTH
+        while end < len(word) and word[end] & 0xC0 == 0x80:  # inside a character
+            end -= 1
+        out.append(word[at:end])
+        at = end
+    return out
+
+
 def padded(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Bytes as (word, position), padded behind with 0; lengths."""
     n = np.fromiter(map(len, words), np.int64, len(words))
@@ -242,5 +253,6 @@ def keep_known(docs: DataFrame, model: Model, *, text_col="text", least=0.0) ->
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    """Languages of all documents from a network fitted on those not held out."""
     docs = table(spark, sf_dir, "documents")
     return predict(docs, fit(docs))
