@@ -92,3 +92,14 @@ def test_components(spark):
                 root[a] = root[b] = min(root[a], root[b])
     assert got == root
     assert components(spark.createDataFrame([], "a bigint, b bigint")).where(F.lit(True)).count() == 0
+
+
+def test_hot_fingerprints(spark, monkeypatch):
+    """Documents of a hot fingerprint meet a broadcast copy of its component; the result is the same."""
+    texts = ["the same text of some words"] * 60 + [None] * 30 + [f"text number {i} of its own kind {i * i}" for i in range(40)]
+    d = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id bigint, text string")
+    want = sorted(tuple(r) for r in simhash.near_duplicates(d).collect())
+    monkeypatch.setattr(simhash, "HOT_ROWS", 10**9)
+    monkeypatch.setattr(simhash, "MOST_HOT", 1)  # none is hot
+    assert sorted(tuple(r) for r in simhash.near_duplicates(d).collect()) == want
+    assert {c for i, _, c in want if i < 60} == {0} and {c for i, _, c in want if 60 <= i < 90} == {60}

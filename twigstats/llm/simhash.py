@@ -145,10 +145,26 @@ def near_duplicates(docs: DataFrame, *, id_col="doc_id", text_col="text") -> Dat
     # folded before the shuffle; then one row per distinct fingerprint goes back to its documents
     least = d.groupBy("root").agg(F.min("first_id").alias("component_id"))
     d = d.join(least, "root").select(F.col("fp").alias("f_"), "component_id")
-    out = fps.join(d, fps["fp"] == d["f_"])
+    out = _spread_join(fps, d)
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+HOT_ROWS = 100_000  # documents of one fingerprint that one task may read
+MOST_HOT = 20_000
+
+
+def _spread_join(fps: DataFrame, d: DataFrame) -> DataFrame:
+    """fps with the component of their fingerprint. Documents of a hot fingerprint, of which there are at most MOST_HOT, meet a broadcast copy; all
+    others are joined by fingerprint."""
+    total = fps.count()
+    least = max(1, min(HOT_ROWS, total // 100), total // MOST_HOT + 1)
+    hot = saved(fps.groupBy("fp").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= least).select(F.col("fp").alias("h_")))
+    hot_d = F.broadcast(d.join(F.broadcast(hot), d["f_"] == hot["h_"], "left_semi"))
+    few = F.broadcast(hot)  # at most MOST_HOT rows, as each stands for `least` documents
+    rest = fps.join(few, fps["fp"] == few["h_"], "left_anti")
+    return fps.join(hot_d, fps["fp"] == hot_d["f_"]).unionByName(rest.join(d, rest["fp"] == d["f_"]))
+
+
 def one_of_each(docs: DataFrame, *, id_col="doc_id", text_col="text") -> DataFrame:
     """The rows of docs, all their columns, without near-duplicates: of each component the row with its least id stays.
 
@@ -166,4 +182,5 @@ def one_of_each(docs: DataFrame, *, id_col="doc_id", text_col="text") -> DataFra
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    """Fingerprints and components of all documents."""
     return near_duplicates(table(spark, sf_dir, "documents"))
