@@ -1,3 +1,4 @@
+import pytest
 import random
 
 import numpy as np
@@ -48,3 +49,9 @@ def test_all_equal(spark):
     d = spark.createDataFrame([(i, [0.5, 0.5]) for i in range(300)], "vec_id bigint, embedding array<double>")
     got = sorted(map(tuple, mtree.top_k(d, d.where("vec_id = 2")).collect()))
     assert got == [(2, r, j, 32768) for r, j in enumerate([0, 1, 3, 4, 5], 1)]
+
+
+def test_scores_beyond_64_bits_are_refused(spark):
+    d = spark.createDataFrame([(0, [3e9] * 64), (1, [3e9] * 64)], "vec_id bigint, embedding array<double>")
+    with pytest.raises(ValueError, match="64 bits"):
+        mtree.top_k(d, d)

@@ -170,13 +170,17 @@ def top_k(base: DataFrame, queries: DataFrame, *, k: int = K, id_col="vec_id", v
 
     Ties go to the smaller id; fewer than k candidates give fewer rows. Vectors that are null, or hold null or non-finite
     components, take no part; vectors of different length do not compare. Rows that repeat an id count once if
-    their vectors are equal, else each counts. An empty side gives no rows; extra columns are ignored.
+    their vectors are equal, else each counts. An empty side gives no rows; extra columns are ignored. Vectors so long that
+    a score may leave 64 bits are refused with an error.
 
     Trees and query blocks are dealt by hash, every tree meets every block once, and a task holds one tree and one block.
     """
     b = saved(_vectors(base, id_col, vec_col).distinct())
     q = saved(_vectors(queries, id_col, vec_col).distinct())
     top = b.select(F.max(F.expr("aggregate(v, 0D, (s, x) -> s + cast(x as double) * x)"))).first()[0] or 0
+    longest = max(top, q.select(F.max(F.expr("aggregate(v, 0D, (s, x) -> s + cast(x as double) * x)"))).first()[0] or 0)
+    if longest >= 2.0**62:  # no inner product exceeds the largest squared length
+        raise ValueError("components are too large for scores of 64 bits")
     trees, blocks = b.count() // TREE + 1, q.count() // BLOCK + 1
     side = lambda n, name: F.pmod(F.xxhash64("vec_id"), F.lit(n)).cast("int").alias(name)
     numbers = lambda n, name: F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias(name)
@@ -189,6 +193,7 @@ def top_k(base: DataFrame, queries: DataFrame, *, k: int = K, id_col="vec_id", v
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    """The 5 best candidates of every fiftieth vector."""
     base = table(spark, sf_dir, "embeddings")
     return top_k(base, base.where("vec_id % 50 = 0"))
 
