@@ -13,8 +13,7 @@ from pyspark.sql import functions as F
 
 from .common import hash60, saved, table
 
-MOST_RANGES = 4096
-ROWS_A_RANGE = 200
+FEW_RANGES, ROWS_A_RANGE, ROWS_A_TASK = 4096, 200, 2_000_000
 
 
 def shard_rows(docs: DataFrame, *, shards: int = 40, id_col="doc_id", text_col="text", source_col="source", seed=29) -> DataFrame:
@@ -29,7 +28,8 @@ def shard_rows(docs: DataFrame, *, shards: int = 40, id_col="doc_id", text_col="
     d = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), (F.octet_length(text) + 16).cast("bigint").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"))
     d = saved(d.withColumn("h", hash60(seed, F.col("doc_id"), F.col("text_crc32"))))
     total = d.count()
-    n = max(1, min(MOST_RANGES, total // ROWS_A_RANGE + 1))  # at most MOST_RANGES rows a source are summed in one task
+    # ranges of ROWS_A_RANGE rows up to FEW_RANGES of them, then as many as keep a range below ROWS_A_TASK rows
+    n = max(1, min(FEW_RANGES, total // ROWS_A_RANGE + 1), total // ROWS_A_TASK + 1)
 
     # rank within the source: rows in lower hash ranges, plus the rank within the own range
     d = d.withColumn("range", F.floor(F.col("h") / (2.0**60 / n)).cast("int"))
@@ -53,4 +53,5 @@ def shard_rows(docs: DataFrame, *, shards: int = 40, id_col="doc_id", text_col="
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    """All documents in 40 shards."""
     return shard_rows(table(spark, sf_dir, "documents")).drop("source")
