@@ -20,7 +20,7 @@ from .common import table
 
 DIM = 8192
 MOST_LABELLED = 512
-ROUNDS, RATE, DECAY = 300, 12.0, 0.0001
+ROUNDS, RATE, DECAY = 200, 12.0, 0.0001
 
 #: (action, rule); fixed values of the data contract.
 RULES: list[tuple[str, str]] = [("block", "com/en/"), ("allow", "example.com/en/7"), ("allow", "net/de/"), ("block", "example.net/de/8"), ("block", "org/es/")]
@@ -155,4 +155,5 @@ def judge(pages: DataFrame, model: tuple[float, list[float]], rules: Sequence[tu
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    """Rules, then the classifier fitted from the built-in labelled table, on all pages."""
     return judge(table(spark, sf_dir, "pages"), fit(labelled_urls(spark)))
