@@ -270,4 +270,5 @@ def default_tokenizer() -> tuple[bytes, str]:
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    """Token counts and digests of all documents and of what their ids decode to."""
     return round_trip(table(spark, sf_dir, "documents"), *default_tokenizer())

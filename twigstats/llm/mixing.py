@@ -103,6 +103,7 @@ def take_mix(docs: DataFrame, *, id_col="doc_id", text_col="text", source_col="s
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    """How often the mixture takes each document."""
     return mix_sources(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), "taken")
 
 
