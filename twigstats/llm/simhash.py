@@ -143,26 +143,26 @@ def near_duplicates(docs: DataFrame, *, id_col="doc_id", text_col="text") -> Dat
     d = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
     d = saved(d)
     # folded before the shuffle; then one row per distinct fingerprint goes back to its documents
-    least = d.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    d = d.join(least, "root").select(F.col("fp").alias("f_"), "component_id")
-    out = _spread_join(fps, d)
+    least = d.groupBy(F.col("root").alias("r_")).agg(F.min("first_id").alias("component_id"))
+    d = saved(_spread_join(d, "root", least, "r_").select(F.col("fp").alias("f_"), "component_id"))
+    out = _spread_join(fps, "fp", d, "f_")
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-HOT_ROWS = 100_000  # documents of one fingerprint that one task may read
+HOT_ROWS = 100_000  # rows of one key that one task may read
 MOST_HOT = 20_000
 
 
-def _spread_join(fps: DataFrame, d: DataFrame) -> DataFrame:
-    """fps with the component of their fingerprint. Documents of a hot fingerprint, of which there are at most MOST_HOT, meet a broadcast copy; all
-    others are joined by fingerprint."""
-    total = fps.count()
+def _spread_join(big: DataFrame, key: str, small: DataFrame, small_key: str) -> DataFrame:
+    """big joined with small, which has one row a key. Rows of a hot key, of which there are at most MOST_HOT, meet a broadcast copy; all others are
+    joined by key."""
+    total = big.count()
     least = max(1, min(HOT_ROWS, total // 100), total // MOST_HOT + 1)
-    hot = saved(fps.groupBy("fp").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= least).select(F.col("fp").alias("h_")))
-    hot_d = F.broadcast(d.join(F.broadcast(hot), d["f_"] == hot["h_"], "left_semi"))
-    few = F.broadcast(hot)  # at most MOST_HOT rows, as each stands for `least` documents
-    rest = fps.join(few, fps["fp"] == few["h_"], "left_anti")
-    return fps.join(hot_d, fps["fp"] == hot_d["f_"]).unionByName(rest.join(d, rest["fp"] == d["f_"]))
+    hot = saved(big.groupBy(key).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= least).select(F.col(key).alias("h_")))
+    few = F.broadcast(hot)  # at most MOST_HOT rows, as each stands for `least` rows
+    hot_small = F.broadcast(small.join(few, small[small_key] == hot["h_"], "left_semi"))
+    rest = big.join(few, big[key] == hot["h_"], "left_anti")
+    return big.join(hot_small, big[key] == hot_small[small_key]).unionByName(rest.join(small, rest[key] == small[small_key]))
 
 
 def one_of_each(docs: DataFrame, *, id_col="doc_id", text_col="text") -> DataFrame:
