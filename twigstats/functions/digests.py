@@ -229,28 +229,33 @@ class SubstringTree(Digest):
         return self._memo[s]
 
     def _markov(self, s: str, skip: str | None) -> float:
+        """Longest stored pieces from left to right, each given its overlap with the one before. Stored pieces from one place on are
+        stored at every shorter length too, so each is found by growing it."""
         c = self.counts
         if not s:
             return self.total
-        if any(ch not in c for ch in s):
-            return 0.0
-        est, end, prev = 1.0, 0, 0
-        at = 0
-        while end < len(s):
-            best = max((j for j in range(end + 1, len(s) + 1) if s[at:j] in c and s[at:j] != skip), default=None)
-            if best is None:
+        for ch in s:
+            if ch not in c:
+                return 0.0
+        est, at, end, n = self.total, 0, 0, len(s)
+        while end < n:
+            j = end + 1
+            piece = s[at:j]
+            if piece not in c or piece == skip:
                 at += 1
                 continue
-            if est == 1.0 and end == 0:
-                est = c[s[at:best]] / self.total
+            while j < n and (longer := s[at : j + 1]) in c and longer != skip:
+                piece, j = longer, j + 1
+            if end == 0:
+                est = c[piece]
             elif self.mode == "independent" or at >= end:
-                est *= c[s[end:best]] / self.total if s[end:best] in c else c[s[at:best]] / self.total
+                est *= c.get(s[end:j], c[piece]) / self.total
             else:
                 over = c.get(s[at:end], 0.0)
-                est *= c[s[at:best]] / over if over else 0.0
-            end, prev = best, at
-            at = end if self.mode == "independent" else prev + 1
-        return est * self.total
+                est *= c[piece] / over if over else 0.0
+            at, end = (j if self.mode == "independent" else at + 1), j
+        return est
+
 
     def selectivity(self, pred) -> float:
         return min(1.0, self.count(pred.args[0]) / self.total) if self.total else 0.0
