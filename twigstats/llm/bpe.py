@@ -32,8 +32,8 @@ PIECES = 40_000  # distinct pieces in one recursive query
 LONG = 200  # bytes above which a piece takes the query that contracts all equal pairs of a step
 ROWS = 3_000_000  # rows that one recursive query may build, unless two steps of one piece build more
 WINDOW = 1 << 18  # bytes searched for tokens at once
-CACHE = 600_000  # pieces remembered by a Python worker
-CACHE_BYTES = 64_000_000  # of pieces and their ids
+CACHE = 400_000  # pieces remembered by a Python worker
+CACHE_BYTES = 40_000_000  # of pieces and their ids
 
 # One contraction a piece and step. Rows are (key, key of the next token, id); a key is the piece's number and the position in it.
 _SHORT = """

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import sys
 import tempfile
 from collections.abc import Callable, Hashable
 from typing import Any
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -73,5 +76,15 @@ def worker_state(key: Hashable, make: Callable[[], Any]) -> Any:
     kept = sys.__dict__.setdefault("_twigstats_state", {})
     if key not in kept:
         kept.clear()
+        _give_back()
         kept[key] = make()
     return kept[key]
+
+
+def _give_back() -> None:
+    """Returns freed memory to the system, which counts what a worker holds."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of glibc
+    if trim:
+        trim(0)
