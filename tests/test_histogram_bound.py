@@ -3,6 +3,8 @@ from pyspark.sql import functions as F
 
 from twigstats.functions import histograms as H
 from twigstats.functions.digests import Haar, Histogram
+from twigstats.operators.graph import value_digests
+from twigstats.plans.twig import Pred
 
 
 def test_wide_domains(spark):
@@ -29,3 +31,20 @@ def test_against_the_driver(spark):
     assert before == {v: sum(n for u, n in freq.items() if u < v) for v in freq}
     near = {r.v: r.last_v for r in H.neighbours(H.exact(d, "v")).collect()}
     assert near == {1: None, 2: 1, 5: 2, 9: 5, 14: 9, 30: 14}
+
+
+def test_wavelets_of_different_domains_fuse_exactly(spark):
+    values = {"a": [3, 3, 5], "b": [0, 1, 6, 6, 7], "c": [1000, 1001, 1001, 1900], "d": [64], "e": [-3, 4, 4], "f": [-9, -8, -8]}
+    d = spark.createDataFrame([(c, v) for c, vs in values.items() for v in vs], "cid string, value bigint")
+    made = value_digests(d, "NUM", numbers="wavelet", keep=1000)
+    for a in made:
+        line = made[a]._line
+        assert list(line[1]) == pytest.approx([made[a]._prefix(int(x) - 1) for x in line[0]])
+        for b in made:
+            both, f = values[a] + values[b], made[a].fuse(1, made[b], 1)
+            assert f.total == len(both)
+            if min(both) < 0 <= max(both):  # no block of the grid holds both signs
+                continue
+            for low, high in ((None, 4), (-8, 6), (5, 1001), (1001, None)):
+                want = sum((low is None or v >= low) and (high is None or v <= high) for v in both) / len(both)
+                assert f.selectivity(Pred("in", [low, high])) == pytest.approx(want), (a, b, low, high)

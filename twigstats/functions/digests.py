@@ -477,9 +477,18 @@ class Haar(Digest):
         return out
 
     def spread(self, low: int, levels: int) -> Haar:
-        """The same values over a wider domain that starts at `low`. Kept cells move to new coefficients, at most `levels` for each."""
+        """The same values over a wider domain that starts at `low`. If that holds the old domain as one of its blocks, coefficients only move, and a block
+        above each gets one more; else kept cells move to new coefficients, at most `levels` for each."""
         if (self.low, self.levels) == (low, levels):
             return self
+        up, block = levels - self.levels, (self.low - low) >> self.levels
+        if up >= 0 and block << self.levels == self.low - low and 0 <= block < 1 << up:
+            coef = {(k + up, i + (block << (k - 1))): c for (k, i), c in self.coef.items() if k}
+            s = coef[0, 0] = self.coef.get((0, 0), 0.0)
+            for k in range(1, up + 1):
+                at = block >> (up - k)
+                coef[k, at >> 1] = s if at % 2 == 0 else -s
+            return Haar(coef, levels, low, self.total)
         cells = {self.low + i: c for i in range(1 << self.levels) if (c := self.cell(self.low + i))} if self.levels <= 16 else self._steps()
         out = Haar._coefficients({v - low: c for v, c in cells.items()}, levels)
         size = lambda k: (-abs(out[k]) / 2 ** ((levels - k[0]) / 2), k)
@@ -499,8 +508,12 @@ class Haar(Digest):
     def fuse(self, n, other, m):
         if isinstance(other, Empty):
             return self
-        low = min(self.low, other.low)
-        levels = max(1, (max(self.low + (1 << self.levels), other.low + (1 << other.levels)) - 1 - low).bit_length())
+        low, high = min(self.low, other.low), max(self.low + (1 << self.levels), other.low + (1 << other.levels)) - 1
+        if all(d.low % (1 << d.levels) == 0 for d in (self, other)) and low ^ high >= 0:  # blocks of one dyadic grid
+            levels = max(1, (low ^ high).bit_length())
+            low = low >> levels << levels
+        else:
+            levels = max(1, (high - low).bit_length())
         if (self.low, self.levels) != (other.low, other.levels):
             return self.spread(low, levels).fuse(n, other.spread(low, levels), m)
         return Haar({k: self.coef.get(k, 0.0) + other.coef.get(k, 0.0) for k in {*self.coef, *other.coef}}, self.levels, self.low, self.total + other.total)
@@ -516,19 +529,20 @@ class Haar(Digest):
             yield max(0.0, xx - 2 * xy + yy), d.nbytes() - after.nbytes(), lambda after=after: after
             d = after
 
+    @cached_property
     def _line(self) -> tuple[np.ndarray, np.ndarray]:
-        """Points and mass of the values before them: linear between the edges of the coefficients' cells."""
-        edges = {0, 1 << self.levels}
-        for level, i in self.coef:
-            if level:
-                width = 1 << (self.levels - level)
-                edges |= {2 * i * width, (2 * i + 1) * width, (2 * i + 2) * width}
-        cuts = sorted(edges)
-        return np.array(cuts, float) + self.low, np.array([self._prefix(self.low + c - 1) for c in cuts])
+        """Points and mass of the values before them: linear between the edges of the coefficients' cells, where the slope changes."""
+        own = [(k, i, c) for (k, i), c in self.coef.items() if k]
+        width = np.array([1 << (self.levels - k + 1) for k, _, _ in own], np.int64)
+        start, slope = width * np.array([i for _, i, _ in own], np.int64), np.array([c for _, _, c in own], float) / width
+        ends, even = np.array([0, 1 << self.levels]), self.coef.get((0, 0), 0.0) / (1 << self.levels)
+        cuts, at = np.unique(np.concatenate([ends, start, start + width // 2, start + width]), return_inverse=True)
+        slopes = np.cumsum(np.bincount(at, np.concatenate([[even, -even], slope, -2 * slope, slope]), len(cuts)))[:-1]
+        return cuts + float(self.low), np.concatenate([[0.0], np.cumsum(slopes * np.diff(cuts))])
 
     def products(self, other):
         """Prefix ranges, as for histograms: cumulative mass is linear between the edges of either."""
-        a, b = self._line(), other._line()
+        a, b = self._line, other._line
         cuts = np.unique(np.concatenate([a[0], b[0]]))
         return _line_products(cuts, np.interp(cuts, *a) / (self.total or 1.0), np.interp(cuts, *b) / (other.total or 1.0))
 

@@ -142,14 +142,18 @@ def curve(df: DataFrame, c: str) -> DataFrame:
     return df.sparkSession.createDataFrame(rows, "step int, price double, runmax double")
 
 
-def haar_coefficients(df: DataFrame, c: str, keep: int, cid: str) -> DataFrame:
+def haar_coefficients(df: DataFrame, c: str, keep: int, cid: str, grid: bool = False) -> DataFrame:
     """(cid, level, idx, coefficient, low, levels): per cluster the sum of all (level 0) and the keep - 1 largest wavelet coefficients.
 
-    Each distinct value adds its count, with a sign, to one coefficient of every level.
+    Each distinct value adds its count, with a sign, to one coefficient of every level. grid: domains are blocks of one dyadic grid, so
+    that digests of different domains fuse exactly (but for domains with values on both sides of 0, which start at their least value).
     """
     n = df.where(F.col(c).isNotNull()).groupBy(F.col(cid).alias("cid"), F.col(c).alias("v")).agg(F.count(F.lit(1)).alias("n"))
     span = n.groupBy(F.col("cid").alias("c_")).agg(F.min("v").alias("low"), F.max("v").alias("high"))
-    span = span.withColumn("levels", F.greatest(F.lit(1), F.when(F.col("high") > F.col("low"), F.length(F.regexp_replace(F.bin(F.col("high") - F.col("low")), "^0+", ""))).otherwise(1)))
+    on_grid = F.lit(grid) & (F.expr("low ^ high") >= 0)
+    width = F.when(on_grid, F.expr("low ^ high")).otherwise(F.col("high") - F.col("low"))
+    span = span.withColumn("levels", F.when(width > 0, F.length(F.bin(width))).otherwise(1))
+    span = span.withColumn("low", F.when(on_grid, F.expr("shiftleft(shiftright(low, levels), levels)")).otherwise(F.col("low")))
     x = n.join(span, F.col("cid") == F.col("c_")).select("cid", "n", "low", "levels", (F.col("v") - F.col("low")).alias("i"), F.explode(F.sequence(F.lit(0), F.col("levels"))).alias("level"))
     half = F.expr("shiftright(i, levels - level)")
     idx = F.when(F.col("level") == 0, F.lit(0).cast("bigint")).otherwise(F.expr("shiftright(i, levels - level + 1)"))

@@ -156,7 +156,7 @@ def _wavelets(values: DataFrame, keep: int) -> dict[str, Digest]:
     from ..functions.histograms import haar_coefficients
 
     out: dict[str, dict] = defaultdict(dict)
-    top = haar_coefficients(values, "value", keep, "cid")
+    top = haar_coefficients(values, "value", keep, "cid", grid=True)
     about: dict = {}
     for r in top.collect():
         out[r.cid][r.level, r.idx] = r.coefficient
