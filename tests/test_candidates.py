@@ -82,3 +82,54 @@ def test_all_pairs_take_part_in_the_global_pool(n):
     got = build.candidates(g, len(g.label), most, global_loss)
     floor = got[-1][0]
     assert sorted(p for p, u, v in got if g.label[u] == "l") == pytest.approx([p for p, *_ in every if p <= floor + 1e-9][: sum(g.label[u] == "l" for _, u, v in got)])
+
+
+def test_merges_of_one_price_are_not_priced_again_and_again(monkeypatch):
+    """A pool of equal prices that all share a cluster: each merge prices some pairs anew, not the whole pool."""
+    g, calls = SynopsisGraph(), []
+    g.add("r", "db", "NIL", 1)
+    for i in range(120):
+        g.add(f"p{i:03}", f"p{i % 2}", "NIL", 3)
+        g.add(f"c{i:03}", "c", "NIL", 3)
+        g.link("r", f"p{i:03}", 3)
+        g.link(f"p{i:03}", f"c{i:03}", 3)
+
+    def loss(g, u, v):
+        calls.append((u, v))
+        return merge_loss(g, u, v)
+
+    monkeypatch.setattr(build, "_mode", lambda loss: "sum")
+    m = build.Merger(g, pool_max=2000, pool_min=10, loss=loss)
+    assert not m.down_to(0)
+    assert len(g.label) == 4 and m.steps == 237
+    assert len(calls) < 50_000
+
+
+def test_leaves_without_values_come_before_pairs_with_a_loss():
+    """Pairs that cost nothing rule out the others, whose prices are then not taken."""
+    g = group("NIL+", 100)
+    for i in range(80):
+        g.add(f"z{i:02}", "z", "NIL", 2)
+        g.link("k0", f"z{i:02}", 2)
+    calls = []
+
+    def loss(g, u, v):
+        calls.append(g.label[u])
+        return merge_loss(g, u, v)
+
+    build._mode, mode = (lambda _: "sum"), build._mode
+    try:
+        got = build.candidates(g, len(g.label), 300, loss)
+    finally:
+        build._mode = mode
+    assert all(p == 0 for p, *_ in got) and len(calls) < 600
+
+
+def test_a_profile_needs_no_builds(spark, monkeypatch):
+    from twigstats import catalog
+
+    monkeypatch.setattr(catalog.building, "series", None)
+    monkeypatch.setattr(catalog, "_TWIGS", 4)
+    sf = "/root/testdata/sf0.001/"  # a path of its own in the cache
+    assert catalog.QUERIES["forest_profile_clicks"](spark, sf).count() == 1
+    assert catalog.QUERIES["workload_profile_clicks"](spark, sf).count() == 2
