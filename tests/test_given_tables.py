@@ -8,6 +8,7 @@ from twigstats import catalog
 SF = "/root/testdata/sf0.001"
 TABLES = {
     "independence_worked_example": ["lineitem", "supplier", "nation"],
+    "reference_null_leaves": ["events"],
 }
 
 
