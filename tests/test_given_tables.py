@@ -9,6 +9,7 @@ SF = "/root/testdata/sf0.001"
 TABLES = {
     "independence_worked_example": ["lineitem", "supplier", "nation"],
     "reference_null_leaves": ["events"],
+    "twig_nested_lists": ["conversations"],
 }
 
 
