@@ -102,7 +102,7 @@ def test_merges_of_one_price_are_not_priced_again_and_again(monkeypatch):
     m = build.Merger(g, pool_max=2000, pool_min=10, loss=loss)
     assert not m.down_to(0)
     assert len(g.label) == 4 and m.steps == 237
-    assert len(calls) < 50_000
+    assert len(calls) < 10_000  # 49,651 when the whole pool was priced after each merge
 
 
 def test_leaves_without_values_come_before_pairs_with_a_loss():
