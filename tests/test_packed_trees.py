@@ -7,6 +7,8 @@ from twigstats.functions import digests
 from twigstats.functions.digests import SubstringTree
 from twigstats.operators import build
 from twigstats.operators.graph import SynopsisGraph, value_digests
+from twigstats.operators.tall import count_stable_tall, reference_tall
+from twigstats.sources.markup import page_elements
 
 SF = "/root/testdata/sf0.001"
 
@@ -57,3 +59,13 @@ def test_curves_of_tasks(spark, monkeypatch):
         assert report == other and trees(a) == trees(b)
         assert all(d.nbytes() for d in a.digest.values() if isinstance(d, SubstringTree))
     assert all(d.has_curve() for d in there.digest.values() if isinstance(d, SubstringTree))
+
+
+def test_classes_leave_values_behind(spark):
+    """No saved class holds a copy of the pages' texts; the digests have all of them."""
+    e = page_elements(read(spark, SF, "pages")).checkpoint()
+    depth = e.agg(F.max("depth")).first()[0]
+    assert not {"num", "str"} & set(count_stable_tall(e, depth).columns)
+    g = reference_tall(e, depth, value_tags=["title"])
+    titles = e.where("label = 'title' AND str IS NOT NULL")
+    assert sum(d.total for d in g.digest.values() if isinstance(d, SubstringTree)) == titles.count() > 0
