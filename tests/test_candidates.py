@@ -133,3 +133,10 @@ def test_a_profile_needs_no_builds(spark, monkeypatch):
     sf = "/root/testdata/sf0.001/"  # a path of its own in the cache
     assert catalog.QUERIES["forest_profile_clicks"](spark, sf).count() == 1
     assert catalog.QUERIES["workload_profile_clicks"](spark, sf).count() == 2
+
+
+def test_a_profile_draws_no_twigs(spark, monkeypatch):
+    catalog._profile.cache_clear()
+    catalog._reference.cache_clear()
+    monkeypatch.setattr(catalog.workloads, "positive", lambda *x: 1 / 0)
+    assert catalog.QUERIES["forest_profile_clicks"](spark, "/root/testdata/sf0.001").count() == 1
