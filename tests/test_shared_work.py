@@ -1,5 +1,6 @@
+from tests.test_core import toy
 from twigstats.functions.digests import SubstringTree
-from twigstats.operators import build, graph
+from twigstats.operators import build, graph, reference
 
 
 def test_trees_of_a_task_travel_together(spark, monkeypatch):
@@ -27,3 +28,18 @@ def test_equal_strings_count_as_often_as_they_occur(spark):
     got = graph.value_digests(v, "STR")
     assert got["c"] == SubstringTree({"a": 4.0, "b": 4.0, "ab": 4.0, "ba": 3.0, "aba": 3.0, "bab": 3.0, "abab": 3.0}, 5.0)
     assert got["d"] == SubstringTree({"b": 1.0}, 1.0)
+
+
+def test_references_of_one_structure(spark, monkeypatch):
+    """Graphs that differ in digests only: the classes are found once, and each is what reference_graph makes."""
+    f, options = toy(spark, 1), {"value_paths": ["a/x", "a/s", "b/x"]}
+    digests = [{}, {"closure": "prefix"}, {"numbers": "sample"}]
+    alone = [graph.reference_graph(f, **options, **x) for x in digests]
+    calls, find = [], reference.reference
+    monkeypatch.setattr(reference, "reference", lambda *a, **k: calls.append(1) or find(*a, **k))
+    got = graph.reference_graphs(f, digests, **options)
+    assert len(calls) == 1
+    for g, h in zip(got, alone, strict=True):
+        assert (g.label, g.vtype, g.cnt, g.depth) == (h.label, h.vtype, h.cnt, h.depth)
+        assert {u: x for u, x in g.out.items() if x} == {u: x for u, x in h.out.items() if x}
+        assert all(type(d) is type(h.digest[c]) and d.nbytes() == h.digest[c].nbytes() and d.probes() == h.digest[c].probes() for c, d in g.digest.items())
